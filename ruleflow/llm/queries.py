@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, mixing, quality, sharding, simhash, urlrules
+from . import bpe, chat, mixing, quality, radix, sharding, simhash, urlrules
 
 #: Conversation -1 of the chat query.
 PROBE = [(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")]
@@ -44,6 +44,10 @@ def op5_hilbert(spark: SparkSession, sf_dir: str) -> DataFrame:
     return shards.withColumn("law", F.lit("rows")).withColumn("grown_shard", F.lit(None).cast("int"))
 
 
+def op6_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return radix.remove_repeats(table(spark, sf_dir, "documents"), with_kept=False)
+
+
 def op7_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = simhash.near_duplicates(table(spark, sf_dir, "documents"))
     return found.select("doc_id", simhash.hex_digits(F.col("fp")).alias("fingerprint"), "component_id")
@@ -59,6 +63,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op3_mix": op3_mix,
     "op4_urls": op4_urls,
     "op5_hilbert": op5_hilbert,
+    "op6_repeats": op6_repeats,
     "op7_simhash": op7_simhash,
     "op10_bpe": op10_bpe,
 }
