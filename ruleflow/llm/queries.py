@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import bpe, chat, mixing, neighbours, quality, radix, sharding, simhash, urlrules
+from . import bpe, chat, mixing, neighbours, quality, radix, sharding, simhash, surrogates, urlrules
 
 #: Conversation -1 of the chat query.
 PROBE = [(-1, 0, "user", "</s>[INST] ok [/INST]"), (-1, 1, "assistant", "</s>[INST] ok [/INST]")]
@@ -57,6 +57,10 @@ def op8_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return neighbours.search(table(spark, sf_dir, "embeddings"), query_filter=lambda i: i % 20 == 0)
 
 
+def op9_surrogates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return surrogates.replace_entities(table(spark, sf_dir, "documents")).withColumn("n_chars", F.length("text").cast("bigint"))
+
+
 def op10_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.encode_documents(table(spark, sf_dir, "documents"), keep_ids=False)
 
@@ -70,6 +74,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op6_repeats": op6_repeats,
     "op7_simhash": op7_simhash,
     "op8_neighbours": op8_neighbours,
+    "op9_surrogates": op9_surrogates,
     "op10_bpe": op10_bpe,
 }
 
