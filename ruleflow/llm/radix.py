@@ -29,6 +29,7 @@ from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -40,6 +41,8 @@ LENGTH, GRAIN = 200, 64
 STRETCH = 1 << 22
 #: Anchors with one pass-1 digit that pass 3 orders in one task at most, and rows it gathers.
 LARGE, CHUNK = 8192, 4096
+#: Pass-1 digits of such groups up to this number are sent to all tasks (8 bytes each).
+FEW_CROWDS = 100_000
 SINGLE, DOUBLE, KNOWN = 0, 1, 2  # an anchor alone in its batch, one that stood for copies too, those copies
 WHOLE, OPEN, BOTH = 1, 2, 3  # all windows repeat; undecided; all repeat, and undecided ones need it to compare with
 _LOW = np.uint64((1 << 24) - 1)
@@ -117,6 +120,18 @@ def anchors(data: np.ndarray, length: int = LENGTH, grain: int = GRAIN, stretch:
     return at, dig, low, high
 
 
+def _raw(column: pa.Array) -> list[bytes]:
+    """The UTF-8 bytes of each text, null as empty, without decoding."""
+    return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
+
+
+def _rows_of(lists: pa.Array) -> tuple[np.ndarray, dict[str, np.ndarray]]:
+    """(row number, fields) of the members of an array<struct> column."""
+    row = np.repeat(np.arange(len(lists)), pc.fill_null(pc.list_value_length(lists), 0).to_numpy(zero_copy_only=False))
+    members = lists.flatten()
+    return row, {f.name: members.field(f.name).to_numpy(zero_copy_only=False) for f in members.type}
+
+
 def _anchor_rows(length: int, grain: int):
     reach = length - grain
 
@@ -124,8 +139,7 @@ def _anchor_rows(length: int, grain: int):
         digest = xxhash.xxh3_64_intdigest
         for batch in batches:
             parts, near, counts = [], [], []
-            for text in batch.column(3):
-                raw = (text.as_py() or "").encode("utf-8", "surrogatepass")
+            for raw in _raw(batch.column(3)):
                 found = anchors(np.frombuffer(raw, np.uint8), length, grain)
                 at = found[0].tolist()
                 near += [digest(raw[max(0, a - reach) : a + length], min(a, reach)) for a in at]
@@ -197,23 +211,17 @@ def _contexts(length: int, grain: int):
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            did, h, marks = batch.column("did"), batch.column("h"), batch.column("marks")
-            rows: list[tuple] = []
-            for i, text in enumerate(batch.column("body")):
-                own = [m for m in marks[i].as_py() if m["mark"] != WHOLE]
-                if not own:
-                    continue
-                raw = (text.as_py() or "").encode("utf-8", "surrogatepass")
-                for m in own:
-                    a = m["pos"]
-                    rows.append((m["g"], i, a, m["low"], m["high"], m["mark"] == OPEN, min(a, reach), raw[max(0, a - reach) : a + length]))
-            if rows:
-                g, i, pos, low, high, part, left, ctx = zip(*rows, strict=True)
-                pick = pa.array(i)
-                yield pa.RecordBatch.from_arrays(
-                    [pa.array(g, pa.int64()), did.take(pick), h.take(pick), *(pa.array(x, pa.int32()) for x in (pos, low, high)), pa.array(part), pa.array(left, pa.int32()), pa.array(ctx, pa.binary())],
-                    ["g", "did", "h", "pos", "low", "high", "part", "left", "ctx"],
-                )
+            row, m = _rows_of(batch.column("marks"))
+            own = np.flatnonzero(m["mark"] != WHOLE)
+            if not len(own):
+                continue
+            row, pos = row[own], m["pos"][own]
+            raw = _raw(batch.column("body"))
+            ctx = [raw[i][max(0, a - reach) : a + length] for i, a in zip(row.tolist(), pos.tolist(), strict=True)]
+            pick = pa.array(row)
+            cols = [pa.array(m["g"][own]), batch.column("did").take(pick), batch.column("h").take(pick), *(pa.array(m[x][own]) for x in ("pos", "low", "high"))]
+            cols += [pa.array(m["mark"][own] == OPEN), pa.array(np.minimum(pos, reach).astype(np.int32)), pa.array(ctx, pa.binary())]
+            yield pa.RecordBatch.from_arrays(cols, ["g", "did", "h", "pos", "low", "high", "part", "left", "ctx"])
 
     return run, "g bigint, did bigint, h int, pos int, low int, high int, part boolean, left int, ctx binary"
 
@@ -309,23 +317,30 @@ def _windows(length: int, grain: int):
 def _cut(length: int, with_kept: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            marks, spans = batch.column("marks"), batch.column("spans")
+            row, m = _rows_of(batch.column("marks"))
+            sure = m["mark"] != OPEN
+            row2, found = _rows_of(batch.column("spans"))
+            row = np.concatenate([row[sure], row2])
+            start = np.concatenate([(m["pos"] - m["high"])[sure], found["start"]]).astype(np.int64)
+            stop = np.concatenate([(m["pos"] - m["low"])[sure] + length, found["stop"]]).astype(np.int64)
+            order = np.lexsort((start, row))
+            row, start, stop = row[order], start[order], stop[order]
+            # stretches that touch form one run: a start beyond all ends so far in its row opens a new one
+            base = row << 40
+            reached = np.maximum.accumulate(base + stop) if len(row) else base
+            opens = np.flatnonzero(np.concatenate(([True], base[1:] + start[1:] > reached[:-1]))) if len(row) else row
+            run_row, run_start = row[opens], start[opens]
+            run_stop = (reached[np.append(opens[1:], len(row)) - 1] - (run_row << 40)) if len(row) else run_start
+            edge = np.searchsorted(run_row, np.arange(batch.num_rows + 1))
+            run_start, run_stop = run_start.tolist(), run_stop.tolist()
             out: list[tuple] = []
-            for i, text in enumerate(batch.column("body")):
-                raw = (text.as_py() or "").encode("utf-8", "surrogatepass")
-                own = [(m["pos"] - m["high"], m["pos"] - m["low"] + length) for m in marks[i].as_py() or () if m["mark"] != OPEN]
-                own += [(s["start"], s["stop"]) for s in spans[i].as_py() or ()]
-                kept, end, runs = [], 0, []
-                for a, b in sorted(own):
-                    if runs and a <= runs[-1][1]:
-                        runs[-1][1] = max(runs[-1][1], b)
-                    else:
-                        runs.append([a, b])
-                for a, b in runs:
-                    kept.append(raw[end:a])
-                    end = b
-                rest = b"".join([*kept, raw[end:]])
-                out.append((len(raw), len(raw) - len(rest), len(runs), hashlib.sha256(rest).hexdigest(), rest))
+            for i, raw in enumerate(_raw(batch.column("body"))):
+                end, kept = 0, []
+                for k in range(edge[i], edge[i + 1]):
+                    kept.append(raw[end : run_start[k]])
+                    end = run_stop[k]
+                rest = b"".join([*kept, raw[end:]]) if kept else raw
+                out.append((len(raw), len(raw) - len(rest), len(kept), hashlib.sha256(rest).hexdigest(), rest))
             n, gone, runs, sha, rest = zip(*out, strict=True) if out else ((),) * 5
             cols = [batch.column("rid"), *(pa.array(x, pa.int64()) for x in (n, gone, runs)), pa.array(sha, pa.string())]
             names = ["rid", "n_bytes", "n_removed", "n_spans", "kept_sha256"]
@@ -345,21 +360,25 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     found = src.mapInArrow(*_anchor_rows(length, grain)).repartition("g").sortWithinPartitions("g", "c", "kind")
     flags = stash(found.mapInArrow(_decide, "mark byte, g bigint, did bigint, h int, pos int, low int, high int"))
 
-    keys = ["did", "h"]
-    marks = flags.groupBy(*keys).agg(F.collect_list(F.struct("mark", "g", "pos", "low", "high")).alias("marks"))
-    near = src.join(marks, keys).select("rid", "did", "h", "body", "marks").mapInArrow(*_contexts(length, grain))
+    keys, member = ["did", "h"], F.struct("mark", "g", "pos", "low", "high")
     crowds = flags.filter(F.col("mark") != WHOLE).groupBy("g").count().filter(F.col("count") > large).select("g")
     n_crowds = crowds.count()
-    small = near
+
+    def near(of: DataFrame) -> DataFrame:
+        return src.join(of, keys).select("rid", "did", "h", "body", "marks").mapInArrow(*_contexts(length, grain))
+
+    undecided = flags.filter(F.col("mark") != WHOLE)
+    grouped = lambda df: df.groupBy(*keys).agg(F.collect_list(member).alias("marks"))
     if n_crowds:
-        held = F.broadcast(crowds) if n_crowds <= 100_000 else crowds
-        small = near.join(held, "g", "left_anti")
+        held = F.broadcast(crowds) if n_crowds <= FEW_CROWDS else crowds
+        loose = near(grouped(undecided.join(held, "g", "left_semi"))).mapInArrow(*_windows(length, grain))
+        undecided = undecided.join(held, "g", "left_anti")
+    small = near(grouped(undecided))
     spans = small.repartition("g").sortWithinPartitions("g").mapInArrow(*_compare(length, grain))
     if n_crowds:
-        loose = near.join(held, "g", "left_semi").mapInArrow(*_windows(length, grain))
         twice = loose.groupBy("one", "two").count().filter("count > 1").select("one", "two")
         spans = spans.unionByName(loose.filter("part").join(twice, ["one", "two"], "left_semi").select("did", "h", "start", (F.col("start") + length).alias("stop")))
     spans = spans.groupBy(*keys).agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
-    whole = src.join(marks, keys, "left").join(spans, keys, "left").select("rid", "body", "marks", "spans")
+    whole = src.join(grouped(flags), keys, "left").join(spans, keys, "left").select("rid", "body", "marks", "spans")
     schema = f"rid {rid_type}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept binary" * with_kept
     return whole.mapInArrow(_cut(length, with_kept), schema).withColumnRenamed("rid", id_col)
