@@ -1,16 +1,387 @@
-"""Named queries of the engine, its variants, the baselines, measures and supporting operators."""
+"""Named queries of the engine, its variants, the baselines and the measures; each with its SQL where it has one."""
 
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .workloads import WORKLOADS
+from . import baselines as base
+from . import support
+from .api import Engine
+from .catalog import FactCatalog, FragmentedRelation
+from .engine import EvalConfig
+from .interpreter import Interpreter
+from .lang import parse_rules
+from .ordering import Setting, grounded_part
+from .pattern import Pattern
+from .program import analyze
+from .relations import ctes, relation
+from .topology import topology
+from .tree import compile_plan
+from .workloads import LEVELS, MUTUAL, NESTED, NONLINEAR, REACH, REACH_LEFT, TRACE_E1, TRACE_E2, WORKLOADS, nested
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 SQL: dict[str, str] = {}
 
+
+def query(name: str, sql: str | None = None):
+    def keep(f):
+        QUERIES[name] = f
+        if sql is not None:
+            SQL[name] = sql
+        return f
+
+    return keep
+
+
+def values(rows: list[tuple], *columns: str) -> str:
+    spell = lambda x: f"'{x}'" if isinstance(x, str) else f"CAST({x} AS DOUBLE)" if isinstance(x, float) else f"CAST({x} AS BIGINT)"
+    return f"SELECT * FROM (VALUES {', '.join('(' + ', '.join(map(spell, r)) + ')' for r in rows)}) AS v({', '.join(columns)})"
+
+
+# workloads
 for _name, _work in WORKLOADS.items():
-    QUERIES[_name] = lambda spark, sf_dir, w=_work: w.run(spark, sf_dir)
-    SQL[_name] = _work.oracle()
+    query(_name, _work.oracle())(lambda spark, sf_dir, w=_work: w.run(spark, sf_dir))
+
+
+def trace_catalog(spark: SparkSession) -> FactCatalog:
+    return FactCatalog(spark).from_rows("e1", "x string, y string", TRACE_E1).from_rows("e2", "x string, y string", TRACE_E2)
+
+
+@query("w01_trace", values([("d",), ("f",)], "y"))
+def w01_trace(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return Engine(spark, NESTED, trace_catalog(spark)).solve("p('a', Y)").df.select(F.col("Y").alias("y"))
+
+
+_COUNTS = {"messages": 15, "accesses": 8, "facts_read": 6, "steps": 12, "busy": 14, "goals": 2, "found": 4, "tickets": 11, "pairs": 10, "duplicates": 0}
+
+
+def _interpreter(spark: SparkSession, rules: str, catalog: FactCatalog, pattern: str, ordering: str = "as_written", **how) -> Interpreter:
+    engine = Engine(spark, rules, catalog, EvalConfig(ordering=ordering))
+    program, cat = engine.program()
+    return Interpreter(program, engine.compile(pattern), cat, **how)
+
+
+@query("w01_trace_messages", values(list(_COUNTS.items()), "measure", "value"))
+def w01_trace_messages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    run = _interpreter(spark, NESTED, trace_catalog(spark), "p(X*, Y)")
+    run.run(("a",))
+    return spark.createDataFrame(list(run.counts().items()), "measure string, value bigint")
+
+
+TRACE_STEPS = [
+    (1, 0, "ask", "a;root;-"), (2, 1, "ask", "a;n1;a"), (2, 2, "ask", "a;n2;a"), (3, 0, "ask", "b;n3;a"), (4, 1, "ask", "b;n1;b"), (4, 2, "ask", "b;n2;b"), (5, 0, "ask", "a;n3;b"), (5, 0, "reply", "(b, c)"),
+    (6, 2, "ask", "c;n4;a"), (7, 0, "reply", "(a, d)"), (8, 2, "ask", "d;n4;b"), (9, 0, "reply", "(b, e)"), (10, 2, "ask", "e;n4;a"), (11, 0, "reply", "(a, f)"), (12, 2, "ask", "f;n4;b"),
+]
+
+
+@query("w01_trace_steps", values(TRACE_STEPS, "step", "lead", "kind", "message"))
+def w01_trace_steps(spark: SparkSession, sf_dir: str) -> DataFrame:
+    run = _interpreter(spark, NESTED, trace_catalog(spark), "p(X*, Y)")
+    run.run(("a",))
+    return spark.createDataFrame(run.trace, "step bigint, lead bigint, kind string, message string")
+
+
+@query("w01_superstep_counts", values([("asks", 11), ("replies", 4), ("busy", 14), ("facts_read", 6), ("accesses", 8), ("supersteps", 12)], "measure", "value"))
+def w01_superstep_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same accounting, taken from the superstep engine."""
+    m = Engine(spark, NESTED, trace_catalog(spark), EvalConfig(metrics="full")).solve("p('a', Y)").metrics
+    return spark.createDataFrame([(k, int(m.total(k))) for k in ("asks", "replies", "busy", "facts_read", "accesses", "supersteps")], "measure string, value bigint")
+
+
+_W2, _W12 = WORKLOADS["w02_nested_path_bf"], WORKLOADS["w12_mutual_bbf"]
+
+
+@query("w17_fragments", _W12.oracle())
+def w17_fragments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The mutual recursion over horizontal pieces of two relations and vertical pieces of a third."""
+    catalog = FactCatalog(spark, cache=True)
+    for pred, name in _W12.facts.items():
+        whole = relation(spark, sf_dir, name)
+        if pred in "bd":
+            catalog.add(pred, FragmentedRelation(horizontal=[whole.filter(f"pmod(x, 3) = {k}") for k in range(3)]))
+        elif pred == "f":
+            keyed = whole.withColumn("k", F.concat_ws("/", "x", "y", "z"))
+            catalog.add(pred, FragmentedRelation(vertical=[keyed.select("k", "x"), keyed.select("k", "y"), keyed.select("k", "z")], key="k").whole().select("x", "y", "z"))
+        else:
+            catalog.add(pred, whole)
+    seeds = _W12.seed_rows(spark, sf_dir)
+    try:
+        return _W12.named(Engine(spark, MUTUAL, catalog, EvalConfig(inline_stored=True)).solve(_W12.query, seeds).df)
+    finally:
+        catalog.release()
+
+
+# variants: the same answers whatever the schedule
+_SMALL = WORKLOADS["w05_reach_fb"]
+for _g, _how in {"set": {}, "batch": {"batch": 64}, "tuple": {}, "sequential": {}}.items():
+    query(f"g_{_g}", _SMALL.oracle())(lambda spark, sf_dir, g=_g, how=_how: _SMALL.run(spark, sf_dir, granularity=g, inline_stored=False, **how))
+for _p in ("lead", "inbox", "channel", "fused"):
+    query(f"p_{_p}", WORKLOADS["w03_nested_path_cyclic"].oracle())(lambda spark, sf_dir, p=_p: WORKLOADS["w03_nested_path_cyclic"].run(spark, sf_dir, parallelism=p, inline_stored=False))
+for _o in ("as_written", "most_given", "by_statistics", "by_level", "grounded_first"):
+    query(f"o_{_o.removeprefix('by_') if _o != 'grounded_first' else 'grounded'}", _W12.oracle())(lambda spark, sf_dir, o=_o: _W12.run(spark, sf_dir, ordering=o))
+for _x, _how in {"memo": {"memo": True, "inline_stored": False}, "no_memo": {"memo": False, "inline_stored": False}, "composed": {"compose": True, "inline_stored": False}, "separate": {"compose": False, "inline_stored": False}, "conjunctive": {"conjunctive": True}, "scheduler": {"scheduler": "est_rows", "max_concurrent": 1, "inline_stored": False}, "inline": {"inline_stored": True}}.items():
+    query(f"x_{_x}", _SMALL.oracle())(lambda spark, sf_dir, how=_how: _SMALL.run(spark, sf_dir, **how))
+
+
+@query("x_exists", "WITH RECURSIVE " + ctes("part_pair", "part_tree") + ",\n" + nested("part_pair", "part_tree", "x = 3 AND y IN (SELECT min(y) FROM part_pair WHERE x = 3)").replace("SELECT x, y FROM r", "SELECT count(*) > 0 AS found FROM r"))
+def x_exists(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Membership stops as soon as the root goal has its answer."""
+    return WORKLOADS["w02_nested_path_bb"].solve(spark, sf_dir, stop_at_first=True).df.agg((F.count("*") > 0).alias("found"))
+
+
+# granularities message by message
+for _g in ("set", "tuple", "batch", "sequential"):
+
+    def _by_message(spark: SparkSession, sf_dir: str, g=_g) -> DataFrame:
+        run = _interpreter(spark, NESTED, _W2.catalog(spark, sf_dir, cache=False), "p(X*, Y)", granularity=g, batch=16)
+        found = run.run((3,))
+        return spark.createDataFrame([(3, y) for (y,) in found], "x bigint, y bigint")
+
+    query(f"i_{_g}", _W2.oracle())(_by_message)
+
+
+# baselines
+def _baseline(name: str, work: str, method: Callable, query_text: str | None = None, rules: str | None = None, sql: str | None = None, **how) -> None:
+    w = WORKLOADS[work]
+
+    @query(name, sql or w.oracle())
+    def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+        catalog = w.catalog(spark, sf_dir)
+        seeds = w.seed_rows(spark, sf_dir)
+        try:
+            rows = [tuple(r) for r in seeds.collect()] if seeds is not None else None
+            return w.named(method(spark, rules or w.rules, catalog, query_text or w.query, rows, **how).df)
+        finally:
+            catalog.release()
+
+
+_baseline("b01_naive", "w04_reach_bf", base.lfp_then_select)
+_baseline("b02_seminaive", "w02_nested_path_bf", base.lfp_seminaive)
+_baseline("b02_seminaive_mutual", "w12_mutual_fff", base.lfp_seminaive)
+_baseline("b02_seminaive_nonlinear", "w13_nonlinear_fff", base.lfp_seminaive)
+_baseline("b03_pushed", "w04_reach_bf", base.lfp_pushed, rules=REACH_LEFT)
+_baseline("b04_connection_graph", "w02_nested_path_bf", base.connection_graph)
+_baseline("b05_relevant_facts", "w11_cycle_bf", base.relevant_fact_expansion)
+_baseline("b06_restart", "w11_cycle_bf", base.restart_subquery)
+_baseline("b06_restart_mutual", "w12_mutual_bbf", base.restart_subquery)
+_baseline("b07_magic", "w02_nested_path_bf", base.magic_rewrite)
+_baseline("b07_magic_mutual", "w12_mutual_bbf", base.magic_rewrite)
+_baseline("b08_supplementary", "w04_reach_bf", base.supplementary_rewrite)
+_baseline("b09_counting", "w04_reach_bf", base.counting_rewrite)
+_baseline("b09_counting_nested", "w02_nested_path_bf", base.counting_rewrite)
+_baseline("b11_partitioned", "w04_reach_bf", base.partitioned_local, rules=REACH_LEFT)
+_baseline("b13_duplicated", "w05_reach_fb", base.duplicated_parallel)
+_baseline("b14_sequential", "w05_reach_fb", base.sequential)
+_baseline("b15_native_cte", "w04_reach_bf", base.native_recursive_cte)
+for _s in (False, True):
+
+    @query(f"b10_closure_{'squaring' if _s else 'plain'}", WORKLOADS["w11_cycle_ff"].oracle())
+    def _closure(spark: SparkSession, sf_dir: str, s=_s) -> DataFrame:
+        return base.tc_full(spark, relation(spark, sf_dir, "supp_link"), squaring=s).df
+
+
+def _refusals() -> list[tuple]:
+    return [("counting_cyclic", 1), ("partitioned_nested", 1), ("pushed_nested", 1)]
+
+
+@query("b_refusals", values(_refusals(), "case_name", "refused"))
+def b_refusals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Restricted methods refuse what is outside their class instead of answering wrongly."""
+    catalog = trace_catalog(spark).from_rows("b", "x bigint, y bigint", [(1, 2), (2, 3), (3, 1)])
+    out = []
+    for name, call in (
+        ("counting_cyclic", lambda: base.counting_rewrite(spark, REACH, catalog, "a(1, Y)")),
+        ("partitioned_nested", lambda: base.partitioned_local(spark, NESTED, catalog, "p('a', Y)")),
+        ("pushed_nested", lambda: base.lfp_pushed(spark, NESTED, catalog, "p('a', Y)")),
+    ):
+        try:
+            call()
+            out.append((name, 0))
+        except base.NotApplicable:
+            out.append((name, 1))
+    return spark.createDataFrame(out, "case_name string, refused bigint")
+
+
+@query("b07_guard_rows", values([(1,)], "equal"))
+def b07_guard_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rewritten rules' guards hold exactly the engine's goals."""
+    w = WORKLOADS["w04_reach_bf"]
+    catalog = w.catalog(spark, sf_dir)
+    guards = sum(base.magic_rewrite(spark, w.rules, catalog, w.query).extra["guards"].values())
+    goals = Engine(spark, w.rules, catalog, w.config()).solve(w.query).evaluation.goals[0].count
+    catalog.release()
+    return spark.createDataFrame([(int(guards == goals),)], "equal bigint")
+
+
+# static facts of compiled trees
+EXAMPLES = {"ex2": (NESTED, "p(X*, Y)"), "ex3": (MUTUAL, "a1(X*, Y*, Z)"), "ex4": (NONLINEAR, "s(X*, Y, Z)")}
+
+
+def compiled(rules: str, pattern: str, ordering: str):
+    parsed = parse_rules(rules)
+    program = analyze(parsed, {p: [T.LongType()] * parsed.arity(p) for p in parsed.stored})
+    return compile_plan(program, Pattern.parse(pattern)[0], ordering, conjunctive=False)
+
+
+_TOPOLOGY = [("ex2", "as_written", 5, 3, 4, 6), ("ex2", "most_given", 5, 3, 4, 6), ("ex3", "most_given", 8, 6, 8, 14), ("ex3", "as_written", 20, 13, 18, 34), ("ex4", "as_written", 6, 4, 5, 9), ("ex4", "most_given", 11, 7, 9, 18)]
+
+
+@query("t_topology", values(_TOPOLOGY, "example", "ordering", "nodes", "by_lead", "by_inbox", "by_channel"))
+def t_topology(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = []
+    for ex, ordering, *_ in _TOPOLOGY:
+        tree = compiled(*EXAMPLES[ex], ordering)
+        top = topology(tree)
+        rows.append((ex, ordering, len(tree.nodes), top["lead"], top["inbox"], top["channel"]))
+    return spark.createDataFrame(rows, "example string, ordering string, nodes bigint, by_lead bigint, by_inbox bigint, by_channel bigint")
+
+
+_NODES = [("ex3", 0, 0, "a1(X*, Y*, Z)"), ("ex3", 1, 1, "e(X*, Y*, Z)"), ("ex3", 2, 2, "b(X*, Z1)"), ("ex3", 3, 3, "c1(Z1*, T, Y*)"), ("ex3", 4, 4, "f(Z1*, T, Y*)"), ("ex3", 5, 5, "d(Z1*, Z2)"), ("ex3", 6, 0, "a1(Z2*, Y*, T)"), ("ex3", 7, 0, "a1(T*, Z1*, Z)")]
+
+
+@query("t_tree_nodes", values(_NODES, "example", "node", "lead", "pattern"))
+def t_tree_nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    tree = compiled(*EXAMPLES["ex3"], "most_given")
+    return spark.createDataFrame([("ex3", n.id, n.lead, repr(n.pattern)) for n in tree.nodes], "example string, node bigint, lead bigint, pattern string")
+
+
+_CARRY = [("ex3", 2, "Y"), ("ex3", 3, "Z1"), ("ex3", 5, "Y"), ("ex4", 2, "X"), ("ex4", 3, "X,Y"), ("ex4", 4, "W,X,Y"), ("ex4", 5, "Y")]
+
+
+@query("t_carry", values(_CARRY, "example", "node", "carry"))
+def t_carry(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = []
+    for ex, ordering in (("ex2", "as_written"), ("ex3", "most_given"), ("ex4", "as_written")):
+        tree = compiled(*EXAMPLES[ex], ordering)
+        rows += [(ex, n.id, ",".join(sorted(v.name for v in tree.carry_vars(n)))) for n in tree.nodes if tree.carry_vars(n)]
+    return spark.createDataFrame(rows, "example string, node bigint, carry string")
+
+
+@query("t_levels", values([("a1", 1), ("b", 0), ("c1", 1), ("d", 0), ("e", 0), ("f", 0), ("same", 2), ("tc", 1), ("arc", 0)], "pred", "level"))
+def t_levels(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .program import recursion_levels
+
+    levels = recursion_levels(parse_rules(MUTUAL)) | recursion_levels(parse_rules(LEVELS.replace("b(", "arc(")))
+    return spark.createDataFrame(list(levels.items()), "pred string, level bigint")
+
+
+@query("t_grounded", values([("ex3", "b"), ("ex4", "q"), ("ex4", "t")], "example", "literal"))
+def t_grounded(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Stored literals that hang on a given argument, in the recursive rules of two examples."""
+    rows = []
+    for ex, (rules, pattern) in (("ex3", EXAMPLES["ex3"]), ("ex4", EXAMPLES["ex4"])):
+        parsed = parse_rules(rules)
+        p = Pattern.parse(pattern)[0]
+        body = list(max((r for r in parsed.of(p.pred)), key=lambda r: len(r.body)).body)
+        program = analyze(parsed, {q: [T.LongType()] * parsed.arity(q) for q in parsed.stored})
+        rows += [(ex, a.pred) for a in grounded_part(body, set(p.given), Setting(program.levels, p.pred))]
+    return spark.createDataFrame(rows, "example string, literal string")
+
+
+@query("t_graph_size", values([("ex2", 5, 1), ("ex3", 8, 1), ("ex4", 6, 1)], "example", "tree_nodes", "graph_larger"))
+def t_graph_size(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The graph that opens goals again is larger than the tree with one lead per pattern."""
+    rows = []
+    for ex, ordering in (("ex2", "as_written"), ("ex3", "most_given"), ("ex4", "as_written")):
+        tree = compiled(*EXAMPLES[ex], ordering)
+        size = base.rule_goal_graph(tree.program, tree[0].pattern, ordering)
+        rows.append((ex, len(tree.nodes), int(size["goal"] + size["rule"] > len(tree.nodes))))
+    return spark.createDataFrame(rows, "example string, tree_nodes bigint, graph_larger bigint")
+
+
+# measures
+@query("m_relevance", f"WITH RECURSIVE {ctes('part_tree')}, r(x, y) AS (SELECT x, y FROM part_tree WHERE x = 3 UNION SELECT r.x, e.y FROM r JOIN part_tree e ON r.y = e.x) SELECT (SELECT count(*) FROM r)::BIGINT AS facts_read, (SELECT count(*) FROM part_tree)::BIGINT AS facts_stored")
+def m_relevance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Facts taken from the store against facts stored; in a tree each fact below the seed is read once."""
+    w = WORKLOADS["w04_reach_bf"]
+    answer = w.solve(spark, sf_dir, inline_stored=False)
+    stored = relation(spark, sf_dir, "part_tree").count()
+    return spark.createDataFrame([(int(answer.metrics.total("facts_read")), stored)], "facts_read bigint, facts_stored bigint")
+
+
+@query("m_accesses", values([("composed_fewer", 1), ("worst_order_reads_all", 1), ("same_answers", 1)], "claim", "holds"))
+def m_accesses(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Composed access asks the store less often; a bad order reads everything."""
+    w = WORKLOADS["w05_reach_fb"]
+    one, many = w.solve(spark, sf_dir, inline_stored=False), w.solve(spark, sf_dir, inline_stored=False, compose=False)
+    bad = WORKLOADS["w06_bad_order"].solve(spark, sf_dir)
+    stored = relation(spark, sf_dir, "part_tree").count()
+    rows = [("composed_fewer", one.metrics.total("accesses") <= many.metrics.total("accesses")), ("worst_order_reads_all", bad.metrics.total("facts_read") >= stored), ("same_answers", {tuple(r) for r in one.df.collect()} == {tuple(r) for r in many.df.collect()})]
+    return spark.createDataFrame([(k, int(v)) for k, v in rows], "claim string, holds bigint")
+
+
+@query("m_duplicates", values([("restart_repeats_more", 1), ("tickets_pair_once", 1)], "claim", "holds"))
+def m_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Restarting derives known answers again; remembered tickets meet each answer once."""
+    w = WORKLOADS["w11_cycle_bf"]
+    catalog = w.catalog(spark, sf_dir)
+    rows = [tuple(r) for r in w.seed_rows(spark, sf_dir).collect()]
+    restart = base.restart_subquery(spark, w.rules, catalog, w.query, rows, metrics=True)
+    run = _interpreter(spark, REACH, catalog, "a(X*, Y)")
+    run.run(rows[0])
+    catalog.release()
+    pairs_possible = sum(len(g.found) * len([t for t in g.tickets if run.tree[t.node].parent is not None]) for goals in run.memory.values() for g in goals.values())
+    out = [("restart_repeats_more", restart.produced - restart.kept > run.duplicates), ("tickets_pair_once", run.pairs == pairs_possible)]
+    return spark.createDataFrame([(k, int(v)) for k, v in out], "claim string, holds bigint")
+
+
+@query("m_predicates", values([("w02", 2, 2 + 4), ("w12", 4, 4 + 7)], "workload", "guard_style", "continuation_style"))
+def m_predicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Derived predicates after rewriting with guards, and with one more for each node but the root."""
+    rows = []
+    for name, (rules, pattern), ordering in (("w02", EXAMPLES["ex2"], "as_written"), ("w12", EXAMPLES["ex3"], "most_given")):
+        tree = compiled(rules, pattern, ordering)
+        rows.append((name, len(base.rewritten_rules(tree, "guards").derived), len(base.rewritten_rules(tree, "continuations").derived)))
+    return spark.createDataFrame(rows, "workload string, guard_style bigint, continuation_style bigint")
+
+
+@query("m_branching", values([("chain_leads_busy_below_two", 1), ("branching_more_rows_per_step", 1)], "claim", "holds"))
+def m_branching(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A chain keeps about one worker busy; branching puts more rows into each superstep."""
+    def per_step(name: str) -> tuple[float, float]:
+        w = WORKLOADS[name]
+        seeds = w.query.split("(")[1].split(",")[0]
+        run = _interpreter(spark, REACH, w.catalog(spark, sf_dir, cache=False), "a(X*, Y)")
+        run.run((int(seeds),))
+        return run.busy / run.step, run.sent / run.step
+
+    chain, wide = per_step("w07_order_chain"), per_step("w10_branch_k8")
+    return spark.createDataFrame([("chain_leads_busy_below_two", int(chain[0] < 2)), ("branching_more_rows_per_step", int(wide[1] > 5 * chain[1]))], "claim string, holds bigint")
+
+
+@query("m_shootout")
+def m_shootout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Answers, rounds and rows kept of several methods on one reachability query."""
+    w = WORKLOADS["w04_reach_bf"]
+    catalog = w.catalog(spark, sf_dir)
+    rows = []
+    own = Engine(spark, w.rules, catalog, w.config()).solve(w.query)
+    rows.append(("engine", own.df.count(), own.evaluation.step, sum(h.count for h in own.evaluation.found.values())))
+    for name, method in (("seminaive", base.lfp_seminaive), ("magic", base.magic_rewrite), ("restart", base.restart_subquery), ("counting", base.counting_rewrite)):
+        r = method(spark, w.rules, catalog, w.query)
+        rows.append((name, r.df.count(), r.rounds, r.kept))
+    catalog.release()
+    return spark.createDataFrame(rows, "method string, answers bigint, rounds bigint, rows_kept bigint")
+
+
+@query("w14_mutual_many_seeds", WORKLOADS["w12_mutual_fff"].oracle().rsplit("SELECT x, y, z FROM r", 1)[0] + "SELECT x, y, z FROM r WHERE k = 'a' AND x % 5 = 1 AND y IN (SELECT y FROM e3 UNION SELECT z FROM f3)")
+def w14_mutual_many_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Many seeds of the mutual recursion in one evaluation."""
+    parts = relation(spark, sf_dir, "e3").select("y").union(relation(spark, sf_dir, "f3").select(F.col("z").alias("y"))).distinct()
+    heads = relation(spark, sf_dir, "e3").select("x").union(relation(spark, sf_dir, "b3").select("x")).distinct().filter("x % 5 = 1")
+    seeds = heads.withColumn("k", F.lit(0)).join(parts.withColumn("k", F.lit(0)), "k").select("x", "y")
+    w = replace(_W12, seeds=None)
+    catalog = w.catalog(spark, sf_dir)
+    try:
+        return w.named(Engine(spark, w.rules, catalog, w.config()).solve("a1(X*, Y*, Z)", seeds).df)
+    finally:
+        catalog.release()
+
+
+QUERIES |= support.QUERIES
+SQL |= support.SQL
