@@ -98,7 +98,7 @@ def anchors(data: np.ndarray, length: int = LENGTH, grain: int = GRAIN, stretch:
     position - offset has it as minimiser."""
     n_windows = len(data) - length + 1
     if n_windows <= 0:
-        return tuple(np.empty(0, np.int64) for _ in range(4))
+        return np.empty(0, np.int64), np.empty(0, np.uint64), np.empty(0, np.int64), np.empty(0, np.int64)
     at, dig, low, high = [], [], [], []
     for start in range(0, n_windows, stretch):
         stop = min(n_windows, start + stretch)
@@ -148,7 +148,7 @@ def _anchor_rows(length: int, grain: int):
             pos, g, low, high = (np.concatenate([p[i] for p in parts]) for i in range(4)) if parts else ([],) * 4
             if not len(pos):
                 continue
-            g, c = g.astype(np.uint64), np.array(near, np.uint64)
+            c = np.array(near, np.uint64)
             doc = np.repeat(np.arange(len(counts)), counts)
             order = np.lexsort((c, g))
             gs, cs = g[order], c[order]
