@@ -16,6 +16,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .settle import spare
+
 _UNIT = float(1 << 52)
 
 
@@ -64,14 +66,15 @@ def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "s
                 power: float = 0.5, total: float | None = None, seed: str = "mix", copy_col: str = "copy", rate_col: str = "rate", key_col: str = "mix_key") -> DataFrame:
     """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key."""
     rates = source_rates(docs, source_col=source_col, text_col=text_col, weights=weights, power=power, total=total)
-    rates = rates.select(F.col("src").alias("__mix_src"), F.col("rate").alias("__mix_rate"), F.col("sums").alias("__mix_sums"))
-    drawn = docs.withColumn("__mix_u", keyed_unit(seed, F.col(id_col))).join(rates, F.col(source_col).eqNullSafe(F.col("__mix_src")))
-    count = F.size(F.filter("__mix_sums", lambda t: t <= F.col("__mix_u")))
-    copies = drawn.withColumn("__mix_n", count).filter("__mix_n > 0").withColumn("__mix_copy", F.explode(F.sequence(F.lit(0), F.col("__mix_n") - 1)))
+    src, rate, sums, u, n, nth = spare(docs, "src", "rate", "sums", "u", "n", "nth")
+    rates = rates.select(F.col("src").alias(src), F.col("rate").alias(rate), F.col("sums").alias(sums))
+    drawn = docs.withColumn(u, keyed_unit(seed, F.col(f"`{id_col}`"))).join(rates, F.col(f"`{source_col}`").eqNullSafe(F.col(src)))
+    count = F.size(F.filter(sums, lambda t: t <= F.col(u)))
+    copies = drawn.withColumn(n, count).filter(F.col(n) > 0).withColumn(nth, F.explode(F.sequence(F.lit(0), F.col(n) - 1)))
     out = copies.select(
         *[F.col(f"`{c}`") for c in docs.columns],
-        F.col("__mix_copy").cast("bigint").alias(copy_col),
-        F.col("__mix_rate").alias(rate_col),
-        keyed_bits(seed + "/order", F.col(id_col), F.col("__mix_copy")).alias(key_col),
+        F.col(nth).cast("bigint").alias(copy_col),
+        F.col(rate).alias(rate_col),
+        keyed_bits(seed + "/order", F.col(f"`{id_col}`"), F.col(nth)).alias(key_col),
     )
     return out.repartitionByRange(key_col, id_col).sortWithinPartitions(key_col, id_col)

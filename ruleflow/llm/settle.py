@@ -33,6 +33,18 @@ def stash(df: DataFrame, *by: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def spare(df: DataFrame, *stems: str) -> list[str]:
+    """Column names that df does not have yet, one for each stem."""
+    taken, out = {c.lower() for c in df.columns}, []
+    for stem in stems:
+        name = f"__{stem}"
+        while name.lower() in taken:
+            name += "_"
+        taken.add(name.lower())
+        out.append(name)
+    return out
+
+
 def drop_stash(df: DataFrame) -> None:
     """Deletes what stash() wrote, through the file system that Spark uses for it."""
     spark = df.sparkSession

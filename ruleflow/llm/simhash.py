@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructType
 
-from .settle import components, settle
+from .settle import components, settle, spare
 
 SHINGLE, RADIUS, SEED = 4, 4, 42
 #: Upper nodes up to this size are compared pair by pair; FAN children make a node below larger ones.
@@ -243,16 +243,17 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sh
     """The document with the smallest id of each component, all its columns as they were."""
     found = _rooted(docs, id_col, text_col, shingle, radius)
     nulls_last = F.struct(F.col("rid").isNull().alias("no_id"), "rid", "fp")
-    chosen = found.groupBy("root").agg(F.min(nulls_last).alias("k")).select(F.col("k.rid").alias("__id"), F.col("k.fp").alias("__fp"))
+    own, first, key, print_ = spare(docs, "own", "first", "id", "fp")
+    chosen = found.groupBy("root").agg(F.min(nulls_last).alias("k")).select(F.col("k.rid").alias(key), F.col("k.fp").alias(print_))
     at = docs.columns.index(text_col)
-    names = [*docs.columns, "__own"]
+    names = [*docs.columns, own]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             fps = np.array([fingerprint(t.as_py(), shingle) for t in batch.column(at)], np.uint64).view(np.int64)
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(fps, pa.int64())], names)
 
-    marked = docs.mapInArrow(run, StructType([*docs.schema.fields]).add("__own", LongType()))
-    kept = marked.join(chosen, F.col(id_col).eqNullSafe(F.col("__id")) & (F.col("__own") == F.col("__fp")), "left_semi")
-    first = F.row_number().over(Window.partitionBy(id_col, "__own").orderBy(text_col))
-    return kept.withColumn("__first", first).filter("__first = 1").drop("__own", "__first")
+    marked = docs.mapInArrow(run, StructType([*docs.schema.fields]).add(own, LongType()))
+    kept = marked.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(key)) & (F.col(own) == F.col(print_)), "left_semi")
+    row = F.row_number().over(Window.partitionBy(id_col, own).orderBy(text_col))
+    return kept.withColumn(first, row).filter(F.col(first) == 1).drop(own, first)

@@ -22,7 +22,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .settle import settle
+from .settle import settle, spare
 
 #: Redraws up to this number travel inside the plan.
 FEW = 2000
@@ -220,20 +220,19 @@ def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrog
     redrawn = entity_table(docs, text_col, key).filter("draw > 0")
     known = redrawn.select(F.concat_ws("\n", "kind", "canon").alias("k"), "draw")
     n_redrawn = known.count()
-    body, mine = F.col(f"`{text_col}`"), "__surrogate_found"
+    mine, held, ident = spare(docs, "found", "draws", "ident")
+    body = F.col(f"`{text_col}`")
     marked = docs.withColumn(mine, found_in(body))
-    no_draw = lambda kind, canon: F.lit(0)
     if not n_redrawn:
-        draws = no_draw
+        draws = lambda kind, canon: F.lit(0)
     elif n_redrawn <= FEW:
         pairs = [x for row in known.collect() for x in (F.lit(row["k"]), F.lit(row["draw"]))]  # FEW rows at most
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.create_map(*pairs), F.concat_ws("\n", kind, canon)), F.lit(0))
     else:
-        held, ident = "__surrogate_draws", F.xxhash64(body)
         named = F.concat_ws("\n", entity_type(F.col("e")), canonical(F.col("e"), entity_type(F.col("e"))))
-        seen = marked.select(ident.alias("i"), F.explode(F.array_distinct(mine)).alias("e")).withColumn("k", named).select("i", "k").distinct()
-        per_text = seen.join(known, "k").groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("k", "draw"))).alias(held))
-        marked = marked.join(per_text, ident == F.col("i"), "left").drop("i")
+        seen = marked.select(F.xxhash64(body).alias("i"), F.explode(F.array_distinct(mine)).alias("e")).withColumn("k", named).select("i", "k").distinct()
+        per_text = seen.join(known, "k").groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("k", "draw"))).alias(held)).withColumnRenamed("i", ident)
+        marked = marked.join(per_text, F.xxhash64(body) == F.col(ident), "left")
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.col(held), F.concat_ws("\n", kind, canon)), F.lit(0))
     made = _rewritten(body, F.col(mine), draws, key)
     return marked.select(*[made.alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns], F.coalesce(F.size(mine), F.lit(0)).cast("bigint").alias(count_col))
