@@ -46,6 +46,9 @@ PATTERNS: dict[str, str] = {
 }
 DETECTOR = "|".join(PATTERNS.values())
 
+#: Every match of the detector holds one of these; a text without any is not searched further.
+SIGNS = ["@", "AKIA", "ASIA", "password", "passwd", "pwd", "secret", "api_key", "apikey", "access_token", *_TITLES_M.split("|"), *_TITLES_F.split("|")]
+
 _ALPHABETS = {  # script -> letters, lower case first
     "latin": "abcdefghijklmnopqrstuvwxyz",
     "western": "àâäéèêëîïôöùûüçñ",
@@ -185,7 +188,13 @@ def surrogate(e: Column, kind: Column, canon: Column, draw: Column, key: str) ->
 
 
 def found_in(text: Column) -> Column:
-    return F.regexp_extract_all(text, F.lit(DETECTOR), F.lit(0))
+    """All matches; the detector runs only over texts that hold a sign or enough digits for the other types."""
+    digits = text.rlike(r"\d\D{0,3}\d\D{0,3}\d\D{0,3}\d|\d\.\d{1,3}\.|[0-9a-fA-F]{32}|[A-Z]{2}\d{2} ?[A-Z0-9]{4}")
+    signs = digits
+    for sign in SIGNS:
+        signs = signs | F.contains(text, F.lit(sign))
+    none = F.array().cast("array<string>")
+    return F.when(text.isNull(), F.lit(None)).when(signs, F.regexp_extract_all(text, F.lit(DETECTOR), F.lit(0))).otherwise(none)
 
 
 def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30) -> DataFrame:
