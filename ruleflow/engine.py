@@ -18,14 +18,16 @@ import time
 from collections import defaultdict
 from dataclasses import dataclass, field
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql.pandas.types import to_arrow_type
 
 from .catalog import BROADCAST_ROWS, FactAccess, FactCatalog, column
 from .lang import Atom, Const, Term, Var
 from .program import Program, const_type
-from .store import LOCAL_ROWS, Delta, Held, Settler, union
+from .store import LOCAL_ROWS, Delta, Held, Settler, tuples, union
 from .tree import Node, PlanTree
 
 
@@ -320,6 +322,47 @@ class Evaluation:
                     busy |= {tree[i].lead} if n else set()
             for lead in busy:
                 self.metrics.add(self.step, lead, lead, "busy", 1)
+        done = self._few(asks, replies)
+        if done is None:
+            done = self._many(asks, replies)
+        opened = {k[1]: d for k, d in done.items() if k[0] == "goal"}
+        done |= self._fetch({lead: d for lead, d in opened.items() if tree[lead].stored and d.count})
+        self._commit(done, opened)
+        return self._added(done)
+
+    def _few(self, asks: dict, replies: dict) -> dict | None:
+        """A small superstep: its messages pass through the driver (a bounded number), where they meet the local ledger."""
+        cfg, tree = self.config, self.tree
+        held = [self.tickets.get(n) for n in asks] + [self.found.get(a) for a in replies] + [self.goals.get(tree[n].lead) for n in asks]
+        if cfg.parallelism != "fused" or not cfg.dedupe or not self.settler.expect_small or any(h is not None and not h.local for h in held):
+            return None
+        raw = self.settler.few({("ticket", n): union(f) for n, f in asks.items()} | {("found", a): union(f) for a, f in replies.items()})
+        if raw is None:
+            return None
+        done: dict = {}
+        keys: dict[int, dict[tuple, None]] = defaultdict(dict)
+        for (kind, i), d in raw.items():
+            book = self.tickets if kind == "ticket" else self.found
+            rows, known, at = tuples(d.table), book[i].seen() if i in book else set(), {}
+            for k, row in enumerate(rows):
+                if row not in known:
+                    at.setdefault(row, k)
+            done[kind, i] = d.only(rows, list(at.values()))
+            if kind == "ticket":
+                keys[tree[i].lead].update(dict.fromkeys(row[: len(self.shape[i].key)] for row in at))
+        for lead, own in keys.items():
+            forget = tree[lead].stored and not cfg.memo
+            known = self.goals[lead].seen() if lead in self.goals and not forget else set()
+            new = [row for row in own if row not in known]
+            schema = self.goal_schema(lead)
+            columns = zip(*new, strict=True) if new else [[] for _ in schema.fields]
+            table = pa.table([pa.array(list(c), to_arrow_type(f.dataType)) for c, f in zip(columns, schema.fields, strict=True)], names=schema.names)
+            done["goal", lead] = Delta(self.spark, schema, len(new), table=table)
+        return done
+
+    def _many(self, asks: dict, replies: dict) -> dict:
+        """The same on the executors: distinct and anti-joins."""
+        cfg, tree = self.config, self.tree
         wanted: dict[tuple, DataFrame] = {}
         for n, frames in asks.items():
             s = self.shape[n]
@@ -331,11 +374,7 @@ class Evaluation:
             keys = union([wanted["ticket", n].select(*key) for n in asks if tree[n].lead == lead])
             seen = None if tree[lead].stored and not cfg.memo else self.goals.get(lead)
             wanted["goal", lead] = self.new_rows(keys, seen, key)
-        done = self.settler.run(self._groups(wanted), 1 if cfg.parallelism == "fused" else cfg.workers)
-        opened = {k[1]: d for k, d in done.items() if k[0] == "goal"}
-        done |= self._fetch({lead: d for lead, d in opened.items() if tree[lead].stored and d.count})
-        self._commit(done, opened)
-        return self._added(done)
+        return self.settler.run(self._groups(wanted), 1 if cfg.parallelism == "fused" else cfg.workers)
 
     def _chosen(self, waiting: set[int]) -> set[int]:
         cfg, tree = self.config, self.tree

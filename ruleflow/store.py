@@ -52,6 +52,17 @@ class Held:
         self.parts: list[DataFrame] = []
         self.tail: pa.Table | None = None
         self._tail_frame: DataFrame | None = None
+        self._seen: set[tuple] | None = None
+
+    @property
+    def local(self) -> bool:
+        """All rows are in the tail, so membership can be looked up here."""
+        return not self.parts
+
+    def seen(self) -> set[tuple]:
+        if self._seen is None:
+            self._seen = set(tuples(self.tail)) if self.tail is not None else set()
+        return self._seen
 
     def append(self, delta: Delta) -> None:
         if not delta.count:
@@ -62,7 +73,10 @@ class Held:
             return
         self.tail = delta.table if self.tail is None else pa.concat_tables([self.tail, delta.table])
         self._tail_frame = None
+        if self._seen is not None:
+            self._seen.update(tuples(delta.table))
         if self.tail.num_rows > TAIL_ROWS:
+            self._seen = None
             self.parts.append(write_out(local_frame(self.spark, self.tail.combine_chunks(), self.schema)))
             self.tail = None
 
@@ -82,8 +96,21 @@ class Delta:
     """What one superstep adds to one ledger entry: a table if it is local, a frame in any case."""
 
     def __init__(self, spark: SparkSession, schema: T.StructType, count: int, table: pa.Table | None = None, frame: DataFrame | None = None) -> None:
-        self.count, self.table = count, table
-        self.frame = frame if frame is not None else local_frame(spark, table, schema) if count else None
+        self.spark, self.schema, self.count, self.table, self._frame = spark, schema, count, table, frame
+
+    @property
+    def frame(self) -> DataFrame | None:
+        if self._frame is None and self.count:
+            self._frame = local_frame(self.spark, self.table, self.schema)
+        return self._frame
+
+    def only(self, rows: list[tuple], at: list[int]) -> Delta:
+        """The rows at these places."""
+        return Delta(self.spark, self.schema, len(at), table=self.table.take(pa.array(at, pa.int64())) if at else self.table.slice(0, 0))
+
+
+def tuples(table: pa.Table) -> list[tuple]:
+    return list(zip(*(c.to_pylist() for c in table.columns), strict=True))
 
 
 def local_frame(spark: SparkSession, table: pa.Table, schema: T.StructType) -> DataFrame:
@@ -114,20 +141,31 @@ class Settler:
             done = [self.settle(g) for g in groups]
         return {k: v for d in done for k, v in d.items()}
 
-    def settle(self, frames: dict) -> dict:
-        """{name: frame} to {name: Delta}, in one job while the group is small."""
+    def _packed(self, frames: dict) -> tuple[list, list, DataFrame]:
         keys = list(frames)
         layouts = [self._layout(frames[k].schema) for k in keys]
         width: dict[str, tuple[T.DataType, int]] = {}
         for cols in layouts:
             for kind, n, t in cols:
                 width[kind] = (t, max(width.get(kind, (t, 0))[1], n + 1))
-        packed = union([self._pack(i, frames[k], layouts[i], width) for i, k in enumerate(keys)])
+        return keys, layouts, union([self._pack(i, frames[k], layouts[i], width) for i, k in enumerate(keys)])
+
+    def few(self, frames: dict) -> dict | None:
+        """{name: Delta} if all rows together are few; None, after one bounded job, if they are not."""
+        keys, layouts, packed = self._packed(frames)
+        self.jobs += 1
+        table = packed.limit(self.local_rows + 1).toArrow()
+        if table.num_rows > self.local_rows:
+            self.expect_small = False
+            return None
+        return {k: self._local(table, i, frames[k].schema, layouts[i]) for i, k in enumerate(keys)}
+
+    def settle(self, frames: dict) -> dict:
+        """{name: frame} to {name: Delta}, in one job while the group is small."""
+        if self.expect_small and (done := self.few(frames)) is not None:
+            return done
+        keys, layouts, packed = self._packed(frames)
         self.jobs += 1
-        if self.expect_small:
-            table = packed.limit(self.local_rows + 1).toArrow()
-            if table.num_rows <= self.local_rows:
-                return {k: self._local(table, i, frames[k].schema, layouts[i]) for i, k in enumerate(keys)}
         kept = write_out(packed.repartition("tag") if len(keys) > 1 else packed)
         counts = {r["tag"]: r["count"] for r in kept.groupBy("tag").count().collect()}  # one row per ledger entry
         self.expect_small = sum(counts.values()) * 4 < self.local_rows
