@@ -120,9 +120,17 @@ def anchors(data: np.ndarray, length: int = LENGTH, grain: int = GRAIN, stretch:
     return at, dig, low, high
 
 
-def _raw(column: pa.Array) -> list[bytes]:
+def _slices(batches: Iterator[pa.RecordBatch], size: int = 512) -> Iterator[pa.RecordBatch]:
+    """The batches in pieces that bound what a worker holds as Python objects."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, size):
+            yield batch.slice(at, size)
+
+
+def _raw(column: pa.Array) -> Iterator[bytes]:
     """The UTF-8 bytes of each text, null as empty, without decoding."""
-    return [x or b"" for x in column.cast(pa.binary()).to_pylist()]
+    for at in range(0, len(column), 512):
+        yield from (x or b"" for x in column.slice(at, 512).cast(pa.binary()).to_pylist())
 
 
 def _rows_of(lists: pa.Array) -> tuple[np.ndarray, dict[str, np.ndarray]]:
@@ -210,13 +218,13 @@ def _contexts(length: int, grain: int):
     reach = length - grain
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _slices(batches):
             row, m = _rows_of(batch.column("marks"))
             own = np.flatnonzero(m["mark"] != WHOLE)
             if not len(own):
                 continue
             row, pos = row[own], m["pos"][own]
-            raw = _raw(batch.column("body"))
+            raw = list(_raw(batch.column("body")))
             ctx = [raw[i][max(0, a - reach) : a + length] for i, a in zip(row.tolist(), pos.tolist(), strict=True)]
             pick = pa.array(row)
             cols = [pa.array(m["g"][own]), batch.column("did").take(pick), batch.column("h").take(pick), *(pa.array(m[x][own]) for x in ("pos", "low", "high"))]
@@ -316,7 +324,7 @@ def _windows(length: int, grain: int):
 
 def _cut(length: int, with_kept: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in _slices(batches):
             row, m = _rows_of(batch.column("marks"))
             sure = m["mark"] != OPEN
             row2, found = _rows_of(batch.column("spans"))
