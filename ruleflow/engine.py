@@ -322,6 +322,8 @@ class Evaluation:
                     busy |= {tree[i].lead} if n else set()
             for lead in busy:
                 self.metrics.add(self.step, lead, lead, "busy", 1)
+        if not asks and not replies:
+            return {}
         done = self._few(asks, replies)
         if done is None:
             done = self._many(asks, replies)

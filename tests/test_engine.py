@@ -79,7 +79,7 @@ def test_trace_in_supersteps(spark):
 
 
 SCHEDULES = [
-    {}, {"inline_stored": True}, {"granularity": "batch", "batch": 3}, {"granularity": "sequential"}, {"parallelism": "lead"}, {"parallelism": "inbox"}, {"parallelism": "channel"}, {"memo": False}, {"compose": False},
+    {}, {"inline_stored": True}, {"granularity": "tuple"}, {"granularity": "batch", "batch": 3}, {"granularity": "sequential"}, {"parallelism": "lead"}, {"parallelism": "inbox"}, {"parallelism": "channel"}, {"memo": False}, {"compose": False},
     {"scheduler": "most_asks", "max_concurrent": 1}, {"scheduler": "est_rows", "max_concurrent": 1, "overlap": False}, {"local_rows": 3}, {"conjunctive": False, "ordering": "by_level"}, {"ordering": "by_statistics"}, {"keep_stored_tickets": False}, {"compact_every": 1, "local_rows": 2},
 ]
 
