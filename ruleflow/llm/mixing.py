@@ -8,7 +8,7 @@ the copies are dealt into one global order by a second digest.
 Defined results: a null source is a source of its own; a null text counts no characters but the row
 is drawn like any other; rows with equal ids draw equal counts; a source without weight, or with
 no characters at all, has rate zero; an empty table gives no rows; other columns pass through, and
-`copy`, `rate`, `mix_key` are added (named otherwise by parameter if they clash).
+`copy`, `rate`, `mix_key` are added (with underscores behind a name that is taken).
 """
 
 from __future__ import annotations
@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .settle import spare
+from .settle import spare, unused
 
 _UNIT = float(1 << 52)
 
@@ -66,6 +66,7 @@ def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "s
                 power: float = 0.5, total: float | None = None, seed: str = "mix", copy_col: str = "copy", rate_col: str = "rate", key_col: str = "mix_key") -> DataFrame:
     """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key."""
     rates = source_rates(docs, source_col=source_col, text_col=text_col, weights=weights, power=power, total=total)
+    copy_col, rate_col, key_col = (unused(docs, c) for c in (copy_col, rate_col, key_col))
     src, rate, sums, u, n, nth = spare(docs, "src", "rate", "sums", "u", "n", "nth")
     rates = rates.select(F.col("src").alias(src), F.col("rate").alias(rate), F.col("sums").alias(sums))
     drawn = docs.withColumn(u, keyed_unit(seed, F.col(f"`{id_col}`"))).join(rates, F.col(f"`{source_col}`").eqNullSafe(F.col(src)))

@@ -45,6 +45,14 @@ def spare(df: DataFrame, *stems: str) -> list[str]:
     return out
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """name, with underscores added while df has a column of that name."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def drop_stash(df: DataFrame) -> None:
     """Deletes what stash() wrote, through the file system that Spark uses for it."""
     spark = df.sparkSession

@@ -12,7 +12,8 @@ Redraws are rare (spaces are large); they reach the rewriting as a literal map w
 (`FEW`), and by a join beyond that.
 
 Defined results: a null text stays null, an empty one empty; texts without an entity are returned as they are; repeated
-rows get equal results; all other columns pass through, whatever their names, and `n_entities` is added.
+rows get equal results; all other columns pass through, whatever their names, and `n_entities` is added (with underscores behind it if
+that name is taken).
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ from collections.abc import Callable
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .settle import settle, spare
+from .settle import settle, spare, unused
 
 #: Redraws up to this number travel inside the plan.
 FEW = 2000
@@ -229,6 +230,7 @@ def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrog
     redrawn = entity_table(docs, text_col, key).filter("draw > 0")
     known = redrawn.select(F.concat_ws("\n", "kind", "canon").alias("k"), "draw")
     n_redrawn = known.count()
+    count_col = unused(docs, count_col)
     mine, held, ident = spare(docs, "found", "draws", "ident")
     body = F.col(f"`{text_col}`")
     marked = docs.withColumn(mine, found_in(body))

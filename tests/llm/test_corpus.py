@@ -26,7 +26,7 @@ def docs(spark, texts, ids=None):
 def clash(df):
     """Extra columns with names that operators use inside."""
     out = df
-    for name in ("rid", "body", "marks", "g", "fp", "kept", "n_words", "size", "rep", "__own", "copy2", "e", "k", "i"):
+    for name in ("rid", "body", "marks", "g", "fp", "kept", "n_words", "size", "rep", "__own", "__found", "copy", "rate", "mix_key", "e", "k", "i"):
         out = out.withColumn(name, df[df.columns[0]])
     return out
 
