@@ -133,7 +133,7 @@ class FactAccess:
                 facts = facts.filter(F.col(f"a{first[t]}") == F.col(f"a{i}"))
             else:
                 first[t] = i
-        return facts.select(*[F.col(f"a{i}").alias(column(v)) for v, i in first.items()])
+        return facts.selectExpr(*[f"a{i} as `{column(v)}`" for v, i in first.items()])
 
     def extend(self, frame: DataFrame, known: set[Var], atoms: tuple[Atom, ...], small: bool) -> DataFrame:
         """frame joined with the facts of atoms on the variables it knows; one multi-way join for a conjunction."""

@@ -220,8 +220,17 @@ class Evaluation:
         return T.StructType(self.key_fields(n) + [T.StructField(column(v), self.types[n][v]) for v in self.shape[n].payload])
 
     @staticmethod
-    def shaped(df: DataFrame, schema: T.StructType) -> DataFrame:
-        return df.select(*[F.col(f.name).cast(f.dataType).alias(f.name) for f in schema.fields])
+    def shaped(df: DataFrame, schema: T.StructType, sources: dict[str, str] | None = None) -> DataFrame:
+        """The columns of schema, each from the column that sources names (its own name if none; a missing key is 0)."""
+        sources = sources or {}
+        own = {c.lower() for c in df.columns}
+
+        def spelled(f: T.StructField) -> str:
+            source = sources.get(f.name, f.name)
+            value = f"`{source}`" if source.lower() in own else "0"
+            return f"cast({value} as {f.dataType.simpleString()}) as `{f.name}`"
+
+        return df.selectExpr(*map(spelled, schema.fields))
 
     def held(self, book: dict[int, Held], i: int, schema: T.StructType) -> Held:
         if i not in book:
@@ -239,14 +248,11 @@ class Evaluation:
             self.access.accesses += 1
             self.go_on(frame, n, False)
             return
-        key = [F.col(column(v)).alias(c) for v, c in s.given.items()] or [F.lit(0).alias("k0")]
-        ask = frame.select(*key, *[F.col(column(v)) for v in s.payload])
-        self.asks[n.id].append(self.shaped(ask, self.ticket_schema(n.id)))
+        self.asks[n.id].append(self.shaped(frame, self.ticket_schema(n.id), {c: column(v) for v, c in s.given.items()}))
 
     def send_reply(self, frame: DataFrame, lead: int) -> None:
         s = self.shape[lead]
-        key = [F.col(column(v)).alias(c) for v, c in s.given.items()] or [F.lit(0).alias("k0")]
-        self.replies[lead].append(self.shaped(frame.select(*key, *[F.col(column(v)).alias(c) for v, c in s.sought.items()]), self.found_schema(lead)))
+        self.replies[lead].append(self.shaped(frame, self.found_schema(lead), {c: column(v) for v, c in (s.given | s.sought).items()}))
 
     def go_on(self, frame: DataFrame, n: Node, small: bool) -> None:
         """frame: live variables just after node n; passes to the next node or the parent's lead."""
@@ -262,7 +268,7 @@ class Evaluation:
 
     def open(self, lead: Node, goals: DataFrame, count: int) -> None:
         s, small = self.shape[lead.id], count <= BROADCAST_ROWS
-        frame = goals.select(*[F.col(c).alias(column(v)) for v, c in s.given.items()]) if s.given else goals.select(F.lit(0).alias("k0"))
+        frame = goals.selectExpr(*[f"`{c}` as `{column(v)}`" for v, c in s.given.items()]) if s.given else goals
         for branch in lead.branches:
             ready = apply_steps(frame, branch.steps[0], self.access)
             if branch.children:
@@ -280,7 +286,7 @@ class Evaluation:
             tickets = F.broadcast(tickets)
         met = tickets.join(found, s.key)
         lead_columns = {**s.given, **s.sought}
-        frame = met.select(*[F.col(c).alias(column(v)) for v, c in lead_columns.items()], *[F.col(column(v)) for v in s.payload])
+        frame = met.selectExpr(*[f"`{c}` as `{column(v)}`" for v, c in lead_columns.items()], *[f"`{column(v)}`" for v in s.payload])
         self.go_on(frame, n, small_found and small_tickets)
 
     # deduplication

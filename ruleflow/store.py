@@ -187,13 +187,12 @@ class Settler:
         return f"c_{''.join(ch if ch.isalnum() else '_' for ch in kind)}_{n}"
 
     def _pack(self, tag: int, df: DataFrame, layout: list, width: dict) -> DataFrame:
-        own = {self._name(kind, n): F.col(f"`{c}`") for c, (kind, n, _) in zip(df.columns, layout, strict=True)}
-        cols = []
+        own = {self._name(kind, n): c for c, (kind, n, _) in zip(df.columns, layout, strict=True)}
+        cols = [f"{tag} as tag"]
         for kind, (t, n) in width.items():
-            for i in range(n):
-                name = self._name(kind, i)
-                cols.append(own.get(name, F.lit(None).cast(t)).alias(name))
-        return df.select(F.lit(tag).alias("tag"), *cols)
+            for name in (self._name(kind, i) for i in range(n)):
+                cols.append(f"`{own[name]}` as `{name}`" if name in own else f"cast(null as {t.simpleString()}) as `{name}`")
+        return df.selectExpr(*cols)
 
     def _unpack(self, kept: DataFrame, tag: int, schema: T.StructType, layout: list) -> DataFrame:
         return kept.filter(F.col("tag") == tag).select(*[F.col(self._name(kind, n)).alias(f.name) for f, (kind, n, _) in zip(schema.fields, layout, strict=True)])
