@@ -21,7 +21,7 @@ from __future__ import annotations
 from bisect import bisect_left, bisect_right
 from collections.abc import Iterator
 
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -86,37 +86,45 @@ def judge_urls(pages: DataFrame, rules: DataFrame, *, id_col: str = "page_id", u
     bounds = sorted({spots[len(spots) * i // ranges] for i in range(1, ranges)}) if spots else []
     rid = addresses.schema["rid"].dataType.simpleString()
     layout = f"slice int, hkey string, kind int, path string, rid {rid}, host string, action string"
+    names, id_type = [part.split()[0] for part in layout.split(", ")], addresses.select("rid").limit(0).toArrow().schema.field(0).type
 
-    def deal(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    # Arrow throughout: ids keep their type and all their bits beside the rules' nulls
+    def deal(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            at = [bisect_right(bounds, k) for k in zip(b["hkey"], b["path"], b["salt"], strict=True)]
-            yield pd.DataFrame({"slice": at, "hkey": b["hkey"], "kind": 1, "path": b["path"], "rid": b["rid"], "host": b["host"], "action": None})
+            spot = zip(*(b.column(c).to_pylist() for c in ("hkey", "path", "salt")), strict=True)
+            at = pa.array([bisect_right(bounds, k) for k in spot], pa.int32())
+            kind, action = pa.array([1] * b.num_rows, pa.int32()), pa.nulls(b.num_rows, pa.string())
+            yield pa.RecordBatch.from_arrays([at, b.column("hkey"), kind, b.column("path"), b.column("rid"), b.column("host"), action], names)
 
-    def spread(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def spread(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            out = []
-            for r in b.itertuples(index=False):
-                first, last = bisect_left(bounds, (r.hkey,)), bisect_right(bounds, (r.hkey[:-1] + "/",))  # '/' follows '.'
-                out += [(i, r.hkey, 0, r.path, None, r.host, r.action) for i in range(first, last + 1)]
-            yield pd.DataFrame(out, columns=["slice", "hkey", "kind", "path", "rid", "host", "action"])
+            out: list[tuple] = []
+            for r in b.to_pylist():
+                key = r["hkey"]
+                first, last = bisect_left(bounds, (key,)), bisect_right(bounds, (key[:-1] + "/",))  # '/' follows '.'
+                out += [(i, key, 0, r["path"], None, r["host"], r["action"]) for i in range(first, last + 1)]
+            types = [pa.int32(), pa.string(), pa.int32(), pa.string(), id_type, pa.string(), pa.string()]
+            yield pa.RecordBatch.from_arrays([pa.array([row[k] for row in out], t) for k, t in enumerate(types)], names)
 
     listed = rules.select(F.translate("host", _UPPER, _LOWER).alias("host"), F.coalesce("path", F.lit("")).alias("path"), F.col("action")).filter("host <> '' and action is not null").distinct()
     listed = listed.withColumn("hkey", host_key(F.col("host")))
-    events = addresses.mapInPandas(deal, layout).unionByName(listed.mapInPandas(spread, layout))
+    events = addresses.mapInArrow(deal, layout).unionByName(listed.mapInArrow(spread, layout))
     events = events.repartition(ranges, "slice").sortWithinPartitions("slice", "hkey", "kind", "path")
 
-    def sweep(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    def sweep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, state = None, Sweep()
         for b in batches:
-            out = []
-            for at, key, kind, path, one, host, action in zip(*(b[c].tolist() for c in ("slice", "hkey", "kind", "path", "rid", "host", "action")), strict=True):
+            judged: list[tuple[str | None, str]] = []
+            for at, key, kind, path, host, action in zip(*(b.column(c).to_pylist() for c in ("slice", "hkey", "kind", "path", "host", "action")), strict=True):
                 if at != now:
                     now, state = at, Sweep()
                 if kind == 0:
                     state.open(key, host, path, action)
                 else:
                     rule, verdict = state.judge(key, path)
-                    out.append((one, host, path, rule, verdict or default))
-            yield pd.DataFrame(out, columns=["rid", "host", "path", "rule", "verdict"])
+                    judged.append((rule, verdict or default))
+            own = b.filter(pa.array([k == 1 for k in b.column("kind").to_pylist()], pa.bool_()))
+            cols = [own.column(c) for c in ("rid", "host", "path")] + [pa.array([j[k] for j in judged], pa.string()) for k in (0, 1)]
+            yield pa.RecordBatch.from_arrays(cols, ["rid", "host", "path", "rule", "verdict"])
 
-    return events.mapInPandas(sweep, f"rid {rid}, host string, path string, rule string, verdict string").withColumnRenamed("rid", id_col)
+    return events.mapInArrow(sweep, f"rid {rid}, host string, path string, rule string, verdict string").withColumnRenamed("rid", id_col)
