@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 from .settle import spare, unused
 
 _UNIT = float(1 << 52)
+#: Rates beyond it are drawn from scaled terms.
+LARGE = 600.0
 
 
 def keyed_unit(seed: str, *parts: Column) -> Column:
@@ -31,17 +33,29 @@ def keyed_bits(seed: str, *parts: Column) -> Column:
     return F.conv(F.substring(F.md5(spelled), 1, 13), 16, 10).cast("bigint")
 
 
+def lowest(rate: Column) -> Column:
+    """The smallest count that has a threshold: 0, or for a rate beyond LARGE one whose lower tail is below the draw's resolution."""
+    return F.when(rate > LARGE, F.floor(rate - F.lit(12.0) * F.sqrt(rate) - F.lit(30.0))).otherwise(F.lit(0)).cast("int")
+
+
 def thresholds(rate: Column) -> Column:
-    """P(count <= k) for k = 0, 1, ... until what is left is below the draw's resolution."""
+    """P(count <= k) for k = lowest, lowest + 1, ... until what is left is below the draw's resolution.
+
+    exp(-rate) underflows for large rates: there the terms start from one and are divided by their sum.
+    """
     top = F.ceil(rate + F.lit(12.0) * F.sqrt(rate) + F.lit(30.0)).cast("int")
-    start = F.struct(F.exp(-rate).alias("term"), F.exp(-rate).alias("total"), F.array(F.exp(-rate)).alias("sums"))
+    first = F.when(rate > LARGE, F.lit(1.0)).otherwise(F.exp(-rate))
+    start = F.struct(first.alias("term"), first.alias("total"), F.array(first).alias("sums"))
 
     def step(acc: Column, k: Column) -> Column:
         term = acc["term"] * rate / k.cast("double")
         total = acc["total"] + term
         return F.struct(term.alias("term"), total.alias("total"), F.concat(acc["sums"], F.array(total)).alias("sums"))
 
-    return F.aggregate(F.sequence(F.lit(1), top), start, step, lambda acc: acc["sums"])
+    def scaled(acc: Column) -> Column:
+        return F.when(rate > LARGE, F.transform(acc["sums"], lambda x: x / acc["total"])).otherwise(acc["sums"])
+
+    return F.aggregate(F.sequence(lowest(rate) + 1, top), start, step, scaled)
 
 
 def source_rates(docs: DataFrame, *, source_col: str = "source", text_col: str = "text", weights: dict[str, float] | None = None,
@@ -70,7 +84,7 @@ def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "s
     src, rate, sums, u, n, nth = spare(docs, "src", "rate", "sums", "u", "n", "nth")
     rates = rates.select(F.col("src").alias(src), F.col("rate").alias(rate), F.col("sums").alias(sums))
     drawn = docs.withColumn(u, keyed_unit(seed, F.col(f"`{id_col}`"))).join(rates, F.col(f"`{source_col}`").eqNullSafe(F.col(src)))
-    count = F.size(F.filter(sums, lambda t: t <= F.col(u)))
+    count = lowest(F.col(rate)) + F.size(F.filter(sums, lambda t: t <= F.col(u)))
     copies = drawn.withColumn(n, count).filter(F.col(n) > 0).withColumn(nth, F.explode(F.sequence(F.lit(0), F.col(n) - 1)))
     out = copies.select(
         *[F.col(f"`{c}`") for c in docs.columns],
