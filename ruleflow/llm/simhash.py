@@ -11,6 +11,10 @@ their members share.  A search walks pairs of nodes: the shared bits in which th
 pair is dropped, with all below it, once they exceed the radius, or once everything below both is known to
 be connected already.  Only a spanning set of links leaves a task, never all pairs.
 
+An upper node of more than `HOT` distinct fingerprints is not given to one task.  Counts of digest cells, combined
+before the shuffle, find such nodes; each of their fingerprints is then met under all its variants of up to radius / 2
+flipped bits.  Two fingerprints share a variant exactly if they are linked, and a variant has a bounded number of members.
+
 Defined results: a null or empty text has fingerprint zero, which is linked like any other; fewer
 words than a shingle make one shingle; rows with equal ids are rows of their own; a null id never becomes a
 component id unless no other id is in the component; an empty table gives no rows.
@@ -33,6 +37,10 @@ from .settle import components, settle, spare
 SHINGLE, RADIUS, SEED = 4, 4, 42
 #: Upper nodes up to this size are compared pair by pair; FAN children make a node below larger ones.
 SMALL, FAN = 48, 8
+#: Distinct fingerprints of one upper node that a task takes at most; larger nodes are met by variants.
+HOT = 1 << 18
+#: Rows of hot cells or nodes up to this number are broadcast.
+FEW = 50_000
 #: Fingerprints gathered before a task works on them (whole upper nodes only).
 CHUNK = 1 << 16
 
@@ -169,12 +177,45 @@ def spanning_tree(fps: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]
     return np.concatenate(kept_a), np.concatenate(kept_b)
 
 
-def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
+def flips(upto: int) -> list[int]:
+    """All 64-bit patterns with at most `upto` bits set, as signed numbers."""
+    made = [sum(1 << i for i in bits) for n in range(upto + 1) for bits in combinations(range(64), n)]
+    return [m - (1 << 64) if m >> 63 else m for m in made]
+
+
+def links_by_variants(hot: DataFrame, radius: int = RADIUS) -> DataFrame:
+    """(a, b): links among distinct fingerprints (column fp) for an even radius; no group has more members than flips() has patterns."""
+    variants = hot.select("fp", F.explode(F.transform(F.array(*[F.lit(x).cast("bigint") for x in flips(radius // 2)]), lambda x: F.col("fp").bitwiseXOR(x))).alias("variant"))
+    met = variants.groupBy("variant").agg(F.collect_list("fp").alias("fps")).filter(F.size("fps") > 1)
+    return met.select(F.array_min("fps").alias("a"), F.explode("fps").alias("b")).filter("a <> b").distinct()
+
+
+def hot_nodes(rows: DataFrame, n: int, hot: int) -> DataFrame | None:
+    """(pattern, node) of the upper nodes with more than `hot` rows; None if there are none."""
+    cells = 1 << max(12, (8 * n // hot).bit_length())
+    celled = rows.withColumn("cell", F.pmod(F.xxhash64("pattern", "node"), F.lit(cells)))
+    full = settle(celled.groupBy("pattern", "cell").agg(F.count("*").alias("n")).filter(F.col("n") > hot).select("pattern", "cell"))
+    n_full = full.count()
+    if not n_full:
+        return None
+    inside = celled.join(F.broadcast(full) if n_full <= FEW else full, ["pattern", "cell"], "left_semi")
+    return settle(inside.groupBy("pattern", "node").agg(F.count("*").alias("n")).filter(F.col("n") > hot).select("pattern", "node"))
+
+
+def links(distinct: DataFrame, radius: int = RADIUS, hot: int = HOT) -> DataFrame:
     """(a, b): links that connect whatever distinct fingerprints (column fp) are connected."""
-    masks = upper_masks(distinct.count(), radius)
+    n_distinct = distinct.count()
+    masks = upper_masks(n_distinct, radius)
     signed = lambda m: m - (1 << 64) if m >> 63 else m
     under = F.array(*[F.struct(F.lit(k).alias("pattern"), F.col("fp").bitwiseAND(F.lit(signed(m)).cast("bigint")).alias("node")) for k, m in enumerate(masks)])
     rows = distinct.select("fp", F.explode(under).alias("u")).select("u.pattern", "u.node", "fp")
+    # variants need an even radius; no node can be hot in a table of `hot` rows
+    large = hot_nodes(rows, n_distinct, hot) if n_distinct > hot and radius % 2 == 0 else None
+    apart = None
+    if large is not None and (n_large := large.count()):
+        side = F.broadcast(large) if n_large <= FEW else large
+        apart = links_by_variants(rows.join(side, ["pattern", "node"], "left_semi").select("fp").distinct(), radius)
+        rows = rows.join(side, ["pattern", "node"], "left_anti").select("pattern", "node", "fp")
     rows = rows.repartition("pattern", "node").sortWithinPartitions("pattern", "node")
 
     def work(pattern: np.ndarray, node: np.ndarray, fp: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -216,7 +257,8 @@ def links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
         if held and sum(len(h[0]) for h in held):
             yield from work(*(np.concatenate([h[k] for h in held]) for k in range(3)))
 
-    return rows.mapInArrow(run, "a bigint, b bigint")
+    near = rows.mapInArrow(run, "a bigint, b bigint")
+    return near if apart is None else near.unionByName(apart)
 
 
 def _rooted(docs: DataFrame, id_col: str, text_col: str, shingle: int, radius: int) -> DataFrame:
