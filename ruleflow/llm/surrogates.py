@@ -5,6 +5,8 @@ determine, so that all its occurrences, in any document and any spelling of the
 same replacement.  Digits become digits, letters letters of their case and script, separators stay;
 card numbers keep their first digit and a valid check digit, network addresses stay addresses, telephone numbers keep
 the country code, mail addresses of one domain stay of one domain, names keep title, gender and script.
+A family name is an entity of its own, whether it stands alone or behind a given name, so that "Mr A B" and "Mr B" stay
+one family even where one of them draws again; a given name is an entity together with its family name.
 
 Distinctness is checked over the whole corpus: all distinct entities and their surrogates are compared, and an
 entity whose surrogate is taken by another one, or is itself found in the corpus, draws again until none is.
@@ -143,26 +145,68 @@ def _card(e: Column, h: Column) -> Column:
     return F.concat(F.substring(fresh, F.lit(1), F.length(fresh) - 1), check)
 
 
-def _name(e: Column, key: str, draw: Column) -> Column:
-    title = F.regexp_extract(e, rf"^(?:{_TITLES_M}|{_TITLES_F})\.? ", 0)
-    rest = F.substring(e, F.length(title) + 1, F.length(e))
-    parts = F.split(rest, " ")
-    script = F.when(rest.rlike(r"^\p{IsCyrillic}"), F.lit("cyrillic")).otherwise(F.lit("latin"))
-    gender = F.when(title.rlike(rf"^(?:{_TITLES_M})\.? "), F.lit("m")).otherwise(F.lit("f"))
-    pick = lambda words, n: F.split(words, ",")[n % 16]
-    given_words = F.lit("")
-    for (s, g), words in _GIVEN.items():
-        given_words = F.when((script == s) & (gender == g), F.lit(words)).otherwise(given_words)
-    starts, ends = (F.when(script == "cyrillic", F.lit(_FAMILY["cyrillic"][i])).otherwise(F.lit(_FAMILY["latin"][i])) for i in (0, 1))
-    given = let(_hex(key, F.lit("given"), parts[0], draw), lambda h: pick(given_words, _number(h, 0)))
+def _pick(words: Column, n: Column) -> Column:
+    return F.split(words, ",")[n % 16]
 
-    def family(h: Column) -> Column:
-        # a redraw adds a syllable, so that names cannot run out
-        more = F.array_join(F.transform(F.sequence(F.lit(0), draw), lambda k: F.when(k > 0, pick(ends, _number(h, k + 2))).otherwise(F.lit(""))), "")
-        return F.concat(pick(starts, _number(h, 0)), more, pick(ends, _number(h, 1)))
 
-    last = let(_hex(key, F.lit("family"), F.element_at(parts, -1), draw), family)
-    return F.when(F.size(parts) > 1, F.concat(title, given, F.lit(" "), last)).otherwise(F.concat(title, last))
+def _title(e: Column) -> Column:
+    return F.regexp_extract(e, rf"^(?:{_TITLES_M}|{_TITLES_F})\.? ", 0)
+
+
+def name_keys(e: Column) -> Column:
+    """array<struct<kind, canon, e>>: the family name and, where there is one, the given name beside its family."""
+    whole = canonical(e, F.lit("name"))
+    parts = F.split(whole, " ")
+    gender = F.when(_title(e).rlike(rf"^(?:{_TITLES_M})\.? "), F.lit("given_m")).otherwise(F.lit("given_f"))
+    last = F.element_at(parts, -1)
+    family = F.struct(F.lit("family").alias("kind"), last.alias("canon"), last.alias("e"))
+    given = F.struct(gender.alias("kind"), whole.alias("canon"), whole.alias("e"))
+    return F.when(F.size(parts) > 1, F.array(family, given)).otherwise(F.array(family))
+
+
+def entity_keys(e: Column, kind: Column) -> Column:
+    """array<struct<kind, canon, e>>: what of an entity is drawn; only names have two parts."""
+    return F.when(kind == "name", name_keys(e)).otherwise(F.array(F.struct(kind.alias("kind"), canonical(e, kind).alias("canon"), e.alias("e"))))
+
+
+def _syllables(words: Column, h: Column, draw: Column) -> Column:
+    """A syllable for each redraw, so that names cannot run out."""
+    return F.array_join(F.transform(F.sequence(F.lit(0), draw), lambda k: F.when(k > 0, _pick(words, _number(h, k + 2))).otherwise(F.lit(""))), "")
+
+
+def _in_script(text: Column, words: dict[str, str]) -> Column:
+    return F.when(text.rlike(r"^\p{IsCyrillic}"), F.lit(words["cyrillic"])).otherwise(F.lit(words["latin"]))
+
+
+def _family(last: Column, draw: Column, key: str) -> Column:
+    starts, ends = (_in_script(last, {script: both[i] for script, both in _FAMILY.items()}) for i in (0, 1))
+    return let(_hex(key, F.lit("family"), last, draw), lambda h: F.concat(_pick(starts, _number(h, 0)), _syllables(ends, h, draw), _pick(ends, _number(h, 1))))
+
+
+def _given(whole: Column, kind: Column, draw: Column, key: str) -> Column:
+    """The first draw depends on the given name alone, later ones on the whole name."""
+    first = F.substring_index(whole, " ", 1)
+    ends = _in_script(whole, {script: both[1] for script, both in _FAMILY.items()})
+    words = F.when(kind == "given_m", _in_script(whole, {s: w for (s, g), w in _GIVEN.items() if g == "m"})).otherwise(_in_script(whole, {s: w for (s, g), w in _GIVEN.items() if g == "f"}))
+    seed = F.when(draw == 0, first).otherwise(whole)
+    return let(_hex(key, kind, seed, draw), lambda h: F.concat(_pick(words, _number(h, 0)), _syllables(ends, h, F.greatest(draw - 1, F.lit(0)))))
+
+
+def _name(e: Column, key: str, draws: Callable[[Column, Column], Column]) -> Column:
+    keys = name_keys(e)
+    family, given = keys[0], F.get(keys, 1)
+    last = _family(family["canon"], draws(family["kind"], family["canon"]), key)
+    first = F.concat(_given(given["canon"], given["kind"], draws(given["kind"], given["canon"]), key), F.lit(" "))
+    return F.concat(_title(e), F.when(F.size(keys) > 1, first).otherwise(F.lit("")), last)
+
+
+def drawn_form(e: Column, kind: Column, canon: Column, draw: Column, key: str) -> Column:
+    """Canonical form of what a key becomes; a given name is compared beside its own family name, which maps one to one."""
+    return (
+        F.when(kind == "family", _family(canon, draw, key))
+        .when(kind.isin("given_m", "given_f"), F.concat(_given(canon, kind, draw, key), F.lit(" "), F.substring_index(canon, " ", -1)))
+        .otherwise(canonical(surrogate(e, kind, canon, draw, key), kind))
+    )
 
 
 def surrogate(e: Column, kind: Column, canon: Column, draw: Column, key: str) -> Column:
@@ -181,7 +225,6 @@ def surrogate(e: Column, kind: Column, canon: Column, draw: Column, key: str) ->
             .when(kind == "card", _card(e, h))
             .when(kind == "ip", F.concat_ws(".", (_number(h, 0) % 223 + 1).cast("string"), octet(1), octet(2), octet(3)))
             .when(kind == "ssn", _like(e, h))
-            .when(kind == "name", _name(e, key, draw))
             .otherwise(_like(e, h, F.when(e.startswith("+"), F.length(F.regexp_extract(e, r"^\+(\d{1,3}?)(?=[ .\-(])", 1))).otherwise(F.lit(0))))
         )
 
@@ -199,11 +242,11 @@ def found_in(text: Column) -> Column:
 
 
 def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30) -> DataFrame:
-    """Rows (kind, canon, draw, made) of every distinct entity of the corpus; no two share `made`."""
+    """Rows (kind, canon, e, draw, made) of every distinct entity of the corpus; no two of a kind share `made`."""
     found = docs.select(F.explode(F.array_distinct(found_in(F.col(text_col)))).alias("e"))
-    found = found.withColumn("kind", entity_type(F.col("e"))).withColumn("canon", canonical(F.col("e"), F.col("kind")))
+    found = found.select(F.explode(entity_keys(F.col("e"), entity_type(F.col("e")))).alias("x")).select("x.*")
     table = settle(found.groupBy("kind", "canon").agg(F.min("e").alias("e")).withColumn("draw", F.lit(0)))
-    form = lambda df: df.withColumn("made", canonical(surrogate(F.col("e"), F.col("kind"), F.col("canon"), F.col("draw"), key), F.col("kind")))
+    form = lambda df: df.withColumn("made", drawn_form(F.col("e"), F.col("kind"), F.col("canon"), F.col("draw"), key))
     table = settle(form(table))
     real = table.select("kind", F.col("canon").alias("made")).withColumn("is_real", F.lit(True))
     for _ in range(max_rounds):
@@ -219,7 +262,8 @@ def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30)
 
 def _rewritten(text: Column, found: Column, draws: Callable[[Column, Column], Column], key: str) -> Column:
     def one(e: Column) -> Column:
-        return let(entity_type(e), lambda kind: let(canonical(e, kind), lambda canon: surrogate(e, kind, canon, draws(kind, canon), key)))
+        plain = lambda kind: let(canonical(e, kind), lambda canon: surrogate(e, kind, canon, draws(kind, canon), key))
+        return let(entity_type(e), lambda kind: F.when(kind == "name", _name(e, key, draws)).otherwise(plain(kind)))
 
     made = F.transform(found, one)
     return F.when(F.size(found) > 0, F.array_join(F.transform(F.split(text, DETECTOR, -1), lambda p, i: F.concat(p, F.coalesce(F.get(made, i), F.lit("")))), "")).otherwise(text)
@@ -240,8 +284,8 @@ def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrog
         pairs = [x for row in known.collect() for x in (F.lit(row["k"]), F.lit(row["draw"]))]  # FEW rows at most
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.create_map(*pairs), F.concat_ws("\n", kind, canon)), F.lit(0))
     else:
-        named = F.concat_ws("\n", entity_type(F.col("e")), canonical(F.col("e"), entity_type(F.col("e"))))
-        seen = marked.select(F.xxhash64(body).alias("i"), F.explode(F.array_distinct(mine)).alias("e")).withColumn("k", named).select("i", "k").distinct()
+        seen = marked.select(F.xxhash64(body).alias("i"), F.explode(F.array_distinct(mine)).alias("e"))
+        seen = seen.select("i", F.explode(entity_keys(F.col("e"), entity_type(F.col("e")))).alias("x")).select("i", F.concat_ws("\n", "x.kind", "x.canon").alias("k")).distinct()
         per_text = seen.join(known, "k").groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("k", "draw"))).alias(held)).withColumnRenamed("i", ident)
         marked = marked.join(per_text, F.xxhash64(body) == F.col(ident), "left")
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.col(held), F.concat_ws("\n", kind, canon)), F.lit(0))
