@@ -10,6 +10,7 @@ import regex
 import xxhash
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from pyspark.sql import functions as F
 
 from ruleflow.llm import bpe, chat, mixing, neighbours, quality, radix, sharding, simhash, surrogates, urlrules
 from ruleflow.llm.settle import components
@@ -118,6 +119,14 @@ def test_poisson_mix(spark):
             term *= rate / k
             total += term
         assert counts[r.doc_id] == k
+    few = docs(spark, ["x"] * 40)
+    drawn = mixing.poisson_mix(few, weights={"s1": 1.0}, total=14 * 2000.0)  # a rate whose exp(-rate) underflows
+    assert {r.rate for r in drawn.select("rate").distinct().collect()} == {28000.0 / few.filter("source = 's1'").count()}
+    mean, big = 28000.0 / few.filter("source = 's1'").count(), Counter(r.doc_id for r in drawn.collect())
+    for d, n in big.items():
+        u = int(hashlib.md5(f"mix:{d}".encode()).hexdigest()[:13], 16) / 2**52
+        mass = np.cumsum([math.exp(k * math.log(mean) - mean - math.lgamma(k + 1)) for k in range(6000)])
+        assert abs(n - int((mass <= u).sum())) <= 1  # sums differ in their last bits
     keys = [r.mix_key for r in rows]
     assert keys == sorted(keys)  # ranges are read in order
     odd = docs(spark, [None, "", "a", "a", LONG], [1, 2, 3, 3, None])
@@ -147,6 +156,8 @@ def test_url_rules(spark):
     want = sorted((i, h, p, rule or "", v) for i, u in [*enumerate(urls), (5, urls[5])] for h, p, rule, v in [plain_rule(u, rules)])
     assert got == want
     assert urlrules.judge_urls(df.limit(0), listed).count() == 0
+    wide = spark.createDataFrame([((1 << 62) + 1, "http://q.com/en/"), (None, "http://q.net/")], "page_id bigint, url string")
+    assert {(r.page_id, r.verdict) for r in urlrules.judge_urls(wide, listed).collect()} == {((1 << 62) + 1, "block"), (None, "allow")}
     assert {r.verdict for r in urlrules.judge_urls(df, listed.limit(0)).collect()} == {"allow"}
 
 
@@ -276,6 +287,30 @@ def test_near_duplicates(spark):
     assert sorted(r.text for r in nulls.collect()) == ["a b", "c d"]
 
 
+@pytest.mark.parametrize("hot", [20, 1000])
+def test_hot_upper_nodes_lose_no_link(spark, hot):
+    """A dense group in one upper node, far ones beside it: variants and tasks connect the same fingerprints."""
+    rng = np.random.default_rng(5)
+    centre = [int(x) for x in rng.integers(0, 1 << 62, 3)]
+    fps = {c ^ sum(1 << int(b) for b in rng.choice(64, k, replace=False)) for c in centre for k in range(0, 9) for _ in range(25)}
+    fps = sorted(x - (1 << 64) if x >> 63 else x for x in fps)
+    label = {x: x for x in fps}
+    for _ in range(len(fps)):
+        before = dict(label)
+        for x in fps:
+            label[x] = min(label[y] for y in fps if ((x ^ y) & ((1 << 64) - 1)).bit_count() <= 4)
+        if label == before:
+            break
+    table = spark.createDataFrame([(x,) for x in fps], "fp bigint")
+    got = simhash.links(table, hot=hot).collect()
+    root = {r.node: r.root for r in components(spark.createDataFrame(got, "a bigint, b bigint")).collect()}
+    assert {x: root.get(x, x) for x in fps} == label and len(set(label.values())) < len(fps)
+    if hot == 20:  # direct links only, and variants were used
+        rows = table.select("fp").withColumn("pattern", F.lit(0)).withColumn("node", F.lit(1))
+        assert simhash.hot_nodes(rows, len(fps), hot).count() == 1
+        assert all(((r.a ^ r.b) & ((1 << 64) - 1)).bit_count() <= 4 for r in simhash.links_by_variants(table).collect())
+
+
 def test_components_of_a_chain_and_a_star(spark):
     links = [(i, i + 1) for i in range(0, 60)] + [(1000, 1000 + i) for i in range(1, 80)] + [(7, 7)]
     got = {r.node: r.root for r in components(spark.createDataFrame(links, "a bigint, b bigint")).collect()}
@@ -363,6 +398,22 @@ def test_surrogates_stay_distinct(spark, monkeypatch, few):
     assert len({r.text for r in out}) == len(texts) and not {r.text for r in out} & set(texts)
 
 
+@pytest.mark.parametrize("few", [2000, -1])
+def test_surrogate_names_keep_families(spark, monkeypatch, few):
+    """More families than the first draw has room for: a family is one family alone and behind any given name."""
+    monkeypatch.setattr(surrogates, "FEW", few)
+    letters = "bcdfghklmn"
+    families = [f"Q{a}{v}{b}" for a in letters for v in "aeiou" for b in letters[:7]]
+    texts = [f"Mr {f}, Mr Tom {f}, Mrs Kim {f} and Mr Tim {f}" for f in families]
+    rows = surrogates.replace_entities(docs(spark, texts)).collect()
+    seen = set()
+    for r in rows:
+        alone, (tom, one), (kim, two), (tim, three) = re.fullmatch(r"Mr (\w+), Mr (.+), Mrs (.+) and Mr (.+)", r.text)[1], *[x.split(" ") for x in re.fullmatch(r"Mr \w+, Mr (.+), Mrs (.+) and Mr (.+)", r.text).groups()]
+        assert alone == one == two == three and tom != tim and kim not in (tom, tim)
+        seen.add(alone)
+    assert len(seen) == len(families) > 256 and not seen & set(families)
+
+
 # 10
 def test_tokens(spark):
     enc = bpe.encoding(bpe.default_ranks(), bpe.default_pattern())
