@@ -169,6 +169,10 @@ def entity_keys(e: Column, kind: Column) -> Column:
     return F.when(kind == "name", name_keys(e)).otherwise(F.array(F.struct(kind.alias("kind"), canonical(e, kind).alias("canon"), e.alias("e"))))
 
 
+def keys_of(e: Column) -> Column:
+    return let(e, lambda own: let(entity_type(own), lambda kind: entity_keys(own, kind)))
+
+
 def _syllables(words: Column, h: Column, draw: Column) -> Column:
     """A syllable for each redraw, so that names cannot run out."""
     return F.array_join(F.transform(F.sequence(F.lit(0), draw), lambda k: F.when(k > 0, _pick(words, _number(h, k + 2))).otherwise(F.lit(""))), "")
@@ -192,12 +196,11 @@ def _given(whole: Column, kind: Column, draw: Column, key: str) -> Column:
     return let(_hex(key, kind, seed, draw), lambda h: F.concat(_pick(words, _number(h, 0)), _syllables(ends, h, F.greatest(draw - 1, F.lit(0)))))
 
 
-def _name(e: Column, key: str, draws: Callable[[Column, Column], Column]) -> Column:
-    keys = name_keys(e)
+def _name(e: Column, keys: Column, key: str) -> Column:
     family, given = keys[0], F.get(keys, 1)
-    last = _family(family["canon"], draws(family["kind"], family["canon"]), key)
-    first = F.concat(_given(given["canon"], given["kind"], draws(given["kind"], given["canon"]), key), F.lit(" "))
-    return F.concat(_title(e), F.when(F.size(keys) > 1, first).otherwise(F.lit("")), last)
+    last = _family(family["canon"], family["draw"], key)
+    first = F.concat(_given(given["canon"], given["kind"], given["draw"], key), F.lit(" "))
+    return F.concat(_title(e), F.when(given.isNotNull(), first).otherwise(F.lit("")), last)
 
 
 def drawn_form(e: Column, kind: Column, canon: Column, draw: Column, key: str) -> Column:
@@ -244,9 +247,10 @@ def found_in(text: Column) -> Column:
 def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30) -> DataFrame:
     """Rows (kind, canon, e, draw, made) of every distinct entity of the corpus; no two of a kind share `made`."""
     found = docs.select(F.explode(F.array_distinct(found_in(F.col(text_col)))).alias("e"))
-    found = found.select(F.explode(entity_keys(F.col("e"), entity_type(F.col("e")))).alias("x")).select("x.*")
+    found = found.select(F.explode(keys_of(F.col("e"))).alias("x")).select("x.*")
     table = settle(found.groupBy("kind", "canon").agg(F.min("e").alias("e")).withColumn("draw", F.lit(0)))
-    form = lambda df: df.withColumn("made", drawn_form(F.col("e"), F.col("kind"), F.col("canon"), F.col("draw"), key))
+    made = let(F.struct("e", "kind", "canon", "draw"), lambda s: drawn_form(s["e"], s["kind"], s["canon"], s["draw"], key))
+    form = lambda df: df.withColumn("made", made)
     table = settle(form(table))
     real = table.select("kind", F.col("canon").alias("made")).withColumn("is_real", F.lit(True))
     for _ in range(max_rounds):
@@ -262,8 +266,9 @@ def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30)
 
 def _rewritten(text: Column, found: Column, draws: Callable[[Column, Column], Column], key: str) -> Column:
     def one(e: Column) -> Column:
-        plain = lambda kind: let(canonical(e, kind), lambda canon: surrogate(e, kind, canon, draws(kind, canon), key))
-        return let(entity_type(e), lambda kind: F.when(kind == "name", _name(e, key, draws)).otherwise(plain(kind)))
+        drawn = lambda kind: F.transform(entity_keys(e, kind), lambda k: F.struct(k["kind"].alias("kind"), k["canon"].alias("canon"), draws(k["kind"], k["canon"]).alias("draw")))
+        form = lambda kind, keys: F.when(kind == "name", _name(e, keys, key)).otherwise(surrogate(e, kind, keys[0]["canon"], keys[0]["draw"], key))
+        return let(entity_type(e), lambda kind: let(drawn(kind), lambda keys: form(kind, keys)))
 
     made = F.transform(found, one)
     return F.when(F.size(found) > 0, F.array_join(F.transform(F.split(text, DETECTOR, -1), lambda p, i: F.concat(p, F.coalesce(F.get(made, i), F.lit("")))), "")).otherwise(text)
@@ -285,7 +290,7 @@ def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrog
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.create_map(*pairs), F.concat_ws("\n", kind, canon)), F.lit(0))
     else:
         seen = marked.select(F.xxhash64(body).alias("i"), F.explode(F.array_distinct(mine)).alias("e"))
-        seen = seen.select("i", F.explode(entity_keys(F.col("e"), entity_type(F.col("e")))).alias("x")).select("i", F.concat_ws("\n", "x.kind", "x.canon").alias("k")).distinct()
+        seen = seen.select("i", F.explode(keys_of(F.col("e"))).alias("x")).select("i", F.concat_ws("\n", "x.kind", "x.canon").alias("k")).distinct()
         per_text = seen.join(known, "k").groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("k", "draw"))).alias(held)).withColumnRenamed("i", ident)
         marked = marked.join(per_text, F.xxhash64(body) == F.col(ident), "left")
         draws = lambda kind, canon: F.coalesce(F.try_element_at(F.col(held), F.concat_ws("\n", kind, canon)), F.lit(0))
