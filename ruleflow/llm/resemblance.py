@@ -1,0 +1,234 @@
+"""Near-duplicates by the resemblance of word shingle sets: the exact Jaccard measure, no signature in its place.
+
+Two texts are linked if their sets of word shingles (64-bit digests) share at least `SHARE` of their union.  Every such
+pair is found: under one order of all shingles, the first fifth (and one more) of either set must meet the other's, so
+texts meet under the shingles of these prefixes.  Texts of one set are one node, named by a 64-bit digest of the set.
+
+The order puts shingles that a sample of the texts shows to be common last, the others by digest.  Any order
+finds the same pairs; this one keeps common passages out of the prefixes.  Two bounds that hold for every linked pair
+drop others before their sets are read: the ratio of the sizes, and the bits in which two parity sketches differ.
+First each member of a shingle's group is held against one of them, which connects what is alike; then only members that
+are not connected yet are held against each other, so a large group of near copies does not make all its pairs.
+
+Defined results: null and empty texts have the empty set and are copies of each other; fewer words than a
+shingle make one shingle; of each component the row with the smallest id stays (null ids last), all its columns as they were.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, LongType, StructType
+
+from .settle import components, settle, spare, stash
+
+#: Words of a shingle; the least share of the union, as a fraction.
+SHINGLE, SHARE = 5, (4, 5)
+SEED, BITS = 42, 256
+#: Texts whose shingles show which are common, and in how many of them a shingle is; how many common ones tasks are told.
+SAMPLE, COMMON, MOST = 20_000, 20, 200_000
+#: Rows gathered before a task works on them (whole groups only).
+CHUNK = 1 << 15
+
+
+def shingles(text: str | None, size: int = SHINGLE) -> np.ndarray:
+    """The sorted distinct digests of the text's word shingles."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.empty(0, np.uint64)
+    flat = b" ".join(words)
+    size = min(size, len(words))
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-1] + 1))[: len(words) - size + 1].tolist()
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.array([digest(flat[a:b], SEED) for a, b in zip(starts, ends[size - 1 :].tolist(), strict=True)], np.uint64))
+
+
+def prefix(own: np.ndarray, common: np.ndarray, share: tuple[int, int] = SHARE) -> np.ndarray:
+    """So many first shingles that a set which shares `share` of the union holds one of them among its own first ones."""
+    if not len(own):
+        return own
+    late = np.isin(own, common)
+    return np.concatenate([own[~late], own[late]])[: len(own) - -(-share[0] * len(own) // share[1]) + 1]
+
+
+def sketch(own: np.ndarray) -> np.ndarray:
+    """Parities of the shingles by their last bits: two sketches differ in at most as many bits as the sets in shingles."""
+    odd = np.bincount((own % np.uint64(BITS)).astype(np.int64), minlength=BITS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(np.int64)
+
+
+def may_link(size_a, size_b, sketch_a, sketch_b, share: tuple[int, int] = SHARE) -> np.ndarray:
+    p, q = share
+    apart = np.bitwise_count((sketch_a ^ sketch_b).view(np.uint64)).sum(axis=1, dtype=np.int64)
+    return (p * np.maximum(size_a, size_b) <= q * np.minimum(size_a, size_b)) & ((p + q) * apart <= (q - p) * (size_a + size_b))
+
+
+def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(key, text) to (key, members)."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            part = batch.slice(at, 256)
+            members = [shingles(t.as_py()).view(np.int64) for t in part.column(1)]
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(members, pa.list_(pa.int64()))], ["key", "members"])
+
+
+def common_shingles(docs: DataFrame, text_col: str) -> np.ndarray:
+    """Shingles in more than COMMON of about SAMPLE texts (sorted).  They decide the order only, not what is compared."""
+    every = max(1, docs.count() // SAMPLE)
+    some = docs.select(F.xxhash64(text_col).alias("key"), F.col(text_col).alias("body")).filter(F.pmod("key", F.lit(every)) == 0).dropDuplicates(["key"])
+    seen = some.mapInArrow(_sets, "key bigint, members array<bigint>").select(F.explode("members").alias("s")).groupBy("s").count()
+    top = seen.filter(F.col("count") > COMMON).orderBy(F.desc("count"), "s").limit(MOST)
+    return np.sort(np.array([r.s for r in top.select("s").collect()], np.int64).view(np.uint64))  # MOST rows at most
+
+
+def _marked(docs: DataFrame, text_col: str, names: list[str], common: np.ndarray) -> DataFrame:
+    """docs with key, size, sketch and prefix under the given names."""
+    at = docs.columns.index(text_col)
+    told = docs.sparkSession.sparkContext.broadcast(common)
+    longs, columns = pa.list_(pa.int64()), [*docs.columns, *names]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for start in range(0, whole.num_rows, 1024):
+                batch = whole.slice(start, 1024)
+                sets = [shingles(t.as_py()) for t in batch.column(at)]
+                keys = np.array([xxhash.xxh3_64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
+                cols = [pa.array(keys), pa.array([len(s) for s in sets], pa.int32()), pa.array([sketch(s) for s in sets], longs)]
+                cols.append(pa.array([prefix(s, told.value).view(np.int64) for s in sets], longs))
+                yield pa.RecordBatch.from_arrays([*batch.columns, *cols], columns)
+
+    schema = StructType([*docs.schema.fields])
+    for name, kind in zip(names, (LongType(), IntegerType(), ArrayType(LongType()), ArrayType(LongType())), strict=True):
+        schema = schema.add(name, kind)
+    return docs.mapInArrow(run, schema)
+
+
+def _repeated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Of rows sorted by s, those whose s is not alone."""
+    held: pa.RecordBatch | None = None
+    last = None  # s of the row before `held`
+
+    def judged(now: pa.RecordBatch, after) -> pa.RecordBatch:
+        s = now.column(0).to_numpy()
+        same = s[1:] == s[:-1]
+        return now.filter(pa.array(np.concatenate(([s[0] == last], same)) | np.concatenate((same, [s[-1] == after]))))
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        if held is not None:
+            yield judged(held, batch.column(0)[0].as_py())
+            last = held.column(0)[-1].as_py()
+        held = batch
+    if held is not None:
+        yield judged(held, None)
+
+
+def _by_groups(work):
+    """work(s, key, label, size, sketch) over whole groups of rows sorted by s."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def out(rows: pa.Table) -> Iterator[pa.RecordBatch]:
+            s, key, label, size = (rows.column(c).to_numpy().astype(np.int64) for c in ("s", "key", "label", "size"))
+            bits = rows.column("sketch").combine_chunks().flatten().to_numpy().reshape(-1, BITS // 64)
+            for a, b in work(s, key, label, size, bits):
+                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+
+        held: list[pa.RecordBatch] = []
+        n = 0
+        for batch in batches:
+            held.append(batch)
+            n += batch.num_rows
+            if n < CHUNK:
+                continue
+            rows = pa.Table.from_batches(held).combine_chunks()
+            s = rows.column("s").to_numpy()
+            cut = int(np.searchsorted(s, s[-1]))
+            if cut:
+                yield from out(rows.slice(0, cut).combine_chunks())
+            held = rows.slice(cut).to_batches()
+            n = 0
+        if sum(x.num_rows for x in held):
+            yield from out(pa.Table.from_batches(held).combine_chunks())
+
+    return run
+
+
+def _stars(s, key, label, size, bits):
+    """Each member of a group beside the one with the least key (rows are sorted by s and key)."""
+    first = np.maximum.accumulate(np.where(np.concatenate(([True], s[1:] != s[:-1])), np.arange(len(s)), 0))
+    rest = np.flatnonzero(first != np.arange(len(s)))
+    rest = rest[may_link(size[rest], size[first[rest]], bits[rest], bits[first[rest]])]
+    yield tuple(np.unique(np.stack([key[first[rest]], key[rest]]), axis=1))
+
+
+def _across(s, key, label, size, bits):
+    """Members of a group with different labels."""
+    order = np.lexsort((size, s))
+    s, key, label, size, bits = s[order], key[order], label[order], size[order], bits[order]
+    p, q = SHARE
+    live, gap = np.arange(len(s)), 1
+    while len(live):
+        live = live[live + gap < len(s)]
+        live = live[(s[live] == s[live + gap]) & (p * size[live + gap] <= q * size[live])]
+        near = live[label[live] != label[live + gap]]
+        near = near[may_link(size[near], size[near + gap], bits[near], bits[near + gap])]
+        if len(near):
+            yield tuple(np.unique(np.stack([key[near], key[near + gap]]), axis=1))
+        gap += 1
+
+
+def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """Those of (a, b) whose sets share enough; texts: (key, body)."""
+    p, q = SHARE
+    needed = pairs.select(F.col("a").alias("key")).union(pairs.select("b")).distinct()
+    sets = settle(texts.join(needed, "key", "left_semi").dropDuplicates(["key"]).mapInArrow(_sets, "key bigint, members array<bigint>"))
+    side = lambda c: sets.select(F.col("key").alias(c), F.col("members").alias(f"in_{c}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    shared = F.size(F.array_intersect("in_a", "in_b"))
+    return both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b")
+
+
+def links(prints: DataFrame, texts: DataFrame) -> DataFrame | None:
+    """(a, b) of linked keys that connect whatever keys are connected; None if there are none.
+
+    prints: distinct (key, size, sketch, prefix); texts: (key, body).
+    """
+    met = prints.select(F.explode("prefix").alias("s"), "key").repartition("s").sortWithinPartitions("s")
+    met = settle(met.mapInArrow(_repeated, "s bigint, key bigint"))
+    shared = settle(met.join(prints.select("key", "size", "sketch"), "key"))
+    order = lambda df: df.select("s", "key", "label", "size", "sketch").repartition("s").sortWithinPartitions("s", "key").mapInArrow
+    found = settle(order(shared.withColumn("label", F.col("key")))(_by_groups(_stars), "a bigint, b bigint").distinct())
+    if found.isEmpty():
+        star, labelled = None, shared.withColumn("label", F.col("key"))
+    else:
+        star = settle(_verified(found, texts))
+        labelled = shared.join(components(star), F.col("key") == F.col("node"), "left").withColumn("label", F.coalesce("root", "key"))
+    left = order(labelled)(_by_groups(_across), "a bigint, b bigint").distinct()
+    left = settle(left.join(found, ["a", "b"], "left_anti"))
+    if left.isEmpty():
+        return star
+    more = settle(_verified(left, texts))
+    return more if star is None else star.unionByName(more)
+
+
+def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """The document with the smallest id of each component, all its columns as they were."""
+    own, size, bits, head, first, key, ident = spare(docs, "own", "size", "bits", "head", "first", "key", "id")
+    marked = stash(_marked(docs, text_col, [own, size, bits, head], common_shingles(docs, text_col)))
+    prints = marked.select(F.col(own).alias("key"), F.col(size).alias("size"), F.col(bits).alias("sketch"), F.col(head).alias("prefix")).dropDuplicates(["key"])
+    near = links(prints, marked.select(F.col(own).alias("key"), F.col(text_col).alias("body")))
+    rows = marked.select(F.col(id_col).alias("rid"), F.col(own).alias("key"))
+    least = rows.groupBy("key").agg(F.min(F.struct(F.col("rid").isNull().alias("no_id"), "rid", "key")).alias("k"))
+    if near is not None:
+        least = least.join(components(near), F.col("key") == F.col("node"), "left").groupBy(F.coalesce("root", "key")).agg(F.min("k").alias("k"))
+    chosen = least.select(F.col("k.rid").alias(ident), F.col("k.key").alias(key))
+    kept = marked.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(ident)) & (F.col(own) == F.col(key)), "left_semi").drop(size, bits, head)
+    row = F.row_number().over(Window.partitionBy(id_col, own).orderBy(text_col))
+    return kept.withColumn(first, row).filter(F.col(first) == 1).drop(own, first)
