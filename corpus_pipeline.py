@@ -28,13 +28,13 @@ def stage_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) ->
 
 def stage_surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data and secrets are replaced; the length column follows the text."""
-    out = surrogates.replace_entities(docs).drop("n_entities")
-    return out.withColumn("n_chars", F.length("text").cast("bigint")).select(*docs.columns)
+    out = surrogates.replace_entities(docs)
+    return out.select(*[F.length("text").cast("bigint").alias(c) if c == "n_chars" else F.col(f"`{c}`") for c in docs.columns])
 
 
 def stage_mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents are repeated as their source's rate asks, in one global random order."""
-    return mixing.poisson_mix(docs, power=MIX_POWER, seed=MIX_SEED).select(*docs.columns)
+    return mixing.poisson_mix(docs, power=MIX_POWER, seed=MIX_SEED).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
 def stage_tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -16,11 +16,13 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .settle import spare, unused
+from .settle import settle, spare, unused
 
 _UNIT = float(1 << 52)
 #: Rates beyond it are drawn from scaled terms.
 LARGE = 600.0
+#: Thresholds of all sources together up to this number (8 bytes each) are broadcast.
+FEW_STEPS = 2_000_000
 
 
 def keyed_unit(seed: str, *parts: Column) -> Column:
@@ -77,12 +79,16 @@ def source_rates(docs: DataFrame, *, source_col: str = "source", text_col: str =
 
 
 def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", weights: dict[str, float] | None = None,
-                power: float = 0.5, total: float | None = None, seed: str = "mix", copy_col: str = "copy", rate_col: str = "rate", key_col: str = "mix_key") -> DataFrame:
-    """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key."""
-    rates = source_rates(docs, source_col=source_col, text_col=text_col, weights=weights, power=power, total=total)
+                power: float = 0.5, total: float | None = None, seed: str = "mix", copy_col: str = "copy", rate_col: str = "rate", key_col: str = "mix_key",
+                part_chars: int = 96 << 20) -> DataFrame:
+    """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key, about part_chars characters a partition."""
+    rates = settle(source_rates(docs, source_col=source_col, text_col=text_col, weights=weights, power=power, total=total))
+    told = rates.agg(F.coalesce(F.sum(F.size("sums")), F.lit(0)).alias("steps"), F.coalesce(F.sum(F.col("chars") * F.col("rate")), F.lit(0.0)).alias("chars")).first()
     copy_col, rate_col, key_col = (unused(docs, c) for c in (copy_col, rate_col, key_col))
     src, rate, sums, u, n, nth = spare(docs, "src", "rate", "sums", "u", "n", "nth")
     rates = rates.select(F.col("src").alias(src), F.col("rate").alias(rate), F.col("sums").alias(sums))
+    # the size of this side is counted: beyond the bound Spark joins by shuffle, and AQE splits a hot source
+    rates = F.broadcast(rates) if told["steps"] <= FEW_STEPS else rates
     drawn = docs.withColumn(u, keyed_unit(seed, F.col(f"`{id_col}`"))).join(rates, F.col(f"`{source_col}`").eqNullSafe(F.col(src)))
     count = lowest(F.col(rate)) + F.size(F.filter(sums, lambda t: t <= F.col(u)))
     copies = drawn.withColumn(n, count).filter(F.col(n) > 0).withColumn(nth, F.explode(F.sequence(F.lit(0), F.col(n) - 1)))
@@ -92,4 +98,7 @@ def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "s
         F.col(rate).alias(rate_col),
         keyed_bits(seed + "/order", F.col(f"`{id_col}`"), F.col(nth)).alias(key_col),
     )
-    return out.repartitionByRange(key_col, id_col).sortWithinPartitions(key_col, id_col)
+    # keys are uniform below 2^52, so equal stretches of them are the global order's partitions: nothing is sampled, texts move once
+    parts = max(docs.sparkSession.sparkContext.defaultParallelism, int(told["chars"] // part_chars) + 1)
+    stretch = F.floor(F.col(key_col) / F.lit(_UNIT / parts)).cast("int")
+    return out.repartitionById(parts, F.least(stretch, F.lit(parts - 1))).sortWithinPartitions(key_col, id_col)
