@@ -80,8 +80,8 @@ def source_rates(docs: DataFrame, *, source_col: str = "source", text_col: str =
 
 def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "source", text_col: str = "text", weights: dict[str, float] | None = None,
                 power: float = 0.5, total: float | None = None, seed: str = "mix", copy_col: str = "copy", rate_col: str = "rate", key_col: str = "mix_key",
-                part_chars: int = 96 << 20) -> DataFrame:
-    """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key, about part_chars characters a partition."""
+                part_chars: int = 32 << 20) -> DataFrame:
+    """All columns of docs and (copy, rate, mix_key), one row per copy, in global order of mix_key, about part_chars characters a partition (more beyond 200,000 partitions)."""
     rates = settle(source_rates(docs, source_col=source_col, text_col=text_col, weights=weights, power=power, total=total))
     told = rates.agg(F.coalesce(F.sum(F.size("sums")), F.lit(0)).alias("steps"), F.coalesce(F.sum(F.col("chars") * F.col("rate")), F.lit(0.0)).alias("chars")).first()
     copy_col, rate_col, key_col = (unused(docs, c) for c in (copy_col, rate_col, key_col))
@@ -99,6 +99,6 @@ def poisson_mix(docs: DataFrame, *, id_col: str = "doc_id", source_col: str = "s
         keyed_bits(seed + "/order", F.col(f"`{id_col}`"), F.col(nth)).alias(key_col),
     )
     # keys are uniform below 2^52, so equal stretches of them are the global order's partitions: nothing is sampled, texts move once
-    parts = max(docs.sparkSession.sparkContext.defaultParallelism, int(told["chars"] // part_chars) + 1)
+    parts = max(docs.sparkSession.sparkContext.defaultParallelism, min(int(told["chars"] // part_chars) + 1, 200_000))
     stretch = F.floor(F.col(key_col) / F.lit(_UNIT / parts)).cast("int")
     return out.repartitionById(parts, F.least(stretch, F.lit(parts - 1))).sortWithinPartitions(key_col, id_col)
