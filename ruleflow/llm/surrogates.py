@@ -2,16 +2,17 @@
 
 A detected entity is replaced by one of its own type and form that a secret key and its canonical form
 determine, so that all its occurrences, in any document and any spelling of the same number or address, get the
-same replacement.  Digits become digits, letters letters of their case and script, separators stay;
-card numbers keep their first digit and a valid check digit, network addresses stay addresses, telephone numbers keep
-the country code, mail addresses of one domain stay of one domain, names keep title, gender and script.
+same replacement.  Digits become digits, letters letters of their case and script (of scripts without a table: Latin ones),
+other signs beyond ASCII letters, ASCII separators stay; card numbers keep their first digit and a valid check digit, network
+addresses stay addresses, telephone numbers keep the country code, mail addresses of one domain stay of one domain, names keep
+title, gender and script.  A secret without any letter or digit becomes a keyed token.
 A family name is an entity of its own, whether it stands alone or behind a given name, so that "Mr A B" and "Mr B" stay
 one family even where one of them draws again; a given name is an entity together with its family name.
 
 Distinctness is checked over the whole corpus: all distinct entities and their surrogates are compared, and an
 entity whose surrogate is taken by another one, or is itself found in the corpus, draws again until none is.
-Redraws are rare (spaces are large); they reach the rewriting as a literal map while they are few
-(`FEW`), and by a join beyond that.
+From draw `GROW` on (names: from the first redraw) forms get longer with each draw, so that every entity settles, however full
+the space of its own form is.  Redraws reach the rewriting as a literal map while they are few (`FEW`), and by a join beyond that.
 
 Defined results: a null text stays null, an empty one empty; texts without an entity are returned as they are; repeated
 rows get equal results; all other columns pass through, whatever their names, and `n_entities` is added (with underscores behind it if
@@ -20,6 +21,7 @@ that name is taken).
 
 from __future__ import annotations
 
+import unicodedata
 from collections.abc import Callable
 
 from pyspark.sql import Column, DataFrame
@@ -29,17 +31,19 @@ from .settle import settle, spare, unused
 
 #: Redraws up to this number travel inside the plan.
 FEW = 2000
+#: Redraws of an entity that keep its length; each later one adds a character.
+GROW = 3
 
-_TITLES_M = "Mr|Herr|Monsieur|Señor|Signor|господин|г-н"
-_TITLES_F = "Mrs|Ms|Miss|Frau|Madame|Mme|Señora|Signora|госпожа|г-жа"
+_TITLES_M = "Mr|Herr|Monsieur|Señor|Signor|господин|г-н|Κύριος"
+_TITLES_F = "Mrs|Ms|Miss|Frau|Madame|Mme|Señora|Signora|госпожа|г-жа|Κυρία"
 _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
 _SECRET = r"(?:password|passwd|pwd|secret|api_key|apikey|access_token)[=:]"
 #: What is detected, in the order in which alternatives are tried.
 PATTERNS: dict[str, str] = {
     "mail": r"(?<![\p{L}\p{N}._%+\-])[\p{L}\p{N}._%+\-]++@[\p{L}\p{N}\-]{1,63}(?:\.[\p{L}\p{N}\-]{1,63}){0,8}\.\p{L}{2,24}",
-    "secret": rf"(?<![\p{{L}}\p{{N}}_]){_SECRET}[^\s\"'<>]{{4,256}}",
+    "secret": rf"(?<![\p{{L}}\p{{N}}_]){_SECRET}[^\s\"'<>]{{4,}}+",
     "cloud_key": r"(?<![A-Za-z0-9])(?:AKIA|ASIA)[A-Z0-9]{16}(?![A-Za-z0-9])",
-    "hex": r"(?<![A-Za-z0-9])(?:[0-9a-f]{32,128}|[0-9A-F]{32,128})(?![A-Za-z0-9])",
+    "hex": r"(?<![A-Za-z0-9])(?:[0-9a-f]{32,}+|[0-9A-F]{32,}+)(?![A-Za-z0-9])",
     "iban": r"(?<![A-Za-z0-9])[A-Z]{2}\d{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])",
     "card": r"(?<![\p{L}\p{N}.\-])(?:\d{4}(?:[ \-]?\d{4}){3}|3[47]\d{2}[ \-]?\d{6}[ \-]?\d{5})(?![\p{L}\p{N}])",
     "ip": rf"(?<![\p{{L}}\p{{N}}.])(?:{_OCTET}\.){{3}}{_OCTET}(?![\p{{L}}\p{{N}}]|\.\d)",
@@ -52,21 +56,39 @@ DETECTOR = "|".join(PATTERNS.values())
 #: Every match of the detector holds one of these; a text without any is not searched further.
 SIGNS = ["@", "AKIA", "ASIA", "password", "passwd", "pwd", "secret", "api_key", "apikey", "access_token", *_TITLES_M.split("|"), *_TITLES_F.split("|")]
 
-_ALPHABETS = {  # script -> letters, lower case first
-    "latin": "abcdefghijklmnopqrstuvwxyz",
-    "western": "àâäéèêëîïôöùûüçñ",
-    "cyrillic": "абвгдежзиклмнопрстуфхцчшэюя",
-    "greek": "αβγδεζηθικλμνξοπρστυφχψω",
-}
+_LATIN = "abcdefghijklmnopqrstuvwxyz"
+_WIDTH = 30
+
+
+def _drawn_letters() -> tuple[str, str]:
+    """(index, rows) of what is drawn beyond ASCII: each 128 characters have a row for upper case, lower case, other letters and digits.
+
+    A row holds characters of that class from those 128, or where they have none, ASCII ones.  index has one character for each row asked for.
+    """
+    rows: dict[str, int] = {}
+    index = []
+    for block in range(512):
+        own = [chr(x) for x in range(128 * block, 128 * block + 128) if not 0xD800 <= x < 0xE000]
+        for classes, other in ((("Lu",), _LATIN.upper()), (("Ll",), _LATIN), (("Lo", "Lm", "Lt"), _LATIN), (("Nd",), "0123456789")):
+            letters = "".join(c for c in own if unicodedata.category(c) in classes) or other
+            row = (letters * _WIDTH)[:_WIDTH]
+            index.append(chr(0x4E00 + rows.setdefault(row, len(rows))))
+    return "".join(index), "".join(rows)
+
+
+_INDEX, _ROWS = _drawn_letters()
 _GIVEN = {
     ("latin", "m"): "Adam,Bruno,Carl,David,Emil,Felix,Georg,Hugo,Ivan,Jonas,Karl,Louis,Martin,Nils,Oscar,Paul",
     ("latin", "f"): "Anna,Berta,Clara,Diana,Emma,Flora,Greta,Helena,Irene,Julia,Karin,Laura,Maria,Nina,Olga,Paula",
     ("cyrillic", "m"): "Антон,Борис,Виктор,Глеб,Денис,Егор,Захар,Игорь,Кирилл,Леонид,Максим,Никита,Олег,Павел,Роман,Степан",
     ("cyrillic", "f"): "Анна,Белла,Вера,Галина,Дарья,Елена,Жанна,Зоя,Ирина,Кира,Лидия,Мария,Нина,Ольга,Полина,Раиса",
+    ("greek", "m"): "Άγγελος,Βασίλης,Γιάννης,Δημήτρης,Ευάγγελος,Ζήσης,Ηλίας,Θωμάς,Ιάσων,Κώστας,Λεωνίδας,Μάνος,Νίκος,Πέτρος,Σπύρος,Χρήστος",
+    ("greek", "f"): "Άννα,Βασιλική,Γεωργία,Δήμητρα,Ελένη,Ζωή,Ηλέκτρα,Θάλεια,Ιωάννα,Κατερίνα,Λυδία,Μαρία,Νεφέλη,Όλγα,Σοφία,Χριστίνα",
 }
-_FAMILY = {
-    "latin": ("Al,Ber,Cor,Dan,El,Far,Gal,Hol,Is,Jor,Kel,Lan,Mar,Nor,Or,Per", "den,berg,man,ton,well,field,ley,mond,ner,sen,son,stein,ter,vale,wood,worth"),
-    "cyrillic": ("Бел,Вол,Гор,Дол,Зим,Кор,Лес,Мед,Нов,Ор,Пол,Рог,Сок,Тар,Фед,Чер", "анин,евич,енко,ин,инов,ицин,ков,лев,ник,нов,овец,онов,ский,ович,яев,ьев"),
+_FAMILY = {  # starts, middles, ends
+    "latin": ("Al,Ber,Cor,Dan,El,Far,Gal,Hol,Is,Jor,Kel,Lan,Mar,Nor,Or,Per", "a,an,ar,e,el,en,er,i,in,is,o,ol,or,u,un,ur", "den,berg,man,ton,well,field,ley,mond,ner,sen,son,stein,ter,vale,wood,worth"),
+    "cyrillic": ("Бел,Вол,Гор,Дол,Зим,Кор,Лес,Мед,Нов,Ор,Пол,Рог,Сок,Тар,Фед,Чер", "а,ав,ак,ал,ан,ар,е,ев,ел,ен,о,ов,ок,ол,он,ор", "анин,евич,енко,ин,инов,ицин,ков,лев,ник,нов,овец,онов,ский,ович,яев,ьев"),
+    "greek": ("Αλ,Βαρ,Γαλ,Δαν,Ελ,Ζαρ,Ηλ,Θεο,Καρ,Λαμ,Μαρ,Νικ,Παπ,Ραλ,Σαβ,Τσα", "α,αλ,αν,αρ,ε,ελ,εν,ερ,ι,ιν,ιρ,ο,ολ,ον,ορ,ου", "άκης,άκος,αλής,άρης,άς,έλης,ής,ίδης,ίου,νας,όγλου,όπουλος,ός,ούλης,τζής,ώτης"),
 }
 
 
@@ -110,23 +132,38 @@ def _number(h: Column, at) -> Column:
     return F.conv(F.substring(h, F.lit(1) + 2 * (F.lit(at) if isinstance(at, int) else at) % 128, F.lit(2)), 16, 10).cast("int")
 
 
-def _like(text: Column, h: Column, skip: Column | int = 0) -> Column:
-    """text with every letter and digit after the first `skip` ones drawn anew inside its class."""
+def _like(text: Column, h: Column, skip: Column | int = 0, by_place: Column | bool = False) -> Column:
+    """text with all but ASCII separators after the first `skip` characters drawn anew inside its class.
+
+    by_place (numbers, which are short): characters count without separators, so that spellings of one number draw alike.
+    """
     drawn = lambda letters, n: F.substring(F.lit(letters), n % len(letters) + 1, F.lit(1))
 
+    def rare(c: Column, n: Column) -> Column:
+        point = F.ascii(c)
+        kind = F.when(c.rlike(r"^\p{Lu}$"), 0).when(c.rlike(r"^\p{Ll}$"), 1).when(c.rlike(r"^\p{L}$"), 2).when(c.rlike(r"^\p{Nd}$"), 3)
+        row = F.ascii(F.substring(F.lit(_INDEX), F.shiftright(point, 7) * 4 + kind + 1, F.lit(1))) - 0x4E00
+        own = F.substring(F.lit(_ROWS), row * _WIDTH + n % _WIDTH + 1, F.lit(1))
+        return F.when((point < 65536) & kind.isNotNull(), own).otherwise(drawn(_LATIN, n))
+
     def one(c: Column, i: Column) -> Column:
-        place = F.length(F.regexp_replace(F.substring(text, F.lit(1), i + 1), r"[^\p{L}\p{N}]", ""))
-        n = _number(h, place)
-        out = F.when(~c.rlike(r"^[\p{L}\p{N}]$") | (place <= skip), c).when(c.rlike("^[0-9]$"), (n % 10).cast("string"))
-        for name, letters in _ALPHABETS.items():
-            low, high = letters, letters.upper()
-            cls = {"latin": ("a-z", "A-Z"), "western": ("ß-ÿ", "À-Þ"), "cyrillic": ("а-џ", "Ѐ-Я"), "greek": ("ά-ώ", "Ά-Ϋ")}[name]
-            out = out.when(c.rlike(f"^[{cls[0]}]$"), drawn(low, n)).when(c.rlike(f"^[{cls[1]}]$"), drawn(high, n))
-        return out.otherwise(c)
+        place = F.when(by_place if isinstance(by_place, Column) else F.lit(by_place), F.length(F.regexp_replace(F.substring(text, F.lit(1), i + 1), r"[^\p{L}\p{N}]", ""))).otherwise(i + 1)
+
+        def other(place: Column) -> Column:
+            n = _number(h, place)
+            out = F.when(c.rlike(r"^[\x00-/:-@\[-`{-\x7f]$") | (place <= skip), c).when(c.rlike("^[0-9]$"), (n % 10).cast("string"))
+            return out.when(c.rlike("^[a-z]$"), drawn(_LATIN, n)).when(c.rlike("^[A-Z]$"), drawn(_LATIN.upper(), n)).otherwise(rare(c, n))
+
+        return let(place, other)
 
     return F.array_join(F.transform(F.split(text, ""), one), "")
 
 
+def _longer(draw: Column, one: Callable[[Column], Column]) -> Column:
+    """One character more for each redraw beyond GROW."""
+    return F.array_join(F.transform(F.sequence(F.lit(0), F.greatest(draw - GROW, F.lit(0))), lambda k: F.when(k > 0, one(k)).otherwise(F.lit(""))), "")
+
+
 def _check_digit(digits: Column, parity: int) -> Column:
     """The digit that makes digits + it valid; parity of positions that are doubled (1-based from the left)."""
     def add(total: Column, item: Column) -> Column:
@@ -137,8 +174,8 @@ def _check_digit(digits: Column, parity: int) -> Column:
     return F.aggregate(items, F.lit(0), add, lambda t: ((10 - t % 10) % 10).cast("string"))
 
 
-def _card(e: Column, h: Column) -> Column:
-    fresh = _like(e, h, 1)
+def _checked(fresh: Column) -> Column:
+    """A drawn card number with its check digit made right."""
     digits = F.regexp_replace(fresh, r"\D", "")
     body = F.substring(digits, F.lit(1), F.length(digits) - 1)
     check = F.when(F.length(digits) % 2 == 0, _check_digit(body, 1)).otherwise(_check_digit(body, 0))
@@ -179,21 +216,35 @@ def _syllables(words: Column, h: Column, draw: Column) -> Column:
 
 
 def _in_script(text: Column, words: dict[str, str]) -> Column:
-    return F.when(text.rlike(r"^\p{IsCyrillic}"), F.lit(words["cyrillic"])).otherwise(F.lit(words["latin"]))
+    return F.when(text.rlike(r"^\p{IsCyrillic}"), F.lit(words["cyrillic"])).when(text.rlike(r"^\p{IsGreek}"), F.lit(words["greek"])).otherwise(F.lit(words["latin"]))
+
+
+def _listed(text: Column) -> Column:
+    return text.rlike(r"^[\p{IsLatin}\p{IsCyrillic}\p{IsGreek}]")
 
 
 def _family(last: Column, draw: Column, key: str) -> Column:
-    starts, ends = (_in_script(last, {script: both[i] for script, both in _FAMILY.items()}) for i in (0, 1))
-    return let(_hex(key, F.lit("family"), last, draw), lambda h: F.concat(_pick(starts, _number(h, 0)), _syllables(ends, h, draw), _pick(ends, _number(h, 1))))
+    starts, middles, ends = (_in_script(last, {script: all_[i] for script, all_ in _FAMILY.items()}) for i in range(3))
+
+    def made(h: Column) -> Column:
+        spelled = F.concat(_pick(starts, _number(h, 0)), _pick(middles, _number(h, 1)), _syllables(middles, h, draw), _pick(ends, _number(h, 2)))
+        return F.when(_listed(last), spelled).otherwise(_like(F.concat(last, F.repeat(F.lower(F.substring(last, 1, 1)), draw)), h))
+
+    return let(_hex(key, F.lit("family"), last, draw), made)
 
 
 def _given(whole: Column, kind: Column, draw: Column, key: str) -> Column:
     """The first draw depends on the given name alone, later ones on the whole name."""
     first = F.substring_index(whole, " ", 1)
-    ends = _in_script(whole, {script: both[1] for script, both in _FAMILY.items()})
+    middles = _in_script(whole, {script: all_[1] for script, all_ in _FAMILY.items()})
     words = F.when(kind == "given_m", _in_script(whole, {s: w for (s, g), w in _GIVEN.items() if g == "m"})).otherwise(_in_script(whole, {s: w for (s, g), w in _GIVEN.items() if g == "f"}))
     seed = F.when(draw == 0, first).otherwise(whole)
-    return let(_hex(key, kind, seed, draw), lambda h: F.concat(_pick(words, _number(h, 0)), _syllables(ends, h, F.greatest(draw - 1, F.lit(0)))))
+
+    def made(h: Column) -> Column:
+        spelled = F.concat(_pick(words, _number(h, 0)), _syllables(middles, h, F.greatest(draw - 1, F.lit(0))))
+        return F.when(_listed(first), spelled).otherwise(_like(F.concat(first, F.repeat(F.lower(F.substring(first, 1, 1)), draw)), h))
+
+    return let(_hex(key, kind, seed, draw), made)
 
 
 def _name(e: Column, keys: Column, key: str) -> Column:
@@ -214,22 +265,31 @@ def drawn_form(e: Column, kind: Column, canon: Column, draw: Column, key: str) -
 
 def surrogate(e: Column, kind: Column, canon: Column, draw: Column, key: str) -> Column:
     def made(h: Column) -> Column:
-        octet = lambda n: (_number(h, n) % 254 + 1).cast("string")
-        local, domain = F.substring_index(e, "@", 1), F.lower(F.substring_index(e, "@", -1))
+        domain = F.lower(F.substring_index(e, "@", -1))
         place = F.length(domain) - F.length(F.substring_index(domain, ".", -1)) - 1
         same_domain = let(_hex(key, F.lit("domain"), domain, F.lit(0)), lambda d: _like(F.substring(domain, F.lit(1), place), d))
-        return (
-            F.when(kind == "mail", F.concat(_like(local, h), F.lit("@"), same_domain, F.lit("."), F.substring_index(domain, ".", -1)))
-            .when(kind == "secret", F.concat(F.regexp_extract(e, rf"^{_SECRET}", 0), _like(F.regexp_replace(e, rf"^{_SECRET}", ""), h)))
-            .when(kind == "cloud_key", F.concat(F.substring(e, 1, 4), _like(F.substring(e, 5, 16), h)))
-            .when((kind == "hex") & e.rlike("[A-F]"), F.upper(F.substring(h, F.lit(1), F.length(e))))
-            .when(kind == "hex", F.substring(h, F.lit(1), F.length(e)))
-            .when(kind == "iban", _like(e, h, 2))
-            .when(kind == "card", _card(e, h))
-            .when(kind == "ip", F.concat_ws(".", (_number(h, 0) % 223 + 1).cast("string"), octet(1), octet(2), octet(3)))
-            .when(kind == "ssn", _like(e, h))
-            .otherwise(_like(e, h, F.when(e.startswith("+"), F.length(F.regexp_extract(e, r"^\+(\d{1,3}?)(?=[ .\-(])", 1))).otherwise(F.lit(0))))
-        )
+        sign, hidden = F.regexp_extract(e, rf"^{_SECRET}", 0), F.regexp_replace(e, rf"^{_SECRET}", "")
+        country = F.when(e.startswith("+"), F.length(F.regexp_extract(e, r"^\+(\d{1,3}?)(?=[ .\-(])", 1))).otherwise(F.lit(0))
+        octet = lambda n: (_number(h, n) % 254 + 1).cast("string")
+        # long hex strings: a block of digits for each 128 of them
+        blocks = F.array_join(F.transform(F.sequence(F.lit(0), F.floor((F.length(e) - 1) / 128).cast("int")), lambda k: F.sha2(F.concat_ws("\n", h, k.cast("string")), 512)), "")
+        hex_digits = F.substring(blocks, F.lit(1), F.length(e))
+        own = F.when(kind == "mail", F.substring_index(e, "@", 1)).when(kind == "secret", hidden).when(kind == "cloud_key", F.substring(e, 5, 16)).when(kind.isin("hex", "ip"), F.lit("")).otherwise(e)
+        skip = F.when(kind == "iban", 2).when(kind == "card", 1).when(kind == "phone", country).otherwise(0)
+        more = _longer(draw, lambda k: F.when(kind.isin("mail", "secret", "cloud_key"), F.substring(F.lit(_LATIN), _number(h, k + 40) % 26 + 1, F.lit(1))).otherwise((_number(h, k + 40) % 10).cast("string")))
+
+        def spelled(like: Column) -> Column:
+            return (
+                F.when(kind == "mail", F.concat(like, more, F.lit("@"), same_domain, F.lit("."), F.substring_index(domain, ".", -1)))
+                .when(kind == "secret", F.concat(sign, F.when(hidden.rlike(r"[^\x00-/:-@\[-`{-\x7f]"), like).otherwise(F.substring(h, 1, 8)), more))
+                .when(kind == "cloud_key", F.concat(F.substring(e, 1, 4), like, F.upper(more)))
+                .when(kind == "hex", F.concat(F.when(e.rlike("[A-F]"), F.upper(hex_digits)).otherwise(hex_digits), more))
+                .when(kind == "ip", F.concat(F.concat_ws(".", (_number(h, 0) % 223 + 1).cast("string"), octet(1), octet(2), octet(3)), more))
+                .when(kind == "card", F.concat(_checked(like), more))
+                .otherwise(F.concat(like, more))
+            )
+
+        return let(_like(own, h, skip, kind.isin("iban", "card", "ssn", "phone")), spelled)
 
     return let(_hex(key, kind, canon, draw), made)
 
@@ -244,7 +304,12 @@ def found_in(text: Column) -> Column:
     return F.when(text.isNull(), F.lit(None)).when(signs, F.regexp_extract_all(text, F.lit(DETECTOR), F.lit(0))).otherwise(none)
 
 
-def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30) -> DataFrame:
+def name_of(kind: Column, canon: Column) -> Column:
+    """A digest that stands for an entity, however long its spelling is."""
+    return F.md5(F.concat_ws("\n", kind, canon))
+
+
+def entity_table(docs: DataFrame, text_col: str, key: str) -> DataFrame:
     """Rows (kind, canon, e, draw, made) of every distinct entity of the corpus; no two of a kind share `made`."""
     found = docs.select(F.explode(F.array_distinct(found_in(F.col(text_col)))).alias("e"))
     found = found.select(F.explode(keys_of(F.col("e"))).alias("x")).select("x.*")
@@ -253,7 +318,7 @@ def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30)
     form = lambda df: df.withColumn("made", made)
     table = settle(form(table))
     real = table.select("kind", F.col("canon").alias("made")).withColumn("is_real", F.lit(True))
-    for _ in range(max_rounds):
+    while True:  # each redraw beyond GROW has room for many more forms, so rounds end
         winner = table.groupBy("kind", "made").agg(F.min(F.struct("draw", "canon")).alias("w"), F.count("*").alias("n")).filter("n > 1").select("kind", "made", F.col("w.canon").alias("winner"))
         clash = table.join(winner, ["kind", "made"], "left").join(real, ["kind", "made"], "left")
         again = F.col("is_real").isNotNull() | (F.col("winner").isNotNull() & (F.col("winner") != F.col("canon")))
@@ -261,7 +326,6 @@ def entity_table(docs: DataFrame, text_col: str, key: str, max_rounds: int = 30)
         if not clash.filter("again").limit(1).count():
             return table
         table = settle(form(clash.withColumn("draw", F.col("draw") + F.col("again").cast("int")).select("kind", "canon", "e", "draw")))
-    raise RuntimeError(f"surrogates still collide after {max_rounds} rounds")
 
 
 def _rewritten(text: Column, found: Column, draws: Callable[[Column, Column], Column], key: str) -> Column:
@@ -277,7 +341,7 @@ def _rewritten(text: Column, found: Column, draws: Callable[[Column, Column], Co
 def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrogate-key", count_col: str = "n_entities") -> DataFrame:
     """docs with every entity of text_col replaced, and the number of entities."""
     redrawn = entity_table(docs, text_col, key).filter("draw > 0")
-    known = redrawn.select(F.concat_ws("\n", "kind", "canon").alias("k"), "draw")
+    known = redrawn.select(name_of(F.col("kind"), F.col("canon")).alias("k"), "draw")
     n_redrawn = known.count()
     count_col = unused(docs, count_col)
     mine, held, ident = spare(docs, "found", "draws", "ident")
@@ -287,12 +351,12 @@ def replace_entities(docs: DataFrame, text_col: str = "text", key: str = "surrog
         draws = lambda kind, canon: F.lit(0)
     elif n_redrawn <= FEW:
         pairs = [x for row in known.collect() for x in (F.lit(row["k"]), F.lit(row["draw"]))]  # FEW rows at most
-        draws = lambda kind, canon: F.coalesce(F.try_element_at(F.create_map(*pairs), F.concat_ws("\n", kind, canon)), F.lit(0))
+        draws = lambda kind, canon: F.coalesce(F.try_element_at(F.create_map(*pairs), name_of(kind, canon)), F.lit(0))
     else:
         seen = marked.select(F.xxhash64(body).alias("i"), F.explode(F.array_distinct(mine)).alias("e"))
-        seen = seen.select("i", F.explode(keys_of(F.col("e"))).alias("x")).select("i", F.concat_ws("\n", "x.kind", "x.canon").alias("k")).distinct()
+        seen = seen.select("i", F.explode(keys_of(F.col("e"))).alias("x")).select("i", name_of(F.col("x.kind"), F.col("x.canon")).alias("k")).distinct()
         per_text = seen.join(known, "k").groupBy("i").agg(F.map_from_entries(F.collect_list(F.struct("k", "draw"))).alias(held)).withColumnRenamed("i", ident)
         marked = marked.join(per_text, F.xxhash64(body) == F.col(ident), "left")
-        draws = lambda kind, canon: F.coalesce(F.try_element_at(F.col(held), F.concat_ws("\n", kind, canon)), F.lit(0))
+        draws = lambda kind, canon: F.coalesce(F.try_element_at(F.col(held), name_of(kind, canon)), F.lit(0))
     made = _rewritten(body, F.col(mine), draws, key)
     return marked.select(*[made.alias(c) if c == text_col else F.col(f"`{c}`") for c in docs.columns], F.coalesce(F.size(mine), F.lit(0)).cast("bigint").alias(count_col))
