@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ruleflow.llm import bpe, mixing, quality, resemblance, surrogates
+from ruleflow.llm import bpe, mixing, quality, simhash, surrogates
 from ruleflow.llm.queries import MIX_POWER, MIX_SEED
 
 #: No SQL: XXH64 and the rank merges have none.  tests/llm holds the stages against plain versions.
@@ -22,8 +22,8 @@ def stage_repetition(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataF
 
 
 def stage_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays, the one with the smallest id; links are a Jaccard measure of 0.8 over five-word shingles."""
-    return resemblance.keep_one(docs)
+    """One document of each group stays, the one with the smallest id; links are found by the fingerprint index and verified as a Jaccard measure of 0.8 over five-word shingles."""
+    return simhash.keep_resembling(docs)
 
 
 def stage_surrogates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -15,6 +15,13 @@ An upper node of more than `HOT` distinct fingerprints is not given to one task.
 before the shuffle, find such nodes; each of their fingerprints is then met under all its variants of up to radius / 2
 flipped bits.  Two fingerprints share a variant exactly if they are linked, and a variant has a bounded number of members.
 
+`keep_resembling` is the same index for a measure: shingle sets that share at least `SHARE` of their union.  Their
+fingerprints have `LANES` x 64 bits, of which sets at that share differ in 15 % (`APART`), and the radius is far enough out for
+all but one in ten thousand of them.  No choice of blocks must stay equal at such a radius, so an upper node's pattern is a draw of bits,
+and there are so many patterns that a pair at the bound shares a node with a probability of `1 - MISSED` or more (measured in the tests; nearer pairs
+are surer).  Whatever the index finds is then verified on the whole sets.  Links to a node's centre are verified first, by joins that
+split; after that only fingerprints outside a node's largest component ask, in Gray order, against slabs of at most `SLAB` others.
+
 Defined results: a null or empty text has fingerprint zero, which is linked like any other; fewer
 words than a shingle make one shingle; rows with equal ids are rows of their own; a null id never becomes a
 component id unless no other id is in the component; an empty table gives no rows.
@@ -24,15 +31,16 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from itertools import combinations
+from math import ceil, log, log2, sqrt
 
 import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql.types import LongType, StructType
+from pyspark.sql.types import ArrayType, BinaryType, IntegerType, LongType, StructType
 
-from .settle import components, settle, spare
+from .settle import components, settle, spare, stash
 
 SHINGLE, RADIUS, SEED = 4, 4, 42
 #: Upper nodes up to this size are compared pair by pair; FAN children make a node below larger ones.
@@ -299,3 +307,250 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sh
     kept = marked.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(key)) & (F.col(own) == F.col(print_)), "left_semi")
     row = F.row_number().over(Window.partitionBy(id_col, own).orderBy(text_col))
     return kept.withColumn(first, row).filter(F.col(first) == 1).drop(own, first)
+
+
+#: The measure of keep_resembling: words of a shingle, least share of the union; lanes of 64 bits of a set's fingerprint.
+WORDS, SHARE, LANES = 5, (4, 5), 4
+#: Share of bits in which sets at the bound differ; share of pairs at the bound that no upper node may hold.
+APART, MISSED = 0.1515, 1e-3
+REACH = round(64 * LANES * APART + 3.7 * sqrt(64 * LANES * APART * (1 - APART)))
+#: Fingerprints under one upper node that the number of masked bits aims at, and that a task holds of one node.
+WANTED, SLAB = 512, 1 << 16
+
+
+def shingle_set(text: str | None, size: int = WORDS) -> np.ndarray:
+    """The sorted distinct digests of the text's word shingles."""
+    words = (text or "").encode("utf-8", "surrogatepass").lower().split()
+    if not words:
+        return np.empty(0, np.uint64)
+    flat = b" ".join(words)
+    size = min(size, len(words))
+    ends = np.cumsum(np.fromiter(map(len, words), np.int64, len(words)) + 1) - 1
+    starts = np.concatenate(([0], ends[:-1] + 1))[: len(words) - size + 1].tolist()
+    digest = xxhash.xxh64_intdigest
+    return np.unique(np.array([digest(flat[a:b], SEED) for a, b in zip(starts, ends[size - 1 :].tolist(), strict=True)], np.uint64))
+
+
+def set_fingerprint(own: np.ndarray) -> np.ndarray:
+    """LANES numbers; a bit is set if it is set in over half of that lane's digests of the set."""
+    out = np.zeros(LANES, np.uint64)
+    for lane in range(LANES):
+        x = own + np.uint64(0x9E3779B97F4A7C15 * lane & (1 << 64) - 1)
+        x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+        x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+        x ^= x >> np.uint64(31)
+        counts = np.zeros(64, np.int64)
+        for at in range(0, len(x), 1 << 16):
+            counts += np.unpackbits(x[at : at + (1 << 16)].astype(">u8").view(np.uint8)).reshape(-1, 64).sum(axis=0, dtype=np.int64)
+        out[lane] = int.from_bytes(np.packbits(2 * counts > len(x)).tobytes(), "big")
+    return out
+
+
+def drawn_masks(n: int, wanted: int = WANTED, seed: int = 3) -> list[list[int]]:
+    """Masks (a number for each lane) of the upper nodes of n fingerprints; one that masks nothing while one node is small enough."""
+    bits = 64 * LANES
+    held = ceil(log2(max(1, n) / wanted)) if n > wanted else 0
+    if not held:
+        return [[0] * LANES]
+    # patterns overlap, which costs half as many again (measured)
+    patterns = ceil(1.5 * log(MISSED) / log(1 - (1 - APART) ** held))
+    rng, out = np.random.default_rng(seed), []
+    while len(out) < patterns:
+        order = rng.permutation(bits)
+        for at in range(0, bits - held + 1, held):
+            own = order[at : at + held].tolist()
+            out.append([sum(1 << (b % 64) for b in own if b // 64 == lane) for lane in range(LANES)])
+    return out[:patterns]
+
+
+def _signed(m: int) -> int:
+    return m - (1 << 64) if m >> 63 else m
+
+
+def _under(prints: DataFrame, masks: list[list[int]], *more: str) -> DataFrame:
+    """(pattern, node, id, size, l0 .. ) for every upper node of every fingerprint."""
+    lanes = [f"l{k}" for k in range(LANES)]
+    masked = lambda m: F.xxhash64(*[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(lanes, m, strict=True)])
+    nodes = F.array(*[masked(m) for m in masks])
+    return prints.select("id", "size", *lanes, *more, F.posexplode(nodes).alias("pattern", "node"))
+
+
+def _ratio_holds(a: F.Column, b: F.Column) -> F.Column:
+    p, q = SHARE
+    return F.greatest(a, b) * p <= F.least(a, b) * q
+
+
+def _star_pairs(rows: DataFrame) -> DataFrame:
+    """(a, b): each fingerprint beside its node's centre, the one with the least id, if near.  Sums combine before the shuffle and the join can split."""
+    lanes = [f"l{k}" for k in range(LANES)]
+    first = F.min(F.struct("id", "size", *lanes)).alias("c")
+    centres = rows.groupBy("pattern", "node").agg(first, F.count("*").alias("n")).filter("n > 1").select("pattern", "node", "c")
+    apart = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(f"c.{x}"))) for x in lanes[1:]), F.bit_count(F.col("l0").bitwiseXOR(F.col("c.l0"))))
+    near = rows.join(centres, ["pattern", "node"]).filter((F.col("id") != F.col("c.id")) & _ratio_holds(F.col("size"), F.col("c.size")) & (apart <= REACH))
+    return near.select(F.col("c.id").alias("a"), F.col("id").alias("b")).distinct()
+
+
+class _Members:
+    """The fingerprints of one slab of a node in Gray order, under nodes of FAN which hold the bits all their members share."""
+
+    def __init__(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray) -> None:
+        self.ids, self.sizes, self.labels, self.fps = ids, sizes, labels, fps
+        cut = np.arange(0, len(ids), FAN)
+        every, some = np.bitwise_and.reduceat(fps, cut, axis=0), np.bitwise_or.reduceat(fps, cut, axis=0)
+        self.every, self.fixed = every, ~(every ^ some)
+
+    def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray, centre: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Ids of pairs within reach with different labels, each once."""
+        p, q = SHARE
+        step = max(1, (1 << 20) // len(self.ids))
+        for at in range(0, len(ids), step):
+            part = slice(at, at + step)
+            own = fps[part]
+            least = sum(np.bitwise_count((own[:, k, None] ^ self.every[None, :, k]) & self.fixed[None, :, k]).astype(np.uint16) for k in range(LANES))
+            i, node = np.nonzero(least <= REACH)
+            if not len(i):
+                continue
+            if len(i) * 4 > least.size * 3:  # hardly a node is dropped: all at once
+                apart = sum(np.bitwise_count(own[:, k, None] ^ self.fps[None, :, k]).astype(np.uint16) for k in range(LANES))
+                i, j = np.nonzero(apart <= REACH)
+            else:
+                i, j = np.repeat(i, FAN), (node[:, None] * FAN + np.arange(FAN)).ravel()
+                i, j = i[j < len(self.ids)], j[j < len(self.ids)]
+                ok = np.bitwise_count(own[i] ^ self.fps[j]).sum(axis=1, dtype=np.uint16) <= REACH
+                i, j = i[ok], j[ok]
+            a, b = sizes[part][i], self.sizes[j]
+            la, lb = labels[part][i], self.labels[j]
+            ok = (p * np.maximum(a, b) <= q * np.minimum(a, b)) & (la != lb) & ((lb == centre) | (ids[part][i] < self.ids[j]))
+            if ok.any():
+                yield ids[part][i[ok]], self.ids[j[ok]]
+
+
+def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (pattern, node, slab, asks, gray) to pairs (a, b): a slab's members come first, then those that ask."""
+    now, held, members = None, [], None
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        pattern, node, slab, asks, ids, sizes, labels, centres = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("pattern", "node", "slab", "asks", "id", "size", "label", "centre"))
+        fps = np.stack([batch.column(f"l{k}").to_numpy().view(np.uint64) for k in range(LANES)], axis=1)
+        new = (pattern[1:] != pattern[:-1]) | (node[1:] != node[:-1]) | (slab[1:] != slab[:-1]) | (asks[1:] != asks[:-1])
+        cuts = [0, *(np.flatnonzero(new) + 1).tolist(), len(ids)]
+        firsts, seconds = [], []
+        for a, b in zip(cuts[:-1], cuts[1:], strict=True):
+            key, part = (pattern[a], node[a], slab[a]), slice(a, b)
+            if key != now:
+                now, held, members = key, [], None
+            if not asks[a]:
+                held.append((ids[part], sizes[part], labels[part], fps[part]))
+                continue
+            if members is None:
+                if not held:
+                    continue
+                members, held = _Members(*(np.concatenate(x) for x in zip(*held, strict=True))), []
+            for x, y in members.near(ids[part], sizes[part], labels[part], fps[part], centres[a]):
+                firsts.append(x)
+                seconds.append(y)
+        if firsts:
+            a, b = np.concatenate(firsts), np.concatenate(seconds)
+            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], ["a", "b"])
+
+
+def _across_pairs(labelled: DataFrame, masks: list[list[int]], slab: int) -> DataFrame:
+    """(a, b): near fingerprints with different labels that share an upper node."""
+    rows = _under(labelled, masks, "label")
+    counted = rows.groupBy("pattern", "node", "label").agg(F.count("*").alias("n"))
+    mixed = counted.groupBy("pattern", "node").agg(F.sum("n").alias("n"), F.max(F.struct("n", "label")).alias("most"), F.count("*").alias("labels")).filter("labels > 1")
+    mixed = mixed.select("pattern", "node", F.col("most.label").alias("centre"), F.ceil(F.col("n") / slab).cast("int").alias("slabs"))
+    rows = rows.join(mixed, ["pattern", "node"])
+    own = F.struct(F.pmod(F.xxhash64("id"), F.col("slabs")).cast("int").alias("slab"), F.lit(0).alias("asks"))
+    every = F.transform(F.sequence(F.lit(0), F.col("slabs") - 1), lambda k: F.struct(k.alias("slab"), F.lit(1).alias("asks")))
+    # each is a member of one slab; those outside the node's largest component ask in all of them
+    gray = F.col("l0")
+    for shift in (1, 2, 4, 8, 16, 32):
+        gray = gray.bitwiseXOR(F.shiftrightunsigned(gray, shift))
+    placed = rows.withColumn("x", F.explode(F.when(F.col("label") == F.col("centre"), F.array(own)).otherwise(F.concat(F.array(own), every))))
+    placed = placed.select("pattern", "node", "x.slab", "x.asks", "id", "size", "label", "centre", *[f"l{k}" for k in range(LANES)])
+    placed = placed.repartition("pattern", "node", "slab").withColumn("gray", gray).sortWithinPartitions("pattern", "node", "slab", "asks", "gray").drop("gray")
+    return placed.mapInArrow(_across, "a bigint, b bigint").distinct()
+
+
+def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, text) to (id, members)."""
+    for batch in batches:
+        for at in range(0, batch.num_rows, 256):
+            part = batch.slice(at, 256)
+            members = [shingle_set(t.as_py()).view(np.int64) for t in part.column(1)]
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(members, pa.list_(pa.int64()))], ["id", "members"])
+
+
+def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
+    """Those of (a, b) whose sets share enough; texts: (id, body)."""
+    p, q = SHARE
+    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    sets = settle(texts.join(needed, "id", "left_semi").mapInArrow(_sets, "id bigint, members array<bigint>").dropDuplicates(["id"]))
+    side = lambda c: sets.select(F.col("id").alias(c), F.col("members").alias(f"in_{c}"))
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    shared = F.size(F.array_intersect("in_a", "in_b"))
+    return stash(both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b"))
+
+
+def resembling_links(prints: DataFrame, texts: DataFrame, wanted: int = WANTED, slab: int = SLAB) -> DataFrame | None:
+    """(a, b): verified links that connect what is connected; None if there are none.  prints: (id, size, l0 ..), texts: (id, body)."""
+    masks = drawn_masks(prints.count(), wanted)
+    found = settle(_star_pairs(_under(prints, masks)))
+    star, labelled = None, prints.withColumn("label", F.col("id"))
+    if not found.isEmpty():
+        star = _verified(found, texts)
+        labelled = prints.join(components(star), F.col("id") == F.col("node"), "left").withColumn("label", F.coalesce("root", "id")).drop("node", "root")
+    left = settle(_across_pairs(settle(labelled), masks, slab).join(found, ["a", "b"], "left_anti"))
+    if left.isEmpty():
+        return star
+    more = _verified(left, texts)
+    return more if star is None else star.unionByName(more)
+
+
+def _marked(docs: DataFrame, text_col: str, names: list[str]) -> DataFrame:
+    """docs with the digest, size and fingerprint of the text's shingle set under the given names."""
+    at = docs.columns.index(text_col)
+    columns = [*docs.columns, *names]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for start in range(0, whole.num_rows, 1024):
+                batch = whole.slice(start, 1024)
+                keys, sizes, fps = [], [], []
+                for t in batch.column(at):
+                    own = shingle_set(t.as_py())
+                    keys.append(xxhash.xxh3_128_digest(own.tobytes()))
+                    sizes.append(len(own))
+                    fps.append(set_fingerprint(own).view(np.int64))
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(keys, pa.binary()), pa.array(sizes, pa.int32()), pa.array(fps, pa.list_(pa.int64()))], columns)
+
+    schema = StructType([*docs.schema.fields])
+    for name, kind in zip(names, (BinaryType(), IntegerType(), ArrayType(LongType())), strict=True):
+        schema = schema.add(name, kind)
+    return docs.mapInArrow(run, schema)
+
+
+def keep_resembling(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wanted: int = WANTED, slab: int = SLAB) -> DataFrame:
+    """The document with the smallest id of each group of resembling texts (null ids last), all its columns as they were.
+
+    Texts of equal sets are one group before the index sees them; null and empty texts have the empty set.
+    """
+    own, size, lanes, first, key, ident = spare(docs, "own", "size", "lanes", "first", "key", "id")
+    marked = stash(_marked(docs, text_col, [own, size, lanes]))
+    rid = F.struct(F.col(f"`{id_col}`").isNull().alias("no_id"), F.col(f"`{id_col}`").alias("rid"), F.col(own).alias("key"))
+    sets = marked.groupBy(F.col(own).alias("key")).agg(F.min(rid).alias("k"), F.first(size).alias("size"), F.first(lanes).alias("lanes"))
+    sets = settle(sets.select("*", F.monotonically_increasing_id().alias("id")))  # materialised here, so ids stay
+    prints = sets.select("id", "size", *[F.col("lanes")[k].alias(f"l{k}") for k in range(LANES)])
+    bodies = marked.select(F.col(own).alias("key"), F.col(f"`{id_col}`").alias("own_id"), F.col(f"`{text_col}`").alias("body"))
+    texts = bodies.join(sets.select("key", "id", "k.rid"), ["key"]).filter(F.col("own_id").eqNullSafe(F.col("rid"))).select("id", "body")
+    near = resembling_links(prints, texts, wanted, slab)
+    least = sets.select("id", "k")
+    if near is not None:
+        least = least.join(components(near), F.col("id") == F.col("node"), "left").groupBy(F.coalesce("root", "id")).agg(F.min("k").alias("k"))
+    chosen = least.select(F.col("k.rid").alias(ident), F.col("k.key").alias(key))
+    kept = marked.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(ident)) & (F.col(own) == F.col(key)), "left_semi").drop(size, lanes)
+    row = F.row_number().over(Window.partitionBy(id_col, own).orderBy(text_col))
+    return kept.withColumn(first, row).filter(F.col(first) == 1).drop(own, first)

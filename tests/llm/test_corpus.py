@@ -438,6 +438,18 @@ def test_safe_cuts_do_not_change_tokens(text, limit):
 
 
 # pipeline
+def plain_resembling(texts, ids):
+    """The smallest id of each group of texts linked by a Jaccard measure of 0.8 over five-word shingles, all pairs compared."""
+    words = [(t or "").lower().split() for t in texts]
+    sets = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in words]
+    label = list(range(len(sets)))
+    for i, a in enumerate(sets):
+        for j in range(i):
+            if 5 * len(a & sets[j]) >= 4 * len(a | sets[j]):
+                label = [label[j] if x == label[i] else x for x in label]
+    return [min(k for k, x in zip(ids, label, strict=True) if x == g) for g in set(label)]
+
+
 def test_pipeline_stage_by_stage(spark, tmp_path):
     import corpus_pipeline as cp
 
@@ -455,8 +467,8 @@ def test_pipeline_stage_by_stage(spark, tmp_path):
             want = {r.doc_id for r in before.collect() if quality.verdict(quality.measure(r.text))[1]}
             assert {r.doc_id for r in data.collect()} == want
         if k == 1:
-            found = {(r.doc_id, r.component_id) for r in simhash.near_duplicates(before).collect()}
-            kept = {c for _, c in found}
+            rows = before.select("doc_id", "text").collect()
+            kept = set(plain_resembling([r.text for r in rows], [r.doc_id for r in rows]))
             assert {r.doc_id for r in data.collect()} == kept
         if k == 2:
             assert {r.doc_id for r in data.collect()} == kept

@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from ruleflow.llm import resemblance, simhash
+from ruleflow.llm import simhash
 
 DOCS = "doc_id bigint, text string, lang string, source string, n_chars bigint"
 
@@ -30,11 +30,11 @@ def brute(texts, ids):
     return sorted(least.values())
 
 
-@pytest.mark.parametrize("common", [20, 2])
-def test_stage_keeps_one_of_each_group(spark, monkeypatch, common):
+@pytest.mark.parametrize("wanted,slab", [(512, 1 << 16), (8, 1 << 16), (64, 7)])
+def test_stage_keeps_one_of_each_group(spark, wanted, slab):
+    """One node, many masked nodes, and nodes cut into slabs keep what brute force keeps."""
     import corpus_pipeline
 
-    monkeypatch.setattr(resemblance, "COMMON", common)
     r = np.random.default_rng(8)
     words = lambda n: [f"w{x}" for x in r.integers(0, 10**6, n)]
     texts, passage = [None, "", "Tiny text", "tiny  TEXT", "tiny text too"], words(30)
@@ -49,7 +49,7 @@ def test_stage_keeps_one_of_each_group(spark, monkeypatch, common):
         texts.append(" ".join(passage + words(60)))
     ids = r.permutation(len(texts)).tolist()
     df = spark.createDataFrame([(i, t, None, "s", len(t or "")) for i, t in zip(ids, texts, strict=True)], DOCS)
-    kept = corpus_pipeline.stage_near_duplicates(spark, df, "")
+    kept = simhash.keep_resembling(df, wanted=wanted, slab=slab) if wanted != 512 else corpus_pipeline.stage_near_duplicates(spark, df, "")
     assert kept.columns == df.columns
     got = sorted(x.doc_id for x in kept.collect())
     assert got == brute(texts, ids)
@@ -66,11 +66,44 @@ def test_equal_and_null_ids_and_no_rows(spark):
     assert corpus_pipeline.stage_near_duplicates(spark, df.limit(0), "").count() == 0
 
 
-def test_bounds_hold_for_linked_sets():
+def test_fingerprints_at_the_bound_are_within_reach():
+    """Sets that share 0.8 of their union differ in at most REACH bits, but for a few small ones."""
     r = np.random.default_rng(5)
-    for n in (1, 4, 5, 9, 60, 700):
-        a = np.unique(r.integers(0, 1 << 63, n).astype(np.uint64))
-        b = a[: -(-4 * len(a) // 5)]
-        late = np.sort(r.choice(a, len(a) // 2, replace=False))
-        assert set(resemblance.prefix(a, late).tolist()) & set(resemblance.prefix(b, late).tolist())
-        assert resemblance.may_link(np.array([len(a)]), np.array([len(b)]), resemblance.sketch(a)[None], resemblance.sketch(b)[None]).all()
+    for n, most in ((9, 0.03), (18, 0.01), (90, 0.002), (900, 0.002)):
+        far, tries = 0, 400
+        for _ in range(tries):
+            pool = np.unique(r.integers(0, 1 << 63, 2 * n, dtype=np.uint64))
+            shared = 8 * n // 9
+            a, b = np.sort(pool[:n]), np.sort(np.concatenate([pool[:shared], pool[n : 2 * n - shared]]))
+            far += np.bitwise_count(simhash.set_fingerprint(a) ^ simhash.set_fingerprint(b)).sum() > simhash.REACH
+        assert far / tries <= most
+
+
+@pytest.mark.parametrize("n", [1 << 14, 1 << 18, 1 << 24])
+def test_upper_nodes_hold_pairs_at_the_bound(n):
+    bits = 64 * simhash.LANES
+    masks = simhash.drawn_masks(n)
+    places = [[b for b in range(bits) if m[b // 64] >> (b % 64) & 1] for m in masks]
+    assert all(len(p) == len(places[0]) and n >> len(p) <= simhash.WANTED for p in places)
+    r = np.random.default_rng(1)
+    apart = r.random((4000, bits)) < simhash.APART
+    met = np.zeros(4000, bool)
+    for p in places:
+        met |= ~apart[:, p].any(axis=1)
+    assert met.mean() >= 0.99
+
+
+def test_members_are_dropped_only_beyond_reach():
+    """Pairs from the pruned search, in either of its two ways, are those of a plain comparison."""
+    r = np.random.default_rng(2)
+    centres = r.integers(0, 1 << 63, (6, simhash.LANES), dtype=np.uint64) * np.uint64(2)
+    for spread in (20, 500):
+        fps = centres[r.integers(0, 6, 300)].copy()
+        for _ in range(spread):
+            fps[np.arange(300), r.integers(0, simhash.LANES, 300)] ^= np.uint64(1) << r.integers(0, 64, 300).astype(np.uint64)
+        order = np.argsort(simhash.gray_rank(fps[:, 0]), kind="stable")
+        ids, sizes, labels, fps = r.permutation(300)[order], r.integers(80, 110, 300), r.integers(0, 40, 300), fps[order]
+        asks = labels != 3
+        got = {tuple(sorted(p)) for a, b in simhash._Members(ids, sizes, labels, fps).near(ids[asks], sizes[asks], labels[asks], fps[asks], 3) for p in zip(a.tolist(), b.tolist(), strict=True)}
+        want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(300) for j in range(i) if labels[i] != labels[j] and 4 * max(sizes[i], sizes[j]) <= 5 * min(sizes[i], sizes[j]) and np.bitwise_count(fps[i] ^ fps[j]).sum() <= simhash.REACH}
+        assert got == want and (spread == 500 or len(got) > 100)
