@@ -9,7 +9,8 @@ neighbours.  Well separated vectors need a few; vectors without structure need m
 
 Equal vectors are indexed once, with as many of their smallest ids as any query can return (`k` + 1), so a vector held
 by a third of all rows costs no more than another.  Parts are cut further into chunks by digest, so that no task holds
-more than about `chunk` vectors; a query visits all chunks of its parts.
+more than about `chunk` vectors, and the queries of a part into batches of that size; a query visits all chunks of its parts.  Queries whose
+parts held too few vectors search all parts.
 
 Defined results: vectors that are null, zero, of another length than most of the sample, or hold a null or non-finite
 component take no part; ties go to the smaller id; a query with fewer candidates returns all of them; rows with
@@ -160,7 +161,9 @@ def search(vectors: DataFrame, *, id_col: str = "vec_id", vec_col: str = "embedd
            sample: int = SAMPLE, chunk: int = 4096) -> DataFrame:
     """Rows (query_id, rank, vec_id, score); queries are the rows of `vectors` that pass query_filter."""
     v = F.col(vec_col)
-    x = vectors.select(F.col(id_col).cast("bigint").alias("rid"), F.transform(v, lambda e: e.cast("float")).alias("vec"))
+    own_kind = vectors.schema[vec_col].dataType.elementType.simpleString()
+    kind = "float" if own_kind in ("float", "tinyint", "smallint") else "double"  # components keep all their bits
+    x = vectors.select(F.col(id_col).cast("bigint").alias("rid"), F.transform(v, lambda e: e.cast(kind)).alias("vec"))
     sound = F.forall("vec", lambda e: e.isNotNull() & ~F.isnan(e) & (F.abs(e) < F.lit(float("inf")))) & F.exists("vec", lambda e: e != 0)
     x = x.filter(F.col("rid").isNotNull() & sound)
 
@@ -170,7 +173,8 @@ def search(vectors: DataFrame, *, id_col: str = "vec_id", vec_col: str = "embedd
     asked = x if query_filter is None else x.filter(query_filter(F.col("rid")))
     asked = asked.distinct().join(index.select(F.col("vec").alias("v2"), "rep"), F.col("vec") == F.col("v2")).select(F.col("rid").alias("query_id"), "rep", "vec")
 
-    n = index.count()
+    size = index.agg(F.count("*").alias("n"), F.coalesce(F.sum(F.size("ids")), F.lit(0)).alias("ids")).first()
+    n = size["n"]
     dims = index.groupBy(F.size("vec").alias("d")).count().orderBy(F.desc("count"), "d").first()
     d = dims["d"] if dims else 0
     index, asked = index.filter(F.size("vec") == d), asked.filter(F.size("vec") == d)
@@ -181,6 +185,9 @@ def search(vectors: DataFrame, *, id_col: str = "vec_id", vec_col: str = "embedd
         parts *= 2
     router = fit(np.array([r["vec"] for r in picked], np.float64).reshape(len(picked), d), parts, k, recall)
     splits = max(1, -(-n // (len(router.bias) * chunk)))
+    lone = asked.groupBy("rep").agg(F.first("vec").alias("vec"))
+    asked_n = lone.count()
+    batches_of = lambda probes: max(1, -(-asked_n * probes // (len(router.bias) * chunk)))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -188,18 +195,18 @@ def search(vectors: DataFrame, *, id_col: str = "vec_id", vec_col: str = "embedd
                 own = router.ranked(_matrix(batch.column("vec"), d), 1)[:, 0]
                 yield pa.RecordBatch.from_arrays([pa.array(own, pa.int32()), *batch.columns], ["part", *batch.schema.names])
 
-    def route(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            if batch.num_rows:
-                own = router.ranked(_matrix(batch.column("vec"), d), router.probes)
-                pick = pa.array(np.repeat(np.arange(batch.num_rows), own.shape[1]))
-                yield pa.RecordBatch.from_arrays([pa.array(own.ravel(), pa.int32()), *(c.take(pick) for c in batch.columns)], ["part", *batch.schema.names])
+    def route(probes: int):
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                if batch.num_rows:
+                    own = router.ranked(_matrix(batch.column("vec"), d), probes)
+                    pick = pa.array(np.repeat(np.arange(batch.num_rows), own.shape[1]))
+                    yield pa.RecordBatch.from_arrays([pa.array(own.ravel(), pa.int32()), *(c.take(pick) for c in batch.columns)], ["part", *batch.schema.names])
 
-    stored = index.select("rep", "ids", "vec").mapInArrow(place, "part int, rep bigint, ids array<bigint>, vec array<float>")
-    stored = stored.withColumn("chunk", F.pmod(F.xxhash64("rep", F.lit(2)), F.lit(splits)).cast("int"))
-    wanted = asked.groupBy("rep").agg(F.first("vec").alias("vec")).select("rep", "vec").mapInArrow(route, "part int, rep bigint, vec array<float>")
-    wanted = wanted.withColumn("chunk", F.explode(F.sequence(F.lit(0), F.lit(splits - 1))))
+        return run
 
+    stored = index.select("rep", "ids", "vec").mapInArrow(place, f"part int, rep bigint, ids array<bigint>, vec array<{kind}>")
+    stored = stored.withColumn("chunk", F.pmod(F.xxhash64("rep", F.lit(2)), F.lit(splits)).cast("int"))
     def rerank(key, left: pa.Table, right: pa.Table) -> pa.Table:
         ids: list = []
         q, r, s = [], [], []
@@ -214,11 +221,25 @@ def search(vectors: DataFrame, *, id_col: str = "vec_id", vec_col: str = "embedd
             ids = many.take(pa.array(r, pa.int64())).combine_chunks() if r else []
         return pa.table({"rep": pa.array(q, pa.int64()), "ids": ids if len(ids) else pa.array([], pa.list_(pa.int64())), "score": pa.array(s, pa.float64())})
 
-    met = wanted.groupBy("part", "chunk").cogroup(stored.groupBy("part", "chunk")).applyInArrow(rerank, "rep bigint, ids array<bigint>, score double")
-    best = F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("score"), F.col("ids")[0])) <= k + 1
-    met = met.withColumn("in", best).filter("in").select("rep", F.explode("ids").alias("vec_id"), "score")
-    met = met.withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("score"), "vec_id"))).filter(F.col("place") <= k + 1)
-    lists = met.groupBy("rep").agg(F.array_sort(F.collect_list(F.struct("place", "vec_id", "score"))).alias("found"))
+    def lists_of(some: DataFrame, probes: int) -> DataFrame:
+        """(rep, found) over each query's most probable parts: blocks of a chunk of a part and a batch of the queries routed there."""
+        n_batches = batches_of(probes)
+        wanted = some.select("rep", "vec").mapInArrow(route(probes), f"part int, rep bigint, vec array<{kind}>")
+        wanted = wanted.withColumn("chunk", F.explode(F.sequence(F.lit(0), F.lit(splits - 1)))).withColumn("batch", F.pmod(F.xxhash64("rep", F.lit(3)), F.lit(n_batches)).cast("int"))
+        held = stored.withColumn("batch", F.explode(F.sequence(F.lit(0), F.lit(n_batches - 1))))
+        met = wanted.groupBy("part", "chunk", "batch").cogroup(held.groupBy("part", "chunk", "batch")).applyInArrow(rerank, "rep bigint, ids array<bigint>, score double")
+        best = F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("score"), F.col("ids")[0])) <= k + 1
+        met = met.withColumn("in", best).filter("in").select("rep", F.explode("ids").alias("vec_id"), "score")
+        met = met.withColumn("place", F.row_number().over(Window.partitionBy("rep").orderBy(F.desc("score"), "vec_id"))).filter(F.col("place") <= k + 1)
+        return met.groupBy("rep").agg(F.array_sort(F.collect_list(F.struct("place", "vec_id", "score"))).alias("found"))
+
+    lists = settle(lists_of(lone, router.probes))
+    if router.probes < len(router.bias):
+        # parts may be thin: queries that met fewer than they could return search all of them
+        full = lists.filter(F.size("found") >= min(k + 1, size["ids"])).select("rep")
+        short = settle(lone.join(full, "rep", "left_anti"))
+        if not short.isEmpty():
+            lists = lists.join(full, "rep", "left_semi").unionByName(lists_of(short, len(router.bias)))
     out = asked.select("query_id", "rep").join(lists, "rep")
     out = out.withColumn("found", F.slice(F.filter("found", lambda f: f["vec_id"] != F.col("query_id")), 1, k))
     return out.select("query_id", F.posexplode("found").alias("at", "f")).select("query_id", (F.col("at") + 1).cast("int").alias("rank"), "f.vec_id", "f.score")

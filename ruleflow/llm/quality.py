@@ -2,8 +2,8 @@
 
 The suffixes of the word sequence are ordered by prefix doubling; the ranks kept at each
 doubling give the longest common prefix of neighbours in that order.  Every maximal repeated
-substring is an interval of neighbours whose common prefix is at least its length, so a
-suffix is covered up to its longer neighbour prefix, and the union of those spans is what
+substring is an interval of neighbours whose common prefix is at least its length; each suffix of
+such an interval is covered as far as the deepest interval that holds it, and the union of those spans is what
 repeats.  A document is rejected if too much of it is covered or one repeat is too long.
 
 Words are runs of anything but ASCII white space.  Defined results: a null or empty text has no
@@ -72,6 +72,14 @@ def neighbour_prefixes(order: np.ndarray, levels: list[np.ndarray]) -> np.ndarra
     return out
 
 
+def lcp_intervals(lcp: np.ndarray, at_least: int) -> tuple[np.ndarray, np.ndarray]:
+    """(first, last) places in the suffix order of the outermost LCP intervals of `at_least` tokens or more: neighbours that all
+    share so much.  The intervals nested in one are deeper and decide how far each of its suffixes repeats."""
+    deep = np.concatenate(([False], lcp[1:] >= at_least, [False]))
+    step = np.diff(deep.astype(np.int8))
+    return np.flatnonzero(step == 1), np.flatnonzero(step == -1)
+
+
 def repeated_spans(tokens: np.ndarray, at_least: int) -> tuple[np.ndarray, int]:
     """(mask of tokens inside a repeated substring of `at_least` tokens or more, longest repeat)."""
     n = len(tokens)
@@ -79,11 +87,16 @@ def repeated_spans(tokens: np.ndarray, at_least: int) -> tuple[np.ndarray, int]:
         return np.zeros(n, bool), 0
     order, levels = suffix_ranks(tokens)
     lcp = neighbour_prefixes(order, levels)
-    own = np.maximum(lcp, np.append(lcp[1:], 0))
-    hit = own >= at_least
+    first, last = lcp_intervals(lcp, at_least)
+    if not len(first):
+        return np.zeros(n, bool), int(lcp.max())
+    # a suffix repeats as far as the deepest interval that holds it, which is that of its nearer neighbour
+    width = last - first + 1
+    member = np.arange(width.sum()) - np.repeat(np.cumsum(width) - width, width) + np.repeat(first, width)
+    deepest = np.maximum(lcp, np.append(lcp[1:], 0))[member]
     edge = np.zeros(n + 1, np.int64)
-    np.add.at(edge, order[hit], 1)
-    np.add.at(edge, order[hit] + own[hit], -1)
+    np.add.at(edge, order[member], 1)
+    np.add.at(edge, order[member] + deepest, -1)
     return np.cumsum(edge[:-1]) > 0, int(lcp.max())
 
 

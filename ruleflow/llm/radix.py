@@ -11,13 +11,14 @@ pass 2  the next digit is all that any window of the anchor can reach to either
         too, all windows of the anchor repeat; if it is the only one under its pass-1 digit, none does.
 pass 3  anchors that are equal in pass 1 and not in pass 2 are ordered by each whole window.
 
+Equal texts are named by 128 bits of digest and share their marks; a batch works on each of its texts once.
 Anchors that repeat inside a batch are known to repeat and are combined before the shuffle: only one of
 them goes to pass 1's task.  Pass 3 takes groups over `LARGE` anchors apart: their windows are counted
 one by one with map-side combining instead of meeting in one task.  Passes 1 and 2 compare
 64-bit digests together (128 bits), pass 3 two independent 64-bit ones.
 
 Defined results: a null text is empty; texts shorter than `length` have no window; matches never cross
-documents; overlapping occurrences count; rows with equal ids and texts are copies of each other; an
+documents; overlapping occurrences count; ids are not looked at, so that rows with equal or null ids are rows of their own; an
 empty table gives no rows; other columns are not looked at.
 """
 
@@ -140,14 +141,30 @@ def _rows_of(lists: pa.Array) -> tuple[np.ndarray, dict[str, np.ndarray]]:
     return row, {f.name: members.field(f.name).to_numpy(zero_copy_only=False) for f in members.type}
 
 
+def _first_of_each(batch: pa.RecordBatch) -> tuple[np.ndarray, np.ndarray]:
+    """Row of the first of equal texts (columns t1, t2), and how many of them the batch has."""
+    names = np.stack([batch.column(c).to_numpy() for c in ("t1", "t2")], axis=1)
+    _, first, copies = np.unique(names, axis=0, return_index=True, return_counts=True)
+    order = np.argsort(first)
+    return first[order], copies[order]
+
+
+def _one_of_each(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Equal texts of a batch once."""
+    for batch in batches:
+        if batch.num_rows:
+            yield batch.take(pa.array(_first_of_each(batch)[0]))
+
+
 def _anchor_rows(length: int, grain: int):
     reach = length - grain
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         digest = xxhash.xxh3_64_intdigest
         for batch in batches:
+            at_first, copies = _first_of_each(batch)
             parts, near, counts = [], [], []
-            for raw in _raw(batch.column(3)):
+            for raw in _raw(batch.column(2).take(pa.array(at_first))):
                 found = anchors(np.frombuffer(raw, np.uint8), length, grain)
                 at = found[0].tolist()
                 near += [digest(raw[max(0, a - reach) : a + length], min(a, reach)) for a in at]
@@ -157,21 +174,22 @@ def _anchor_rows(length: int, grain: int):
             if not len(pos):
                 continue
             c = np.array(near, np.uint64)
-            doc = np.repeat(np.arange(len(counts)), counts)
+            doc = np.repeat(at_first, counts)
+            copied = np.repeat(copies > 1, counts)
             order = np.lexsort((c, g))
             gs, cs = g[order], c[order]
             copy = np.concatenate(([False], (gs[1:] == gs[:-1]) & (cs[1:] == cs[:-1])))
-            kind = np.where(copy, KNOWN, np.where(np.append(copy[1:], False), DOUBLE, SINGLE)).astype(np.int8)
+            kind = np.where(copy, KNOWN, np.where(np.append(copy[1:], False) | copied[order], DOUBLE, SINGLE)).astype(np.int8)
             # combined copies need no comparison: spread them over all tasks
             gs = np.where(copy, _mixed(gs + np.arange(len(gs), dtype=np.uint64) + np.uint64(batch.num_rows)), gs)
             pick = pa.array(doc[order])
             yield pa.RecordBatch.from_arrays(
-                [pa.array(kind), pa.array(gs.view(np.int64)), pa.array(cs.view(np.int64)), batch.column(1).take(pick), batch.column(2).take(pick)]
+                [pa.array(kind), pa.array(gs.view(np.int64)), pa.array(cs.view(np.int64)), batch.column(0).take(pick), batch.column(1).take(pick)]
                 + [pa.array(x[order].astype(np.int32)) for x in (pos, low, high)],
-                ["kind", "g", "c", "did", "h", "pos", "low", "high"],
+                ["kind", "g", "c", "t1", "t2", "pos", "low", "high"],
             )
 
-    return run, "kind byte, g bigint, c bigint, did bigint, h int, pos int, low int, high int"
+    return run, "kind byte, g bigint, c bigint, t1 bigint, t2 bigint, pos int, low int, high int"
 
 
 def _decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -196,8 +214,8 @@ def _decide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             return None
         gs = np.where(mark == WHOLE, 0, g)[keep]
         rest = t.take(pa.array(keep))
-        cols = [pa.array(mark[keep]), pa.array(gs)] + [rest.column(x).combine_chunks() for x in ("did", "h", "pos", "low", "high")]
-        return pa.RecordBatch.from_arrays(cols, ["mark", "g", "did", "h", "pos", "low", "high"])
+        cols = [pa.array(mark[keep]), pa.array(gs)] + [rest.column(x).combine_chunks() for x in ("t1", "t2", "pos", "low", "high")]
+        return pa.RecordBatch.from_arrays(cols, ["mark", "g", "t1", "t2", "pos", "low", "high"])
 
     before, held = None, None  # the row before `held`, and rows not judged yet
     edge = lambda t, i: (t.column("g")[i].as_py(), t.column("c")[i].as_py(), t.column("kind")[i].as_py())
@@ -227,11 +245,11 @@ def _contexts(length: int, grain: int):
             raw = list(_raw(batch.column("body")))
             ctx = [raw[i][max(0, a - reach) : a + length] for i, a in zip(row.tolist(), pos.tolist(), strict=True)]
             pick = pa.array(row)
-            cols = [pa.array(m["g"][own]), batch.column("did").take(pick), batch.column("h").take(pick), *(pa.array(m[x][own]) for x in ("pos", "low", "high"))]
+            cols = [pa.array(m["g"][own]), batch.column("t1").take(pick), batch.column("t2").take(pick), *(pa.array(m[x][own]) for x in ("pos", "low", "high"))]
             cols += [pa.array(m["mark"][own] == OPEN), pa.array(np.minimum(pos, reach).astype(np.int32)), pa.array(ctx, pa.binary())]
-            yield pa.RecordBatch.from_arrays(cols, ["g", "did", "h", "pos", "low", "high", "part", "left", "ctx"])
+            yield pa.RecordBatch.from_arrays(cols, ["g", "t1", "t2", "pos", "low", "high", "part", "left", "ctx"])
 
-    return run, "g bigint, did bigint, h int, pos int, low int, high int, part boolean, left int, ctx binary"
+    return run, "g bigint, t1 bigint, t2 bigint, pos int, low int, high int, part boolean, left int, ctx binary"
 
 
 def _window_digests(t: pa.Table, length: int, grain: int) -> tuple[np.ndarray, ...]:
@@ -281,9 +299,9 @@ def _compare(length: int, grain: int):
         new = np.concatenate(([True], (r[1:] != r[:-1]) | (o[1:] != o[:-1] + 1)))
         first, last = np.flatnonzero(new), np.append(np.flatnonzero(new)[1:], len(r)) - 1
         pos, pick = t.column("pos").to_numpy()[r[first]], pa.array(r[first])
-        cols = [t.column("did").combine_chunks().take(pick), t.column("h").combine_chunks().take(pick)]
+        cols = [t.column("t1").combine_chunks().take(pick), t.column("t2").combine_chunks().take(pick)]
         cols += [pa.array((pos - o[last]).astype(np.int32)), pa.array((pos - o[first] + length).astype(np.int32))]
-        return pa.RecordBatch.from_arrays(cols, ["did", "h", "start", "stop"])
+        return pa.RecordBatch.from_arrays(cols, ["t1", "t2", "start", "stop"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: pa.Table | None = None
@@ -305,7 +323,7 @@ def _compare(length: int, grain: int):
         if held is not None and held.num_rows and (out := work(held.combine_chunks())) is not None:
             yield out
 
-    return run, "did bigint, h int, start int, stop int"
+    return run, "t1 bigint, t2 bigint, start int, stop int"
 
 
 def _windows(length: int, grain: int):
@@ -315,11 +333,11 @@ def _windows(length: int, grain: int):
                 t = pa.Table.from_batches([batch.slice(at, CHUNK)])
                 row, off, one, two = _window_digests(t, length, grain)
                 pick = pa.array(row)
-                did, h, part = (t.column(x).combine_chunks().take(pick) for x in ("did", "h", "part"))
+                t1, t2, part = (t.column(x).combine_chunks().take(pick) for x in ("t1", "t2", "part"))
                 start = pa.array((t.column("pos").to_numpy()[row] - off).astype(np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), did, h, part, start], ["one", "two", "did", "h", "part", "start"])
+                yield pa.RecordBatch.from_arrays([pa.array(one.view(np.int64)), pa.array(two.view(np.int64)), t1, t2, part, start], ["one", "two", "t1", "t2", "part", "start"])
 
-    return run, "one bigint, two bigint, did bigint, h int, part boolean, start int"
+    return run, "one bigint, two bigint, t1 bigint, t2 bigint, part boolean, start int"
 
 
 def _cut(length: int, with_kept: bool):
@@ -363,20 +381,23 @@ def _cut(length: int, with_kept: bool):
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", *, length: int = LENGTH, grain: int = GRAIN, large: int = LARGE, with_kept: bool = True) -> DataFrame:
     """Rows (id, n_bytes, n_removed, n_spans, kept_sha256[, kept binary]), one per input row."""
     rid_type = docs.schema[id_col].dataType.simpleString()
-    number = F.coalesce(F.col(id_col).cast("bigint"), F.lit(0)) if rid_type in ("bigint", "int", "smallint", "tinyint") else F.xxhash64(id_col)
-    src = docs.select(F.col(id_col).alias("rid"), number.alias("did"), F.hash(text_col).alias("h"), F.col(text_col).alias("body"))
-    found = src.mapInArrow(*_anchor_rows(length, grain)).repartition("g").sortWithinPartitions("g", "c", "kind")
-    flags = stash(found.mapInArrow(_decide, "mark byte, g bigint, did bigint, h int, pos int, low int, high int"))
-
-    keys, member = ["did", "h"], F.struct("mark", "g", "pos", "low", "high")
+    body = F.coalesce(F.col(text_col), F.lit(""))
+    # a text is named by 128 bits of digest; equal texts share their marks, whatever their ids
+    src = docs.select(F.xxhash64(body).alias("t1"), F.xxhash64(F.concat(F.lit("~"), body)).alias("t2"), F.col(text_col).alias("body"), F.col(id_col).alias("rid"))
+    texts = src.select("t1", "t2", "body")
+    found = texts.mapInArrow(*_anchor_rows(length, grain)).repartition("g").sortWithinPartitions("g", "c", "kind")
+    flags = stash(found.mapInArrow(_decide, "mark byte, g bigint, t1 bigint, t2 bigint, pos int, low int, high int"))
+
+    keys, member = ["t1", "t2"], F.struct("mark", "g", "pos", "low", "high")
     crowds = flags.filter(F.col("mark") != WHOLE).groupBy("g").count().filter(F.col("count") > large).select("g")
     n_crowds = crowds.count()
 
     def near(of: DataFrame) -> DataFrame:
-        return src.join(of, keys).select("rid", "did", "h", "body", "marks").mapInArrow(*_contexts(length, grain))
+        once = texts.mapInArrow(_one_of_each, texts.schema).join(of, keys).dropDuplicates(keys)
+        return once.select("t1", "t2", "body", "marks").mapInArrow(*_contexts(length, grain))
 
     undecided = flags.filter(F.col("mark") != WHOLE)
-    grouped = lambda df: df.groupBy(*keys).agg(F.collect_list(member).alias("marks"))
+    grouped = lambda df: df.groupBy(*keys).agg(F.collect_set(member).alias("marks"))
     if n_crowds:
         held = F.broadcast(crowds) if n_crowds <= FEW_CROWDS else crowds
         loose = near(grouped(undecided.join(held, "g", "left_semi"))).mapInArrow(*_windows(length, grain))
@@ -385,8 +406,9 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     spans = small.repartition("g").sortWithinPartitions("g").mapInArrow(*_compare(length, grain))
     if n_crowds:
         twice = loose.groupBy("one", "two").count().filter("count > 1").select("one", "two")
-        spans = spans.unionByName(loose.filter("part").join(twice, ["one", "two"], "left_semi").select("did", "h", "start", (F.col("start") + length).alias("stop")))
+        spans = spans.unionByName(loose.filter("part").join(twice, ["one", "two"], "left_semi").select("t1", "t2", "start", (F.col("start") + length).alias("stop")))
     spans = spans.groupBy(*keys).agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    # copies in one batch are one row of marks, so a text that a third of all rows hold has few
     whole = src.join(grouped(flags), keys, "left").join(spans, keys, "left").select("rid", "body", "marks", "spans")
     schema = f"rid {rid_type}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string" + ", kept binary" * with_kept
     return whole.mapInArrow(_cut(length, with_kept), schema).withColumnRenamed("rid", id_col)

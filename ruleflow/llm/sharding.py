@@ -1,6 +1,7 @@
 """Sharding along a Hilbert curve.
 
-Four metadata dimensions (size, language, source, id) are quantised to `BITS` bits each, order kept;
+Four metadata dimensions (size, language, source, id) are quantised to `BITS` bits each, order kept (texts by cuts at a bounded
+sample of their distinct values, so that common beginnings do not matter);
 the cell's index on the Hilbert curve orders the documents, so that neighbours agree in most
 dimensions, and the order is cut into runs.  A run's minima and maxima then prune files in each
 dimension.  The law is `rows`: the counts of any two shards differ by one at most.
@@ -19,8 +20,11 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql.types import NumericType
 
 BITS, DIMS = 4, 4
+#: Values of a text dimension that its cuts are taken from.
+SAMPLE = 4096
 _CRC_BITS, _ID_BITS = 6, 12
 
 
@@ -48,26 +52,30 @@ def hilbert_rank(coords: np.ndarray, bits: int) -> np.ndarray:
     return out
 
 
-def _letters(c: Column) -> Column:
-    """Order-preserving number in [0, 1) of a string's first three bytes."""
-    b = F.encode(F.coalesce(c, F.lit("")), "UTF-8")
-    byte = lambda i: F.coalesce(F.conv(F.hex(F.substring(b, i, 1)), 16, 10).cast("double"), F.lit(0.0))
-    return (byte(1) * 65536 + byte(2) * 256 + byte(3)) / F.lit(float(1 << 24))
+def _cuts(df: DataFrame, cols: list[str], cells: int) -> dict[str, list[str]]:
+    """For each column, at most cells - 1 values that part its distinct values about evenly, in order.
+
+    One value is taken from each of SAMPLE digest cells, by a second digest, so that all rows take part and what reaches
+    the driver is bounded; the cuts place rows on the curve, the law holds for any.
+    """
+    if not cols:
+        return {}
+    value = F.explode(F.array(*[F.struct(F.lit(k).alias("dim"), F.substring(c, 1, 64).alias("v")) for k, c in enumerate(cols)])).alias("x")
+    cell = F.pmod(F.xxhash64("v"), F.lit(SAMPLE))
+    spots = df.select(value).select("x.*").filter("v is not null").groupBy("dim", cell.alias("cell")).agg(F.min_by("v", F.xxhash64("v", F.lit(1))).alias("v")).collect()
+    out = {}
+    for k, c in enumerate(cols):
+        own = sorted({r["v"] for r in spots if r["dim"] == k})
+        out[c] = sorted({own[len(own) * i // cells] for i in range(1, cells)}) if own else []
+    return out
 
 
-def _coded(df: DataFrame, col: str, out: str, cells: int) -> DataFrame:
-    """Joins the order-preserving code of a category: its place among the distinct values, scaled."""
-    # one row per distinct value of a category column, not per document
-    seen = df.select(col).distinct().filter(F.col(col).isNotNull())
-    near = seen.withColumn("near", (_letters(F.col(col)) * 65536).cast("int"))
-    starts = near.groupBy("near").count()  # at most 65536 rows
-    total = Window.orderBy("near").rowsBetween(Window.unboundedPreceding, -1)
-    starts = starts.withColumn("before", F.coalesce(F.sum("count").over(total), F.lit(0))).drop("count")
-    n_values = seen.agg(F.count("*")).scalar()
-    place = F.row_number().over(Window.partitionBy("near").orderBy(col)) - 1 + F.col("before")
-    codes = near.join(starts, "near").withColumn("place", place).withColumn("n_values", n_values)
-    codes = codes.select(F.col(col).alias("__v"), F.floor(F.col("place") * cells / F.greatest(F.col("n_values"), F.lit(cells))).cast("int").alias(out))
-    return df.join(codes, F.col(col) == F.col("__v"), "left").drop("__v").withColumn(out, F.coalesce(out, F.lit(0)))
+def _code(col: Column, cuts: list[str]) -> Column:
+    """How many cuts lie at or below a value; null is 0."""
+    code = F.lit(0)
+    for cut in cuts:
+        code = code + F.when(col >= F.lit(cut), 1).otherwise(0)
+    return F.coalesce(code, F.lit(0))
 
 
 def hilbert_shards(docs: DataFrame, n_shards: int = 8, *, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", source_col: str = "source") -> DataFrame:
@@ -81,12 +89,17 @@ def hilbert_shards(docs: DataFrame, n_shards: int = 8, *, id_col: str = "doc_id"
         F.col(source_col).cast("string").alias("source"),
     )
     cells = 1 << BITS
-    span = meta.agg(F.min("rid").alias("lo"), F.max("rid").alias("hi"), F.count("*").alias("n_rows")).first()
-    lo, hi = span["lo"] or 0, span["hi"] or 0
-    m = _coded(_coded(meta, "lang", "q_lang", cells), "source", "q_source", cells)
-    m = m.withColumn("n_rows", F.lit(span["n_rows"]).cast("bigint"))
-    scaled = (F.col("rid").cast("double") - float(lo)) / float(hi - lo + 1)
-    m = m.withColumn("q_id", F.coalesce(F.floor(scaled * cells), F.lit(0)).cast("int"))
+    number = isinstance(meta.schema["rid"].dataType, NumericType)
+    span = meta.agg(F.count("*").alias("n_rows"), *([F.min("rid").alias("lo"), F.max("rid").alias("hi")] if number else [])).first()
+    m = meta.withColumn("rid_text", F.col("rid").cast("string"))
+    cuts = _cuts(m, ["lang", "source"] + ["rid_text"] * (not number), cells)
+    m = m.withColumn("q_lang", _code(F.col("lang"), cuts["lang"])).withColumn("q_source", _code(F.col("source"), cuts["source"])).withColumn("n_rows", F.lit(span["n_rows"]).cast("bigint"))
+    if number:
+        lo, hi = float(span["lo"] or 0), float(span["hi"] or 0)
+        scaled = F.floor((F.col("rid").cast("double") - lo) / (hi - lo + 1) * cells)
+        m = m.withColumn("q_id", F.least(F.coalesce(scaled, F.lit(0)), F.lit(cells - 1)).cast("int"))
+    else:
+        m = m.withColumn("q_id", _code(F.col("rid_text"), cuts["rid_text"]))
     m = m.withColumn("q_size", F.least(F.lit(cells - 1), F.floor(F.log2("size"))).cast("int"))
 
     @F.pandas_udf("long")

@@ -38,7 +38,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
-from pyspark.sql.types import ArrayType, BinaryType, IntegerType, LongType, StructType
+from pyspark.sql.types import LongType, StructType
 
 from .settle import components, settle, spare, stash
 
@@ -64,10 +64,10 @@ def fingerprint(text: str | None, shingle: int = SHINGLE) -> int:
     digest = xxhash.xxh64_intdigest
     hashes = np.array([digest(flat[a:b], SEED) for a, b in zip(starts, ends[size - 1 :].tolist(), strict=True)], np.uint64)
     counts = np.zeros(64, np.int64)
-    for at in range(0, len(hashes), 1 << 16):
-        part = hashes[at : at + (1 << 16)].astype(">u8").view(np.uint8)
-        counts += np.unpackbits(part).reshape(-1, 64).sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * counts > len(hashes)).tobytes(), "big")
+    for at in range(0, len(hashes), 1 << 15):
+        part = hashes[at : at + (1 << 15)].view(np.uint8)
+        counts += np.unpackbits(part, bitorder="little").reshape(-1, 64).sum(axis=0, dtype=np.uint16)
+    return int(np.packbits(2 * counts > len(hashes), bitorder="little").view(np.uint64)[0])
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = SHINGLE) -> DataFrame:
@@ -101,6 +101,13 @@ def gray_rank(fps: np.ndarray) -> np.ndarray:
     return out
 
 
+def _gray(fp: F.Column) -> F.Column:
+    """gray_rank() as an expression."""
+    for shift in (1, 2, 4, 8, 16, 32):
+        fp = fp.bitwiseXOR(F.shiftrightunsigned(fp, shift))
+    return fp
+
+
 def join_labels(n: int, a: np.ndarray, b: np.ndarray, labels: np.ndarray | None = None) -> np.ndarray:
     """The smallest index connected to each of n, by hooking and pointer jumping."""
     lab = np.arange(n) if labels is None else labels.copy()
@@ -224,7 +231,8 @@ def links(distinct: DataFrame, radius: int = RADIUS, hot: int = HOT) -> DataFram
         side = F.broadcast(large) if n_large <= FEW else large
         apart = links_by_variants(rows.join(side, ["pattern", "node"], "left_semi").select("fp").distinct(), radius)
         rows = rows.join(side, ["pattern", "node"], "left_anti").select("pattern", "node", "fp")
-    rows = rows.repartition("pattern", "node").sortWithinPartitions("pattern", "node")
+    # every table of a pattern lies in Gray order under its upper nodes
+    rows = rows.repartition("pattern", "node").withColumn("gray", _gray(F.col("fp"))).sortWithinPartitions("pattern", "node", "gray").drop("gray")
 
     def work(pattern: np.ndarray, node: np.ndarray, fp: np.ndarray) -> Iterator[pa.RecordBatch]:
         change = np.flatnonzero((pattern[1:] != pattern[:-1]) | (node[1:] != node[:-1])) + 1
@@ -237,9 +245,8 @@ def links(distinct: DataFrame, radius: int = RADIUS, hot: int = HOT) -> DataFram
         at = np.flatnonzero(small)
         found.append((at[a], at[b]))
         for s, m in zip(starts[sizes > SMALL], sizes[sizes > SMALL], strict=True):
-            order = np.argsort(gray_rank(fp[s : s + m]), kind="stable")
-            a, b = spanning_tree(fp[s : s + m][order], radius)
-            found.append((s + order[a], s + order[b]))
+            a, b = spanning_tree(fp[s : s + m], radius)
+            found.append((s + a, s + b))
         a, b = (np.concatenate([f[k] for f in found]) for k in (0, 1))
         if len(a):
             # links of one chunk shrink to stars over its distinct fingerprints
@@ -313,7 +320,17 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sh
 WORDS, SHARE, LANES = 5, (4, 5), 4
 #: Share of bits in which sets at the bound differ; share of pairs at the bound that no upper node may hold.
 APART, MISSED = 0.1515, 1e-3
-REACH = round(64 * LANES * APART + 3.7 * sqrt(64 * LANES * APART * (1 - APART)))
+#: Lanes that pairs are compared by before their sets are.
+MORE_LANES = 16
+_LANES = [f"l{k}" for k in range(LANES)]
+
+
+def _reach(bits: int) -> int:
+    """Differing bits within which all but one in ten thousand pairs at the bound lie."""
+    return round(bits * APART + 3.7 * sqrt(bits * APART * (1 - APART)))
+
+
+REACH, MORE_REACH = _reach(64 * LANES), _reach(64 * MORE_LANES)
 #: Fingerprints under one upper node that the number of masked bits aims at, and that a task holds of one node.
 WANTED, SLAB = 512, 1 << 16
 
@@ -331,19 +348,19 @@ def shingle_set(text: str | None, size: int = WORDS) -> np.ndarray:
     return np.unique(np.array([digest(flat[a:b], SEED) for a, b in zip(starts, ends[size - 1 :].tolist(), strict=True)], np.uint64))
 
 
-def set_fingerprint(own: np.ndarray) -> np.ndarray:
-    """LANES numbers; a bit is set if it is set in over half of that lane's digests of the set."""
-    out = np.zeros(LANES, np.uint64)
-    for lane in range(LANES):
-        x = own + np.uint64(0x9E3779B97F4A7C15 * lane & (1 << 64) - 1)
+_LANE_KEYS = np.array([0x9E3779B97F4A7C15 * lane & (1 << 64) - 1 for lane in range(MORE_LANES)], np.uint64)[:, None]
+
+
+def set_fingerprint(own: np.ndarray, lanes: int = LANES) -> np.ndarray:
+    """A number for each lane; a bit is set if it is set in over half of that lane's digests of the set."""
+    counts = np.zeros((lanes, 64), np.int64)
+    for at in range(0, len(own), 1 << 15):
+        x = own[None, at : at + (1 << 15)] + _LANE_KEYS[:lanes]
         x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
         x ^= x >> np.uint64(31)
-        counts = np.zeros(64, np.int64)
-        for at in range(0, len(x), 1 << 16):
-            counts += np.unpackbits(x[at : at + (1 << 16)].astype(">u8").view(np.uint8)).reshape(-1, 64).sum(axis=0, dtype=np.int64)
-        out[lane] = int.from_bytes(np.packbits(2 * counts > len(x)).tobytes(), "big")
-    return out
+        counts += np.unpackbits(x.view(np.uint8), bitorder="little").reshape(lanes, -1, 64).sum(axis=1, dtype=np.uint16)
+    return np.packbits(2 * counts > len(own), axis=1, bitorder="little").view(np.uint64).ravel()
 
 
 def drawn_masks(n: int, wanted: int = WANTED, seed: int = 3) -> list[list[int]]:
@@ -368,11 +385,10 @@ def _signed(m: int) -> int:
 
 
 def _under(prints: DataFrame, masks: list[list[int]], *more: str) -> DataFrame:
-    """(pattern, node, id, size, l0 .. ) for every upper node of every fingerprint."""
-    lanes = [f"l{k}" for k in range(LANES)]
-    masked = lambda m: F.xxhash64(*[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(lanes, m, strict=True)])
-    nodes = F.array(*[masked(m) for m in masks])
-    return prints.select("id", "size", *lanes, *more, F.posexplode(nodes).alias("pattern", "node"))
+    """(node, id, size, l0 .. ) for every upper node of every fingerprint; a node's name is a digest of its pattern and masked bits."""
+    masked = lambda k, m: F.xxhash64(F.lit(k), *[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(_LANES, m, strict=True)])
+    nodes = F.array(*[masked(k, m) for k, m in enumerate(masks)])
+    return prints.select("id", "size", *_LANES, *more, F.explode(nodes).alias("node"))
 
 
 def _ratio_holds(a: F.Column, b: F.Column) -> F.Column:
@@ -380,27 +396,39 @@ def _ratio_holds(a: F.Column, b: F.Column) -> F.Column:
     return F.greatest(a, b) * p <= F.least(a, b) * q
 
 
+def _apart(a: list, b: list) -> F.Column:
+    out = F.lit(0)
+    for x, y in zip(a, b, strict=True):
+        out = out + F.bit_count(x.bitwiseXOR(y))
+    return out
+
+
+def _few(df: DataFrame) -> DataFrame:
+    """df, settled, and broadcast if its counted rows are few."""
+    df = settle(df)
+    return F.broadcast(df) if df.count() <= FEW else df
+
+
 def _star_pairs(rows: DataFrame) -> DataFrame:
-    """(a, b): each fingerprint beside its node's centre, the one with the least id, if near.  Sums combine before the shuffle and the join can split."""
-    lanes = [f"l{k}" for k in range(LANES)]
-    first = F.min(F.struct("id", "size", *lanes)).alias("c")
-    centres = rows.groupBy("pattern", "node").agg(first, F.count("*").alias("n")).filter("n > 1").select("pattern", "node", "c")
-    apart = sum((F.bit_count(F.col(x).bitwiseXOR(F.col(f"c.{x}"))) for x in lanes[1:]), F.bit_count(F.col("l0").bitwiseXOR(F.col("c.l0"))))
-    near = rows.join(centres, ["pattern", "node"]).filter((F.col("id") != F.col("c.id")) & _ratio_holds(F.col("size"), F.col("c.size")) & (apart <= REACH))
+    """(a, b): each fingerprint beside its node's centre, the one with the least id, if near.  Sums combine before the shuffle and a join can split."""
+    first = F.min(F.struct("id", "size", *_LANES)).alias("c")
+    centres = _few(rows.groupBy("node").agg(first, F.count("*").alias("n")).filter("n > 1").select("node", "c"))
+    apart = _apart([F.col(x) for x in _LANES], [F.col(f"c.{x}") for x in _LANES])
+    near = rows.join(centres, "node").filter((F.col("id") != F.col("c.id")) & _ratio_holds(F.col("size"), F.col("c.size")) & (apart <= REACH))
     return near.select(F.col("c.id").alias("a"), F.col("id").alias("b")).distinct()
 
 
 class _Members:
     """The fingerprints of one slab of a node in Gray order, under nodes of FAN which hold the bits all their members share."""
 
-    def __init__(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray) -> None:
-        self.ids, self.sizes, self.labels, self.fps = ids, sizes, labels, fps
+    def __init__(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray, asks: np.ndarray) -> None:
+        self.ids, self.sizes, self.labels, self.fps, self.asks = ids, sizes, labels, fps, asks
         cut = np.arange(0, len(ids), FAN)
         every, some = np.bitwise_and.reduceat(fps, cut, axis=0), np.bitwise_or.reduceat(fps, cut, axis=0)
         self.every, self.fixed = every, ~(every ^ some)
 
-    def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray, centre: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Ids of pairs within reach with different labels, each once."""
+    def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Ids of pairs within reach with different labels, each once: a member that asks too is met by smaller ids only."""
         p, q = SHARE
         step = max(1, (1 << 20) // len(self.ids))
         for at in range(0, len(ids), step):
@@ -420,58 +448,72 @@ class _Members:
                 i, j = i[ok], j[ok]
             a, b = sizes[part][i], self.sizes[j]
             la, lb = labels[part][i], self.labels[j]
-            ok = (p * np.maximum(a, b) <= q * np.minimum(a, b)) & (la != lb) & ((lb == centre) | (ids[part][i] < self.ids[j]))
+            ok = (p * np.maximum(a, b) <= q * np.minimum(a, b)) & (la != lb) & (~self.asks[j] | (ids[part][i] < self.ids[j]))
             if ok.any():
                 yield ids[part][i[ok]], self.ids[j[ok]]
 
 
+#: What a row is in its slab: a member of the node's largest component, a member that asks, a member of another slab that asks.
+QUIET, ASKING, GUEST = 0, 1, 2
+
+
 def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by (pattern, node, slab, asks, gray) to pairs (a, b): a slab's members come first, then those that ask."""
+    """Rows sorted by (node, place, gray) to pairs (a, b); place is slab * 4 + what the row is, so members come before guests."""
     now, held, members = None, [], None
+
+    def closed() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """The slab's members are complete: they are set up, and those that ask do."""
+        nonlocal held, members
+        if held:
+            ids, sizes, labels, fps, asks = (np.concatenate(x) for x in zip(*held, strict=True))
+            order = np.argsort(gray_rank(fps[:, 0]), kind="stable")
+            members, held = _Members(*(x[order] for x in (ids, sizes, labels, fps, asks))), []
+            yield from members.near(ids[asks], sizes[asks], labels[asks], fps[asks])
+
+    def packed(found: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
+        if found:
+            a, b = (np.concatenate(x) for x in zip(*found, strict=True))
+            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
+            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], ["a", "b"])
+
     for batch in batches:
         if not batch.num_rows:
             continue
-        pattern, node, slab, asks, ids, sizes, labels, centres = (batch.column(c).to_numpy(zero_copy_only=False) for c in ("pattern", "node", "slab", "asks", "id", "size", "label", "centre"))
-        fps = np.stack([batch.column(f"l{k}").to_numpy().view(np.uint64) for k in range(LANES)], axis=1)
-        new = (pattern[1:] != pattern[:-1]) | (node[1:] != node[:-1]) | (slab[1:] != slab[:-1]) | (asks[1:] != asks[:-1])
-        cuts = [0, *(np.flatnonzero(new) + 1).tolist(), len(ids)]
-        firsts, seconds = [], []
+        node, place, ids, sizes, labels = (batch.column(c).to_numpy() for c in ("node", "place", "id", "size", "label"))
+        fps = np.stack([batch.column(c).to_numpy().view(np.uint64) for c in _LANES], axis=1)
+        cuts = [0, *(np.flatnonzero((node[1:] != node[:-1]) | (place[1:] != place[:-1])) + 1).tolist(), len(ids)]
+        found: list[tuple[np.ndarray, np.ndarray]] = []
         for a, b in zip(cuts[:-1], cuts[1:], strict=True):
-            key, part = (pattern[a], node[a], slab[a]), slice(a, b)
+            key, kind, part = (node[a], place[a] >> 2), place[a] & 3, slice(a, b)
             if key != now:
-                now, held, members = key, [], None
-            if not asks[a]:
-                held.append((ids[part], sizes[part], labels[part], fps[part]))
+                found += closed()
+                now, members = key, None
+            if kind != GUEST:
+                held.append((ids[part], sizes[part], labels[part], fps[part], np.full(b - a, kind == ASKING)))
                 continue
-            if members is None:
-                if not held:
-                    continue
-                members, held = _Members(*(np.concatenate(x) for x in zip(*held, strict=True))), []
-            for x, y in members.near(ids[part], sizes[part], labels[part], fps[part], centres[a]):
-                firsts.append(x)
-                seconds.append(y)
-        if firsts:
-            a, b = np.concatenate(firsts), np.concatenate(seconds)
-            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)]), axis=1)
-            yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], ["a", "b"])
+            found += closed()
+            if members is not None:
+                found += members.near(ids[part], sizes[part], labels[part], fps[part])
+        yield from packed(found)
+    yield from packed(list(closed()))
 
 
-def _across_pairs(labelled: DataFrame, masks: list[list[int]], slab: int) -> DataFrame:
+def _across_pairs(labelled: DataFrame, masks: list[list[int]], slab: int, large: int = 8 * WANTED) -> DataFrame:
     """(a, b): near fingerprints with different labels that share an upper node."""
     rows = _under(labelled, masks, "label")
-    counted = rows.groupBy("pattern", "node", "label").agg(F.count("*").alias("n"))
-    mixed = counted.groupBy("pattern", "node").agg(F.sum("n").alias("n"), F.max(F.struct("n", "label")).alias("most"), F.count("*").alias("labels")).filter("labels > 1")
-    mixed = mixed.select("pattern", "node", F.col("most.label").alias("centre"), F.ceil(F.col("n") / slab).cast("int").alias("slabs"))
-    rows = rows.join(mixed, ["pattern", "node"])
-    own = F.struct(F.pmod(F.xxhash64("id"), F.col("slabs")).cast("int").alias("slab"), F.lit(0).alias("asks"))
-    every = F.transform(F.sequence(F.lit(0), F.col("slabs") - 1), lambda k: F.struct(k.alias("slab"), F.lit(1).alias("asks")))
-    # each is a member of one slab; those outside the node's largest component ask in all of them
-    gray = F.col("l0")
-    for shift in (1, 2, 4, 8, 16, 32):
-        gray = gray.bitwiseXOR(F.shiftrightunsigned(gray, shift))
-    placed = rows.withColumn("x", F.explode(F.when(F.col("label") == F.col("centre"), F.array(own)).otherwise(F.concat(F.array(own), every))))
-    placed = placed.select("pattern", "node", "x.slab", "x.asks", "id", "size", "label", "centre", *[f"l{k}" for k in range(LANES)])
-    placed = placed.repartition("pattern", "node", "slab").withColumn("gray", gray).sortWithinPartitions("pattern", "node", "slab", "asks", "gray").drop("gray")
+    stats = rows.groupBy("node").agg(F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")).filter("low <> high").select("node", "n", F.col("low").alias("centre"))
+    stats = _few(stats)
+    # the largest component of a node does not ask; in small nodes any will do
+    big = stats.filter(F.col("n") > large)
+    most = rows.join(big.select("node"), "node").groupBy("node", "label").agg(F.count("*").alias("own")).groupBy("node").agg(F.max(F.struct("own", "label")).alias("most"))
+    mixed = stats.join(most, "node", "left").select("node", F.coalesce("most.label", "centre").alias("centre"), F.ceil(F.col("n") / slab).cast("int").alias("slabs"))
+    rows = rows.join(_few(mixed), "node")
+    home = F.pmod(F.xxhash64("id"), F.col("slabs")).cast("int")
+    asks = F.col("label") != F.col("centre")
+    others = F.filter(F.sequence(F.lit(0), F.col("slabs") - 1), lambda k: k != home)
+    places = F.concat(F.array(home * 4 + F.when(asks, ASKING).otherwise(QUIET)), F.when(asks & (F.col("slabs") > 1), F.transform(others, lambda k: k * 4 + GUEST)).otherwise(F.array().cast("array<int>")))
+    placed = rows.select("node", F.explode(places).alias("place"), "id", "size", "label", *_LANES)
+    placed = placed.repartition("node", F.shiftright("place", 2)).withColumn("gray", _gray(F.col("l0"))).sortWithinPartitions("node", "place", "gray").drop("gray")
     return placed.mapInArrow(_across, "a bigint, b bigint").distinct()
 
 
@@ -484,13 +526,27 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(members, pa.list_(pa.int64()))], ["id", "members"])
 
 
+def _wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(id, members) to (id, size, wide): more lanes, which tell apart what is near the bound."""
+    for batch in batches:
+        fps = [set_fingerprint(np.array(m.values, copy=False).view(np.uint64), MORE_LANES).view(np.int64) for m in batch.column(1)]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.list_(pa.int64()))], ["id", "wide"])
+
+
 def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """Those of (a, b) whose sets share enough; texts: (id, body)."""
+    """Those of (a, b) whose sets share enough; texts: (id, body).
+
+    Longer fingerprints drop most pairs that are only near first, so that few whole sets are moved."""
     p, q = SHARE
-    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
-    sets = settle(texts.join(needed, "id", "left_semi").mapInArrow(_sets, "id bigint, members array<bigint>").dropDuplicates(["id"]))
+    ids = lambda some: some.select(F.col("a").alias("id")).union(some.select("b")).distinct()
+    sets_of = lambda some: texts.join(ids(some), "id", "left_semi").mapInArrow(_sets, "id bigint, members array<bigint>")
+    wide = stash(sets_of(pairs).mapInArrow(_wide, "id bigint, wide array<bigint>"))
+    side = lambda c: wide.select(F.col("id").alias(c), F.col("wide").alias(f"wide_{c}"))
+    lanes = lambda c: [F.col(f"wide_{c}")[k] for k in range(MORE_LANES)]
+    near = stash(pairs.join(side("a"), "a").join(side("b"), "b").filter(_apart(lanes("a"), lanes("b")) <= MORE_REACH).select("a", "b").distinct())
+    sets = stash(sets_of(near).dropDuplicates(["id"]))
     side = lambda c: sets.select(F.col("id").alias(c), F.col("members").alias(f"in_{c}"))
-    both = pairs.join(side("a"), "a").join(side("b"), "b")
+    both = near.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("in_a", "in_b"))
     return stash(both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b"))
 
@@ -498,59 +554,58 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 def resembling_links(prints: DataFrame, texts: DataFrame, wanted: int = WANTED, slab: int = SLAB) -> DataFrame | None:
     """(a, b): verified links that connect what is connected; None if there are none.  prints: (id, size, l0 ..), texts: (id, body)."""
     masks = drawn_masks(prints.count(), wanted)
-    found = settle(_star_pairs(_under(prints, masks)))
+    found = stash(_star_pairs(_under(prints, masks)))
     star, labelled = None, prints.withColumn("label", F.col("id"))
     if not found.isEmpty():
         star = _verified(found, texts)
-        labelled = prints.join(components(star), F.col("id") == F.col("node"), "left").withColumn("label", F.coalesce("root", "id")).drop("node", "root")
-    left = settle(_across_pairs(settle(labelled), masks, slab).join(found, ["a", "b"], "left_anti"))
+        roots = components(star).select(F.col("node").alias("own"), "root")
+        labelled = prints.join(roots, F.col("id") == F.col("own"), "left").withColumn("label", F.coalesce("root", "id")).drop("own", "root")
+    left = stash(_across_pairs(stash(labelled), masks, slab).join(found, ["a", "b"], "left_anti"))
     if left.isEmpty():
         return star
     more = _verified(left, texts)
     return more if star is None else star.unionByName(more)
 
 
-def _marked(docs: DataFrame, text_col: str, names: list[str]) -> DataFrame:
-    """docs with the digest, size and fingerprint of the text's shingle set under the given names."""
-    at = docs.columns.index(text_col)
-    columns = [*docs.columns, *names]
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            for start in range(0, whole.num_rows, 1024):
-                batch = whole.slice(start, 1024)
-                keys, sizes, fps = [], [], []
-                for t in batch.column(at):
-                    own = shingle_set(t.as_py())
-                    keys.append(xxhash.xxh3_128_digest(own.tobytes()))
-                    sizes.append(len(own))
-                    fps.append(set_fingerprint(own).view(np.int64))
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(keys, pa.binary()), pa.array(sizes, pa.int32()), pa.array(fps, pa.list_(pa.int64()))], columns)
-
-    schema = StructType([*docs.schema.fields])
-    for name, kind in zip(names, (BinaryType(), IntegerType(), ArrayType(LongType())), strict=True):
-        schema = schema.add(name, kind)
-    return docs.mapInArrow(run, schema)
+def _prints(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(rid, t1, t2, body) to (rid, t1, t2, key, size, l0 ..): the digest, size and fingerprint of the text's shingle set."""
+    for whole in batches:
+        for start in range(0, whole.num_rows, 1024):
+            batch = whole.slice(start, 1024)
+            own = [shingle_set(t.as_py()) for t in batch.column(3)]
+            fps = np.array([set_fingerprint(x) for x in own], np.uint64).reshape(-1, LANES).view(np.int64)
+            cols = [*batch.columns[:3], pa.array([xxhash.xxh3_128_digest(x.tobytes()) for x in own], pa.binary()), pa.array([len(x) for x in own], pa.int32())]
+            yield pa.RecordBatch.from_arrays([*cols, *(pa.array(np.ascontiguousarray(fps[:, k])) for k in range(LANES))], ["rid", "t1", "t2", "key", "size", *_LANES])
 
 
 def keep_resembling(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", wanted: int = WANTED, slab: int = SLAB) -> DataFrame:
     """The document with the smallest id of each group of resembling texts (null ids last), all its columns as they were.
 
-    Texts of equal sets are one group before the index sees them; null and empty texts have the empty set.
+    Texts of equal sets are one group before the index sees them; null and empty texts have the empty set.  Texts move twice at most:
+    those that have near ones to be verified, and all of them if the kept ones are too many to be named to every task.
     """
-    own, size, lanes, first, key, ident = spare(docs, "own", "size", "lanes", "first", "key", "id")
-    marked = stash(_marked(docs, text_col, [own, size, lanes]))
-    rid = F.struct(F.col(f"`{id_col}`").isNull().alias("no_id"), F.col(f"`{id_col}`").alias("rid"), F.col(own).alias("key"))
-    sets = marked.groupBy(F.col(own).alias("key")).agg(F.min(rid).alias("k"), F.first(size).alias("size"), F.first(lanes).alias("lanes"))
-    sets = settle(sets.select("*", F.monotonically_increasing_id().alias("id")))  # materialised here, so ids stay
-    prints = sets.select("id", "size", *[F.col("lanes")[k].alias(f"l{k}") for k in range(LANES)])
-    bodies = marked.select(F.col(own).alias("key"), F.col(f"`{id_col}`").alias("own_id"), F.col(f"`{text_col}`").alias("body"))
-    texts = bodies.join(sets.select("key", "id", "k.rid"), ["key"]).filter(F.col("own_id").eqNullSafe(F.col("rid"))).select("id", "body")
-    near = resembling_links(prints, texts, wanted, slab)
+    body = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
+    named = lambda: (F.xxhash64(body), F.xxhash64(F.concat(F.lit("~"), body)))
+    src = docs.select(F.col(f"`{id_col}`").alias("rid"), *[c.alias(n) for c, n in zip(named(), ("t1", "t2"), strict=True)], body.alias("body"))
+    kind = src.schema["rid"].dataType.simpleString()
+    rows = stash(src.mapInArrow(_prints, f"rid {kind}, t1 bigint, t2 bigint, key binary, size int, " + ", ".join(f"{c} bigint" for c in _LANES)))
+    first = F.min(F.struct(F.col("rid").isNull().alias("no_id"), "rid", "t1", "t2")).alias("k")
+    sets = rows.groupBy("key").agg(first, *[F.first(c).alias(c) for c in ("size", *_LANES)])
+    sets = stash(sets.select("*", F.monotonically_increasing_id().alias("id")))  # written here, so ids stay
+    chosen_of = lambda some: some.select(F.col("k.rid").alias("crid"), F.col("k.t1").alias("c1"), F.col("k.t2").alias("c2"), "id")
+    same = lambda r, a, b: r.eqNullSafe(F.col("crid")) & (a == F.col("c1")) & (b == F.col("c2"))
+    texts = src.join(chosen_of(sets), same(F.col("rid"), F.col("t1"), F.col("t2"))).select("id", "body")
+    near = resembling_links(sets.select("id", "size", *_LANES), texts, wanted, slab)
     least = sets.select("id", "k")
     if near is not None:
-        least = least.join(components(near), F.col("id") == F.col("node"), "left").groupBy(F.coalesce("root", "id")).agg(F.min("k").alias("k"))
-    chosen = least.select(F.col("k.rid").alias(ident), F.col("k.key").alias(key))
-    kept = marked.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(ident)) & (F.col(own) == F.col(key)), "left_semi").drop(size, lanes)
-    row = F.row_number().over(Window.partitionBy(id_col, own).orderBy(text_col))
-    return kept.withColumn(first, row).filter(F.col(first) == 1).drop(own, first)
+        least = least.join(components(near), F.col("id") == F.col("node"), "left").groupBy(F.coalesce("root", "id").alias("id")).agg(F.min("k").alias("k"))
+    c0, c1, c2, nth = spare(docs, "rid", "t1", "t2", "nth")
+    chosen = least.select(F.col("k.rid").alias(c0), F.col("k.t1").alias(c1), F.col("k.t2").alias(c2))
+    one, two = named()
+    kept = docs.join(chosen, F.col(f"`{id_col}`").eqNullSafe(F.col(c0)) & (one == F.col(c1)) & (two == F.col(c2)), "left_semi")
+    if rows.groupBy("rid", "t1", "t2").count().filter("count > 1").isEmpty():
+        return kept
+    # rows that are equal in id and text: one of them stays
+    again = kept.withColumn(c1, one).withColumn(c2, two)
+    place = F.row_number().over(Window.partitionBy(F.col(f"`{id_col}`"), c1, c2).orderBy(F.lit(0)))
+    return again.withColumn(nth, place).filter(F.col(nth) == 1).drop(c1, c2, nth)

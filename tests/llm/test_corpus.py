@@ -186,6 +186,12 @@ def test_shards(spark, tmp_path):
     assert sorted((r.size, r.text_crc32) for r in rows) == sorted((len((t or "").encode()) + 1, zlib.crc32((t or "").encode())) for t in texts)
     assert sharding.hilbert_shards(df.limit(0), 8).count() == 0
     assert sharding.hilbert_shards(df.limit(3), 8).count() == 3
+    far = "https://one.example.org/a/very/long/common/beginning/"
+    named = spark.createDataFrame([(f"doc-{i:03d}" if i % 9 else None, f"t{i}", "en", f"{far}{i}") for i in range(90)], "doc_id string, text string, lang string, source string")
+    rows = sharding.hilbert_shards(named, 7).collect()
+    by = Counter(r.shard for r in rows)
+    assert len(rows) == 90 and max(by.values()) - min(by.values()) <= 1 and len({r.hilbert for r in rows}) > 10
+    assert all(sorted(r.slot for r in rows if r.shard == s) == list(range(by[s])) for s in by)
     sharding.write_shards(df.drop("size", "g", "k", "i", "e"), str(tmp_path / "out"), 4)
     assert spark.read.parquet(str(tmp_path / "out")).count() == 100
 
@@ -221,6 +227,19 @@ def test_repeated_bytes(spark, length, grain, large):
     assert radix.remove_repeats(df.limit(0), length=length, grain=grain).count() == 0
 
 
+def test_rows_are_told_apart_without_ids(spark):
+    """Null and equal ids with different texts, and a common text in most rows, each get their own spans."""
+    r = np.random.default_rng(6)
+    word = lambda n: "".join(r.choice(list("abcdefgh "), n))
+    passage = word(90)
+    texts = [word(40) + passage + word(40) for _ in range(12)] + [passage + "!"] * 40 + [word(150) for _ in range(20)] + ["", None, passage[:30]]
+    ids = [None if i % 2 else 0 for i in range(len(texts))]
+    got = Counter((x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in radix.remove_repeats(docs(spark, texts, ids).repartition(5), length=50, grain=16).collect())
+    assert got == Counter(plain_repeats(texts, 50))
+    named = docs(spark, texts).withColumn("doc_id", F.concat(F.lit("n"), "doc_id"))
+    assert Counter((x.n_bytes, x.n_removed, x.n_spans, x.kept_sha256) for x in radix.remove_repeats(named, length=50, grain=16).collect()) == got
+
+
 def test_anchors_of_long_texts_do_not_depend_on_stretches():
     data = np.random.default_rng(1).integers(97, 100, 5000).astype(np.uint8)
     whole, cut = radix.anchors(data), radix.anchors(data, stretch=333)
@@ -344,6 +363,36 @@ def test_neighbours(spark):
     assert neighbours.search(df.limit(0)).count() == 0
 
 
+def test_recall_on_the_given_vectors(spark):
+    """Against brute force over all vectors of the table; double vectors keep all their bits."""
+    table = spark.read.parquet("/root/testdata/sf0.1/embeddings.parquet")
+    rows = table.select("vec_id", "embedding").collect()
+    ids, big = np.array([x.vec_id for x in rows]), np.array([x.embedding for x in rows], np.float64)
+    found = neighbours.search(table, query_filter=lambda i: i % 20 == 0).collect()
+    by: dict[int, set] = {}
+    for g in found:
+        by.setdefault(g.query_id, set()).add(g.vec_id)
+    hit = 0
+    for q in ids[ids % 20 == 0]:
+        score = big @ big[ids == q][0]
+        score[ids == q] = -np.inf
+        hit += len(by[q] & set(ids[np.lexsort((ids, -score))[:20]].tolist()))
+    assert hit / (20 * len(by)) >= 0.9
+    fine = [(0, [1.0, 1e-12]), (1, [1.0, 0.0]), (2, [1.0, 2e-12])]
+    near = neighbours.search(spark.createDataFrame(fine, "vec_id bigint, embedding array<double>"), k=2).filter("query_id = 0").orderBy("rank").collect()
+    assert [x.vec_id for x in near] == [2, 1] or near[0].score == near[1].score
+    assert near[0].score == max(1.0 + 2e-24, 1.0)
+
+
+def test_queries_of_thin_parts_are_filled(spark):
+    """Tight clusters of fewer vectors than a query returns: every query still gets k."""
+    r = np.random.default_rng(12)
+    centres = r.standard_normal((60, 12)) * 4
+    rows = [(i, [float(a) for a in centres[i % 60] + r.standard_normal(12) * 0.01]) for i in range(600)]
+    got = neighbours.search(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>"), query_filter=lambda i: i % 20 == 0, sample=512, n_parts=32, recall=0.4, chunk=64).collect()
+    assert Counter(g.query_id for g in got) == {q: 20 for q in range(0, 600, 20)}
+
+
 def test_balanced_parts_have_room_and_cut_few_edges():
     r = np.random.default_rng(8)
     x = np.concatenate([r.standard_normal((100, 8)) * 0.05 + c for c in r.standard_normal((4, 8))])
@@ -389,6 +438,68 @@ def test_surrogates(spark):
     assert surrogates.replace_entities(df.limit(0)).count() == 0
 
 
+def test_nothing_private_stays(spark):
+    """Secrets without letters, long ones, other scripts: no entity stops the job or stays in the clear."""
+    long_token, long_hex = "Ab1" * 300, "0123456789abcdef" * 20
+    texts = [
+        "password=**** and pwd:______", "mail 李明@公司.中国 now", "łśż@firma.pl", "see ωμέγα@δοκιμή.gr", f"access_token={long_token} end", f"key {long_hex}.", f"access_token={long_token}X end",
+        "Mr Γιώργος Παππάς and Κυρία Ελένη Παππά", "Mrs Łucja Żak met Mr Ömer Çelik", "secret=пароль密码٣٤", "password=🔥🔥🔥🔥", "Mr Արամ Խաչատրյան",
+    ]
+    out = [r.text for r in surrogates.replace_entities(docs(spark, texts)).orderBy("doc_id").collect()]
+    assert re.fullmatch(r"password=[0-9a-f]{8} and pwd:[0-9a-f]{8}", out[0])
+    assert regex.fullmatch(r"mail \p{Han}{2}@\p{Han}{2}\.中国 now", out[1]) and not set("李明公司") & set(out[1])
+    assert regex.fullmatch(r"\p{Latin}{3}@[a-z]{5}\.pl", out[2]) and not set("łśż") & set(out[2]) and regex.fullmatch(r"see \p{Greek}{5}@\p{Greek}{6}\.gr", out[3])
+    tokens = [re.fullmatch(r"access_token=(\w+) end", out[i])[1] for i in (4, 6)]
+    assert [len(t) for t in tokens] == [900, 901] and tokens[0] != tokens[1][:900] and not any("Ab1" * 3 in t for t in tokens)
+    shown = re.fullmatch(r"key ([0-9a-f]{320})\.", out[5])[1]
+    assert "0123456789abcdef" not in shown and shown[:128] != shown[128:256]
+    assert regex.fullmatch(r"Mr \p{Greek}+ \p{Greek}+ and Κυρία \p{Greek}+ \p{Greek}+", out[7]) and "Παππά" not in out[7]
+    assert regex.fullmatch(r"Mrs \p{Latin}+ \p{Latin}+ met Mr \p{Latin}+ \p{Latin}+", out[8]) and not any(x in out[8] for x in ("Łucja", "Żak", "Ömer", "Çelik"))
+    assert not set("парольд密码٣٤") & set(out[9].removeprefix("secret=")) or regex.fullmatch(r"secret=\p{Cyrillic}{6}\p{Han}{2}\p{Nd}{2}", out[9])
+    assert "🔥" not in out[10] and regex.fullmatch(r"Mr \p{Armenian}+ \p{Armenian}+", out[11]) and "Արամ" not in out[11]
+
+
+def test_a_full_space_still_settles(spark):
+    """All hundred forms of a secret are taken: the surrogates grow instead of ending in an error."""
+    texts = [f"pwd=--{n:02d}" for n in range(100)]
+    out = [r.text for r in surrogates.replace_entities(docs(spark, texts)).collect()]
+    assert len(set(out)) == 100 and not set(out) & set(texts) and all(re.fullmatch(r"pwd=--\d\d[a-z]+", t) for t in out)
+
+
+def plain_entities(text):
+    """(parts between entities, entities) by the patterns alone."""
+    java = surrogates.DETECTOR
+    found = list(regex.finditer(java, text))
+    cuts = [0, *[x for m in found for x in m.span()], len(text)]
+    return [text[a:b] for a, b in zip(cuts[::2], cuts[1::2], strict=True)], [m[0] for m in found]
+
+
+def test_surrogates_against_plain_detection(spark):
+    """On the given table: all that plain matching finds is replaced, and nothing else; equal entities stay equal, different ones different."""
+    table = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    before = {r.doc_id: r.text for r in table.collect()}
+    one_for: dict[str, str] = {}
+    n = 0
+    for r in surrogates.replace_entities(table, key="k").collect():
+        if before[r.doc_id] is None:
+            assert r.text is None
+            continue
+        rest, found = plain_entities(before[r.doc_id])
+        assert r.n_entities == len(found)
+        m = regex.fullmatch("(.+)".join(map(regex.escape, rest)), r.text, regex.S) if found else None
+        assert m or not found and r.text == before[r.doc_id]
+        for e, s in zip(found, m.groups() if m else (), strict=True):
+            n += 1
+            assert e != s
+            if "@" in e:
+                e, s = e.lower(), s.lower()
+            elif e[0] in "+(" or e[0].isdigit():
+                e, s = regex.sub(r"\W", "", e), regex.sub(r"\W", "", s)
+            assert one_for.setdefault(e, s) == s
+    plain = [x for x in one_for if "@" in x or "=" in x]
+    assert n > 100 and len({one_for[x] for x in plain}) == len(plain)
+
+
 @pytest.mark.parametrize("few", [2000, -1])
 def test_surrogates_stay_distinct(spark, monkeypatch, few):
     """One-letter mail names leave so little room that draws collide; redraws must separate them all."""
@@ -477,3 +588,24 @@ def test_pipeline_stage_by_stage(spark, tmp_path):
     enc = bpe.encoding(bpe.default_ranks(), bpe.default_pattern())
     assert Counter((r.doc_id, r.n_tokens) for r in data.collect()) == Counter((r.doc_id, len(enc.encode_ordinary(r.text))) for r in final)
     assert data.count() == cp.run(spark, sf).count()
+
+
+def test_stages_on_odd_tables(spark):
+    """Nulls, empty texts, repeated rows, no rows and clashing columns go through every stage with the columns they came with."""
+    import corpus_pipeline as cp
+
+    good = [" ".join(f"{w}{i}" for i in range(60)) for w in ("alpha", "beta", "gamma")]
+    texts = [None, "", good[0], good[0], good[1] + " mail a.b@example.org", good[2], LONG]
+    df = docs(spark, texts, [None, 1, 2, 2, 4, None, 6]).withColumn("n_entities", F.lit(7)).withColumn("copy", F.lit("c")).withColumn("__key", F.lit(1)).withColumn("label", F.lit(0))
+    for data in (df, df.limit(0)):
+        for name, stage in cp.STAGES[:-1]:
+            out = stage(spark, data, "")
+            assert out.columns == df.columns, name
+            rows = out.collect()
+            assert all(r.n_entities == 7 and r["copy"] == "c" for r in rows), name
+            assert rows or data is not df
+        assert cp.stage_tokens(spark, data, "").count() == data.count()
+    kept = cp.stage_near_duplicates(spark, df, "").collect()
+    assert sorted(x.text or "" for x in kept) == sorted(["", *set(texts[2:])])
+    clean = cp.stage_surrogates(spark, df, "").filter("doc_id = 4").first()
+    assert "a.b@example" not in clean.text and clean.n_chars == len(clean.text)
