@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from ..catalog import BROADCAST_ROWS, FactAccess, FactCatalog, column
+from ..catalog import BROADCAST_ROWS, FactAccess, FactCatalog, column, paired
 from ..engine import apply_steps
 from ..lang import Atom, Rule, RuleSet, Var, parse_rules
 from ..pattern import Pattern
@@ -50,14 +50,27 @@ def needed(rules: RuleSet, pred: str) -> RuleSet:
     return RuleSet(tuple(r for r in rules.rules if r.head.pred in own))
 
 
-def asked(query: str | Pattern, seeds: list[tuple] | None) -> tuple[Pattern, list[tuple]]:
+def asked(query: str | Pattern, seeds: DataFrame | list[tuple] | None) -> tuple[Pattern, DataFrame | list[tuple]]:
     pattern, values = Pattern.parse(query) if isinstance(query, str) else (query, {})
     if pattern.given and seeds is None:
         seeds = [tuple(values[v] for v in pattern.given_vars)]
-    return pattern, seeds or []
+    return pattern, [] if seeds is None else seeds
 
 
-def select(df: DataFrame, pattern: Pattern, seeds: list[tuple], types: list[T.DataType]) -> DataFrame:
+def seed_frame(spark: SparkSession, seeds: DataFrame | list[tuple], fields: list[tuple[str, T.DataType]], order: list[int] | None = None) -> DataFrame:
+    """The seeds' values at the places of `order` under the given names; a DataFrame of seeds never comes to the driver."""
+    order = list(range(len(fields))) if order is None else order
+    if isinstance(seeds, DataFrame):
+        return seeds.select(*[F.col(f"`{seeds.columns[k]}`").cast(t).alias(n) for k, (n, t) in zip(order, fields, strict=True)]).dropna().distinct()
+    return spark.createDataFrame([tuple(s[k] for k in order) for s in seeds], T.StructType([T.StructField(n, t) for n, t in fields]))
+
+
+def sized(df: DataFrame) -> DataFrame:
+    """df, to be broadcast if it has few rows (counted, as far as needed)."""
+    return F.broadcast(df) if df.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS else df
+
+
+def select(df: DataFrame, pattern: Pattern, seeds: DataFrame | list[tuple], types: list[T.DataType]) -> DataFrame:
     """Rows of a relation (a0, a1, ...) that match the pattern and its seeds, a column per variable."""
     first: dict[Var, int] = {}
     for i, t in enumerate(pattern.atoms[0].terms):
@@ -67,8 +80,8 @@ def select(df: DataFrame, pattern: Pattern, seeds: list[tuple], types: list[T.Da
             first[t] = i
     df = df.select(*[F.col(f"a{i}").alias(v.name) for v, i in first.items()])
     if pattern.given:
-        schema = T.StructType([T.StructField(v.name, types[first[v]]) for v in pattern.given_vars])
-        df = df.join(F.broadcast(df.sparkSession.createDataFrame(seeds, schema)), schema.names, "left_semi")
+        fields = [(v.name, types[first[v]]) for v in pattern.given_vars]
+        df = df.join(sized(seed_frame(df.sparkSession, seeds, fields)), [n for n, _ in fields], "left_semi")
     return df.distinct()
 
 
@@ -118,10 +131,7 @@ class Fixpoint:
                 frame = apply_steps(F.broadcast(facts) if source is not None and source[1] <= BROADCAST_ROWS and rest else facts, ready, self.access)
             else:
                 on = [column(v) for v in atom.vars if v in known]
-                if on:
-                    frame = frame.join(facts, on)
-                else:
-                    frame = frame.withColumn("k_", F.lit(0)).join(facts.withColumn("k_", F.lit(0)), "k_").drop("k_")
+                frame = frame.join(facts, on) if on else paired(frame, facts, False)
             known |= set(atom.vars)
             frame = apply_steps(frame, PlanTree._ready(waiting, known), self.access)
         return frame.select(*[F.col(column(v)).cast(t).alias(f"a{i}") for i, (v, t) in enumerate(zip(rule.head.terms, self.program.types[rule.head.pred], strict=True))])
@@ -253,8 +263,7 @@ def lfp_pushed(spark: SparkSession, rules, catalog: FactCatalog, query, seeds=No
     catalog = catalog.copy()
     types = analyze(own, catalog.schemas()).types[pattern.pred]
     order = [pattern.given_vars.index(pattern.atoms[0].terms[i]) for i in given]
-    schema = T.StructType([T.StructField(f"a{k}", types[i]) for k, i in enumerate(given)])
-    catalog.add("start_", spark.createDataFrame([tuple(s[k] for k in order) for s in seeds], schema))
+    catalog.add("start_", seed_frame(spark, seeds, [(f"a{k}", types[i]) for k, i in enumerate(given)], order))
     pushed = []
     for r in own.rules:
         exits = not any(a.pred in own.derived for a in r.body)
@@ -292,9 +301,13 @@ def relevant_fact_expansion(spark: SparkSession, rules, catalog: FactCatalog, qu
         one = lambda df: F.array(*[F.col(c).cast("string") for c in df.columns])
         facts = {p: catalog.facts(p, program.types[p]) for p in names}
         reached = Held(spark, T.StructType([T.StructField("c", T.StringType())]))
-        front = spark.createDataFrame([(str(x),) for s in seeds for x in s], "c string").distinct()
+        if isinstance(seeds, DataFrame):
+            front = seeds.select(F.explode(F.array(*[F.col(f"`{c}`").cast("string") for c in seeds.columns])).alias("c")).dropna().distinct()
+        else:
+            front = spark.createDataFrame([(str(x),) for s in seeds for x in s], "c string").distinct()
         while True:
-            new = front.join(F.broadcast(reached.frame()) if reached.count else front.limit(0), "c", "left_anti")
+            old = reached.frame() if reached.count else front.limit(0)
+            new = front.join(F.broadcast(old) if reached.count <= BROADCAST_ROWS else old, "c", "left_anti")
             d = settler.run([{"c": new}])["c"]
             if not d.count:
                 break

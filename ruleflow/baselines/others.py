@@ -11,14 +11,14 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ..api import Engine
-from ..catalog import BROADCAST_ROWS, FactAccess, FactCatalog, column
+from ..catalog import BROADCAST_ROWS, FactAccess, FactCatalog, column, paired
 from ..engine import EvalConfig, apply_steps, templates
 from ..lang import Var
 from ..pattern import Pattern
 from ..program import Program, analyze
 from ..store import Held, Settler, union
 from ..tree import compile_plan
-from .fixpoint import BaselineResult, Fixpoint, NotApplicable, as_rules, asked, invariant_positions, needed
+from .fixpoint import BaselineResult, Fixpoint, NotApplicable, as_rules, asked, invariant_positions, needed, seed_frame, sized
 
 
 def restart_subquery(spark: SparkSession, rules, catalog: FactCatalog, query, seeds=None, *, ordering="grounded_first", metrics: bool = False, max_rounds: int = 10_000) -> BaselineResult:
@@ -33,7 +33,7 @@ def restart_subquery(spark: SparkSession, rules, catalog: FactCatalog, query, se
     key_of = {n.id: T.StructType([T.StructField(c, kind(n, v)) for v, c in shape[n.id].given.items()] or [T.StructField("k0", T.IntegerType())]) for n in leads}
     row_of = {n.id: T.StructType(key_of[n.id].fields + [T.StructField(c, kind(n, v)) for v, c in shape[n.id].sought.items()]) for n in leads}
     inputs, answers = {n.id: Held(spark, key_of[n.id]) for n in leads}, {n.id: Held(spark, row_of[n.id]) for n in leads}
-    start = spark.createDataFrame(seeds if pattern.given else [(0,)], key_of[0])
+    start = seed_frame(spark, seeds, [(f.name, f.dataType) for f in key_of[0].fields]) if pattern.given else spark.createDataFrame([(0,)], key_of[0])
     inputs[0].append(settler.run([{"s": start.distinct()}])["s"])
     produced = rounds = 0
     while True:
@@ -64,7 +64,7 @@ def restart_subquery(spark: SparkSession, rules, catalog: FactCatalog, query, se
                         rows = own.frame().select(*[F.col(x).alias(column(v)) for v, x in {**t.given, **t.sought}.items()])
                         on = [column(v) for v in n.pattern.vars if v in known]
                         rows = F.broadcast(rows) if own.count <= BROADCAST_ROWS else rows
-                        frame = frame.join(rows, on) if on else frame.withColumn("k_", F.lit(0)).join(rows.withColumn("k_", F.lit(0)), "k_").drop("k_")
+                        frame = frame.join(rows, on) if on else paired(frame, rows, False)
                     known |= set(n.pattern.vars)
                     small = False
                     frame = apply_steps(frame, b.steps[k + 1], access)
@@ -89,7 +89,7 @@ def restart_subquery(spark: SparkSession, rules, catalog: FactCatalog, query, se
     df = answers[0].frame() if answers[0].count else spark.createDataFrame([], row_of[0])
     df = df.select(*[F.col(c).alias(v.name) for v, c in {**s.given, **s.sought}.items()])
     if pattern.given:
-        df = df.join(F.broadcast(start.toDF(*[v.name for v in pattern.given_vars])), [v.name for v in pattern.given_vars], "left_semi")
+        df = df.join(sized(start.toDF(*[v.name for v in pattern.given_vars])), [v.name for v in pattern.given_vars], "left_semi")
     return BaselineResult(df.select(*[v.name for v in pattern.vars]).distinct(), rounds, produced, sum(h.count for h in answers.values()), {"goals": sum(h.count for h in inputs.values())})
 
 
@@ -115,9 +115,9 @@ def partitioned_local(spark: SparkSession, rules, catalog: FactCatalog, query, s
     exits = union([run.apply(r, [None] * len(r.body)) for r in program.rules.rules if r is not rule])
     given = [i for i, t in enumerate(pattern.atoms[0].terms) if t in pattern.given]
     if given and set(given) <= set(keep):
-        schema = T.StructType([T.StructField(f"a{i}", program.types[pattern.pred][i]) for i in given])
+        fields = [(f"a{i}", program.types[pattern.pred][i]) for i in given]
         order = [pattern.given_vars.index(pattern.atoms[0].terms[i]) for i in given]
-        exits = exits.join(F.broadcast(spark.createDataFrame([tuple(s[k] for k in order) for s in seeds], schema)), schema.names, "left_semi")
+        exits = exits.join(sized(seed_frame(spark, seeds, fields, order)), [n for n, _ in fields], "left_semi")
     start, known = None, set()
     for a in [a for a in others if not a.builtin]:
         facts = run.access.relation(a)
@@ -198,9 +198,9 @@ def rule_goal_graph(program: Program, pattern: Pattern, ordering="as_written", l
     return counts
 
 
-def duplicated_parallel(spark: SparkSession, rules, catalog: FactCatalog, query, seeds=None, *, max_supersteps: int = 30, **config) -> BaselineResult:
+def duplicated_parallel(spark: SparkSession, rules, catalog: FactCatalog, query, seeds=None, *, max_supersteps: int = 300, **config) -> BaselineResult:
     """The superstep engine without duplicate elimination: tickets and goals are worked on again each time they come.
-    It does not end by itself on cyclic data, so its supersteps are capped and the answers so far are returned."""
+    It does not end by itself on cyclic data: after max_supersteps it returns the answers so far, and extra["finished"] says so."""
     from ..engine import Evaluation
 
     own = {k: v for k, v in config.items() if k in EvalConfig.__dataclass_fields__}
@@ -209,19 +209,20 @@ def duplicated_parallel(spark: SparkSession, rules, catalog: FactCatalog, query,
     pattern, seeds = asked(query, seeds)
     tree = engine._plan(program, cat, pattern)
     run = Evaluation(spark, program, tree, cat, engine.config)
-    run.asks[0].append(run.shaped(spark.createDataFrame(seeds if pattern.given else [(0,)], run.goal_schema(0)), run.ticket_schema(0)))
-    produced = 0
-    while run.waiting() and run.step < max_supersteps:
+    goals = run.goal_schema(0)
+    first = seed_frame(spark, seeds, [(f.name, f.dataType) for f in goals.fields]) if pattern.given else spark.createDataFrame([(0,)], goals)
+    run.asks[0].append(run.shaped(first, run.ticket_schema(0)))
+    produced, added = 0, 1
+    while added and run.waiting() and run.step < max_supersteps:
         added = sum(run.superstep().values())
         produced += added
-        if not added:
-            break
+    finished = not added or not run.waiting()
     df = run.root_rows().distinct()
     if pattern.given:
-        start = spark.createDataFrame(seeds, T.StructType([T.StructField(v.name, df.schema[v.name].dataType) for v in pattern.given_vars]))
-        df = df.join(F.broadcast(start), start.columns, "left_semi")
+        start = seed_frame(spark, seeds, [(v.name, df.schema[v.name].dataType) for v in pattern.given_vars])
+        df = df.join(sized(start), start.columns, "left_semi")
     kept = sum(h.frame().distinct().count() for book in (run.tickets, run.goals, run.found) for h in book.values() if h.count)
-    return BaselineResult(df.select(*[v.name for v in pattern.vars]), run.step, produced, kept)
+    return BaselineResult(df.select(*[v.name for v in pattern.vars]), run.step, produced, kept, {"finished": finished})
 
 
 def sequential(spark: SparkSession, rules, catalog: FactCatalog, query, seeds=None, **config) -> BaselineResult:
@@ -245,9 +246,8 @@ def native_recursive_cte(spark: SparkSession, rules, catalog: FactCatalog, query
         catalog.facts(p, program.types[p]).createOrReplaceTempView(prefix + p)
     push = bool(given) and set(given) <= keep
     if given:
-        schema = T.StructType([T.StructField(f"a{i}", program.types[pattern.pred][i]) for i in given])
         order = [pattern.given_vars.index(pattern.atoms[0].terms[i]) for i in given]
-        spark.createDataFrame([tuple(s[k] for k in order) for s in seeds], schema).createOrReplaceTempView(prefix + "start")
+        seed_frame(spark, seeds, [(f"a{i}", program.types[pattern.pred][i]) for i in given], order).createOrReplaceTempView(prefix + "start")
 
     def spelled(rule) -> str:
         first: dict[Var, str] = {}

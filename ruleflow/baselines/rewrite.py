@@ -13,7 +13,7 @@ from ..pattern import Pattern
 from ..program import analyze
 from ..store import Delta, Held, Settler, union
 from ..tree import Node, PlanTree, compile_plan
-from .fixpoint import BaselineResult, Fixpoint, NotApplicable, as_rules, asked, needed
+from .fixpoint import BaselineResult, Fixpoint, NotApplicable, as_rules, asked, needed, seed_frame
 
 START = "start_"
 
@@ -87,7 +87,7 @@ def _rewritten(spark: SparkSession, rules, catalog: FactCatalog, query, seeds, s
     catalog = catalog.copy()
     if pattern.given:
         types = [program.types[pattern.pred][pattern.atoms[0].terms.index(v)] for v in pattern.given_vars]
-        catalog.add(START, spark.createDataFrame(seeds, T.StructType([T.StructField(f"a{i}", t) for i, t in enumerate(types)])))
+        catalog.add(START, seed_frame(spark, seeds, [(f"a{i}", t) for i, t in enumerate(types)]))
     run = Fixpoint(spark, analyze(own, catalog.schemas()), catalog)
     run.seminaive(metrics)
     out = run.result(pattern, seeds, adorned(tree, 0))
@@ -135,7 +135,8 @@ def counting_rewrite(spark: SparkSession, rules, catalog: FactCatalog, query, se
     columns = [column(v) for v in given]
     own = [f"o{i}" for i in range(len(given))]  # the seed a goal belongs to
     schema = T.StructType([*(T.StructField(c, t) for c, t in zip(own, key_types, strict=True)), T.StructField("path", T.StringType()), *(T.StructField(c, t) for c, t in zip(columns, key_types, strict=True))])
-    start = spark.createDataFrame([(*s, "", *s) for s in seeds], schema)
+    heads = seed_frame(spark, seeds, list(zip(columns, key_types, strict=True)))
+    start = heads.select(*[F.col(c).alias(o) for c, o in zip(columns, own, strict=True)], F.lit("").alias("path"), *columns)
     levels: list[Delta] = [settler.run([{"g": start}])["g"]]
     seen = Held(spark, T.StructType(schema.fields[len(own) + 1 :]))
     derivations = levels[0].count

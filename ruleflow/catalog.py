@@ -14,6 +14,8 @@ from .ordering import Relation
 
 #: A side of a join is broadcast up to this many rows; counts are known before the join is built.
 BROADCAST_ROWS = 100_000
+#: Known values of an argument up to this number reach the scan one by one, more of them as their least and greatest.
+PUSH_VALUES = 32
 
 
 @dataclass
@@ -61,7 +63,7 @@ class FactCatalog:
         return self.from_files(name, path, "parquet", *columns)
 
     def from_files(self, name: str, path: str, form: str, *columns: str, **options) -> FactCatalog:
-        df = self.spark.read.format(form).options(**options).load(path)
+        df = self.spark.read.format(form).load(path, **options)
         return self.add(name, df.select(*columns) if columns else df)
 
     def from_table(self, name: str, table: str, *columns: str) -> FactCatalog:
@@ -117,6 +119,17 @@ def column(v: Var) -> str:
     return f"v_{v.name}"
 
 
+def paired(frame: DataFrame, facts: DataFrame, small: bool) -> DataFrame:
+    """Every row of frame with every fact, where they share no variable: the side of few rows goes to the tasks of the other.
+
+    A relation asked with nothing given meets the one row of its goal; two large sides that share nothing are refused."""
+    if small or frame.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        return facts.crossJoin(F.broadcast(frame)).select(*frame.columns, *facts.columns)
+    if facts.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        return frame.crossJoin(F.broadcast(facts))
+    raise ValueError(f"two sides of over {BROADCAST_ROWS} rows share no variable")
+
+
 class FactAccess:
     """Answers lookups from the catalog and counts them."""
 
@@ -124,9 +137,9 @@ class FactAccess:
         self.catalog, self.types = catalog, types
         self.accesses = 0
 
-    def relation(self, atom: Atom) -> DataFrame:
-        """The facts of an atom with a column per variable; repeated variables filter."""
-        facts = self.catalog.facts(atom.pred, self.types[atom.pred])
+    def relation(self, atom: Atom, facts: DataFrame | None = None) -> DataFrame:
+        """The facts of an atom with a column per variable; repeated variables filter.  facts: what stands for the whole relation."""
+        facts = self.catalog.facts(atom.pred, self.types[atom.pred]) if facts is None else facts
         first: dict[Var, int] = {}
         for i, t in enumerate(atom.terms):
             if t in first:
@@ -135,18 +148,33 @@ class FactAccess:
                 first[t] = i
         return facts.selectExpr(*[f"a{i} as `{column(v)}`" for v, i in first.items()])
 
-    def extend(self, frame: DataFrame, known: set[Var], atoms: tuple[Atom, ...], small: bool) -> DataFrame:
-        """frame joined with the facts of atoms on the variables it knows; one multi-way join for a conjunction."""
+    def pushed(self, facts: DataFrame, atom: Atom, values: dict[Var, list]) -> DataFrame:
+        """facts without rows that none of the known values of an argument can meet.
+
+        The filter reaches the scan of the store, where sorted or bucketed files are skipped; cached facts are looked through anyway."""
+        if self.catalog.cache:
+            return facts
+        for v in dict.fromkeys(atom.vars):
+            own = values.get(v)
+            if own and not any(isinstance(x, float) for x in own):
+                c = F.col(f"`{column(v)}`")
+                facts = facts.filter(c.isin(own) if len(own) <= PUSH_VALUES else c.between(min(own), max(own)))
+        return facts
+
+    def extend(self, frame: DataFrame, known: set[Var], atoms: tuple[Atom, ...], small: bool, whole: DataFrame | None = None, values: dict[Var, list] | None = None) -> DataFrame:
+        """frame joined with the facts of atoms on the variables it knows; one multi-way join for a conjunction.
+
+        values: for some variables, all values that frame can hold."""
         rest, known = list(atoms), set(known)
         while rest:
             atom = max(rest, key=lambda a: sum(v in known for v in a.vars))
             rest.remove(atom)
-            facts, on = self.relation(atom), [column(v) for v in atom.vars if v in known]
+            facts, on = self.pushed(self.relation(atom, whole), atom, values or {}), [column(v) for v in atom.vars if v in known]
             left = F.broadcast(frame) if small else frame
             if on:
                 frame = left.join(facts, on, "left_semi" if set(atom.vars) <= known and not small else "inner")
-            else:  # no argument known: one goal, the whole relation
-                frame = left.withColumn("k_", F.lit(0)).join(facts.withColumn("k_", F.lit(0)), "k_").drop("k_")
+            else:
+                frame = paired(frame, facts, small)
             known |= set(atom.vars)
             small = False
         return frame

@@ -16,6 +16,7 @@ from __future__ import annotations
 import json
 import time
 from collections import defaultdict
+from concurrent.futures import FIRST_COMPLETED, Future, ThreadPoolExecutor, wait
 from dataclasses import dataclass, field
 
 import pyarrow as pa
@@ -37,7 +38,10 @@ class EvalConfig:
 
     granularity: set (whole inboxes), batch (`batch` rows of each inbox a superstep), tuple (one row), sequential (one
     lead a superstep).  parallelism: which frames share a Spark job: fused (all of a superstep), lead, inbox, channel.
-    inline_stored answers stored leads inside the superstep of whoever asks, as one join with the facts.
+    inline_stored answers stored leads inside the superstep of whoever asks, as one join with the facts.  share_scans composes
+    the waiting goals of all leads of one stored predicate into a single pass over its facts.  overlap, with a bound of
+    max_concurrent store queries, lets them run while other leads route what is there already.  save_to and save_every
+    leave the ledger and the inboxes behind after every so many supersteps, to resume from.
     """
 
     ordering: str = "grounded_first"
@@ -51,6 +55,7 @@ class EvalConfig:
     scheduler: str = "fifo"
     max_concurrent: int = 0
     overlap: bool = True
+    share_scans: bool = False
     dedupe: bool = True
     keep_stored_tickets: bool = True
     metrics: str = "basic"
@@ -60,6 +65,8 @@ class EvalConfig:
     local_rows: int = LOCAL_ROWS
     workers: int = 4
     stop_at_first: bool = False
+    save_to: str | None = None
+    save_every: int = 1
 
 
 class Overflow(RuntimeError):
@@ -179,6 +186,9 @@ class Evaluation:
         self.step = 0
         self.turn = 0
         self.access_seconds = 0.0
+        self.routed_meanwhile = 0
+        self.pending: dict[int, Future] = {}
+        self.pool: ThreadPoolExecutor | None = None
         self.types = self._types()
 
     # schemas
@@ -238,15 +248,15 @@ class Evaluation:
         return book[i]
 
     # sending
-    def send_ask(self, frame: DataFrame, n: Node, small: bool) -> None:
-        """frame: a column for each live variable, on its way to node n."""
+    def send_ask(self, frame: DataFrame, n: Node, small: bool, values: dict[Var, list] | None = None) -> None:
+        """frame: a column for each live variable, on its way to node n; values: see FactAccess.extend()."""
         s = self.shape[n.id]
         if n.stored and self.config.inline_stored:
             need = set(n.pattern.given) | set(s.payload)
             known = [v for v in need if column(v) in frame.columns]
-            frame = self.access.extend(frame.select(*[column(v) for v in known]) if known else frame, set(known), n.pattern.atoms, small)
+            frame = self.access.extend(frame.select(*[column(v) for v in known]) if known else frame, set(known), n.pattern.atoms, small, values=values)
             self.access.accesses += 1
-            self.go_on(frame, n, False)
+            self.go_on(frame, n, False, values)
             return
         self.asks[n.id].append(self.shaped(frame, self.ticket_schema(n.id), {c: column(v) for v, c in s.given.items()}))
 
@@ -254,7 +264,7 @@ class Evaluation:
         s = self.shape[lead]
         self.replies[lead].append(self.shaped(frame, self.found_schema(lead), {c: column(v) for v, c in (s.given | s.sought).items()}))
 
-    def go_on(self, frame: DataFrame, n: Node, small: bool) -> None:
+    def go_on(self, frame: DataFrame, n: Node, small: bool, values: dict[Var, list] | None = None) -> None:
         """frame: live variables just after node n; passes to the next node or the parent's lead."""
         if n.parent is None:
             return
@@ -264,19 +274,27 @@ class Evaluation:
         if after is None:
             self.send_reply(frame, n.parent)
         else:
-            self.send_ask(frame, after, small)
+            self.send_ask(frame, after, small, values)
 
-    def open(self, lead: Node, goals: DataFrame, count: int) -> None:
-        s, small = self.shape[lead.id], count <= BROADCAST_ROWS
-        frame = goals.selectExpr(*[f"`{c}` as `{column(v)}`" for v, c in s.given.items()]) if s.given else goals
+    def known_values(self, columns: dict[Var, str], delta: Delta | None) -> dict[Var, list]:
+        """The values of a local delta's columns, for scans that can use them."""
+        if self.access.catalog.cache or delta is None or delta.table is None or not delta.count:
+            return {}
+        return {v: list({x for x in delta.table.column(c).to_pylist() if x is not None}) for v, c in columns.items() if c in delta.table.column_names}
+
+    def open(self, lead: Node, goals: Delta) -> None:
+        s, small = self.shape[lead.id], goals.count <= BROADCAST_ROWS
+        frame = goals.frame.selectExpr(*[f"`{c}` as `{column(v)}`" for v, c in s.given.items()]) if s.given else goals.frame
+        values = self.known_values(s.given, goals)
         for branch in lead.branches:
             ready = apply_steps(frame, branch.steps[0], self.access)
             if branch.children:
-                self.send_ask(ready, self.tree[branch.children[0]], small)
+                self.send_ask(ready, self.tree[branch.children[0]], small, values)
             else:
                 self.send_reply(ready, lead.id)
 
-    def pair(self, n: Node, tickets: DataFrame, found: DataFrame, small_tickets: bool, small_found: bool) -> None:
+    def pair(self, n: Node, tickets: DataFrame, found: DataFrame, small_tickets: bool, small_found: bool, fresh: Delta | None = None, news: Delta | None = None) -> None:
+        """Tickets meet answers; fresh and news are the deltas that they come from, if they do."""
         if n.parent is None:
             return
         s = self.shape[n.id]
@@ -287,7 +305,8 @@ class Evaluation:
         met = tickets.join(found, s.key)
         lead_columns = {**s.given, **s.sought}
         frame = met.selectExpr(*[f"`{c}` as `{column(v)}`" for v, c in lead_columns.items()], *[f"`{column(v)}`" for v in s.payload])
-        self.go_on(frame, n, small_found and small_tickets)
+        values = self.known_values({v: column(v) for v in s.payload} | s.given, fresh) | self.known_values({**s.given, **s.sought}, news)
+        self.go_on(frame, n, small_found and small_tickets, values)
 
     # deduplication
     def new_rows(self, rows: DataFrame, seen: Held | None, on: list[str]) -> DataFrame:
@@ -307,6 +326,7 @@ class Evaluation:
         """Works on the inboxes; returns rows added per lead."""
         cfg, tree = self.config, self.tree
         self.step += 1
+        arrived = self._arrived()
         active = self._chosen(self.waiting())
         asks, replies = {}, {}
         for n in list(self.asks):
@@ -329,15 +349,41 @@ class Evaluation:
             for lead in busy:
                 self.metrics.add(self.step, lead, lead, "busy", 1)
         if not asks and not replies:
-            return {}
+            if not arrived:
+                return {}
+            self._commit(arrived, {})
+            return self._added(arrived)
         done = self._few(asks, replies)
         if done is None:
             done = self._many(asks, replies)
         opened = {k[1]: d for k, d in done.items() if k[0] == "goal"}
-        done |= self._fetch({lead: d for lead, d in opened.items() if tree[lead].stored and d.count})
+        goals = {lead: d for lead, d in opened.items() if tree[lead].stored and d.count}
+        if cfg.overlap and cfg.max_concurrent:
+            self._start_fetch(goals)
+            self.routed_meanwhile += sum(d.count for (kind, i), d in done.items() if self.pending and not tree[i].stored)
+        else:
+            done |= self._fetch(goals)
+        done |= arrived
         self._commit(done, opened)
         return self._added(done)
 
+    def _start_fetch(self, goals: dict[int, Delta]) -> None:
+        """Queries the store beside the supersteps; what it says comes in as replies do, by _arrived()."""
+        self.pool = self.pool or ThreadPoolExecutor(self.config.max_concurrent)
+        for lead, d in goals.items():
+            self.pending[lead] = self.pool.submit(self._fetch, {lead: d})
+        running = len(self.pending)
+        self.scheduler.high_water = max(self.scheduler.high_water, running)
+
+    def _arrived(self) -> dict:
+        """Answers of store queries that have ended; if nothing else waits, the next one to end is awaited."""
+        if self.pending and not self.waiting() - set(self.pending):
+            wait(self.pending.values(), return_when=FIRST_COMPLETED)
+        done: dict = {}
+        for lead in [a for a, f in self.pending.items() if f.done()]:
+            done |= self.pending.pop(lead).result()
+        return done
+
     def _few(self, asks: dict, replies: dict) -> dict | None:
         """A small superstep: its messages pass through the driver (a bounded number), where they meet the local ledger."""
         cfg, tree = self.config, self.tree
@@ -392,14 +438,18 @@ class Evaluation:
             pick = next(a for a in order if a in waiting)
             self.turn = [n.id for n in tree.leads()].index(pick) + 1
             return {pick}
+        waiting = waiting - set(self.pending)  # their last query has not ended yet
         stored = {a for a in waiting if tree[a].stored}
         if cfg.max_concurrent and stored:
+            room = cfg.max_concurrent - len(self.pending)
+            if room <= 0:
+                return waiting - stored
             counts = dict.fromkeys(stored, 0)
             if cfg.scheduler != "fifo":
                 for n in list(self.asks):
                     if tree[n].lead in stored:
                         counts[tree[n].lead] += union(self.asks[n]).distinct().count()
-            picked = set(self.scheduler.pick(counts, tree))
+            picked = set(self.scheduler.pick(counts, tree)[:room])
             return (waiting - stored if cfg.overlap or not picked else set()) | picked
         self.scheduler.high_water = max(self.scheduler.high_water, len(stored))
         return waiting
@@ -439,17 +489,20 @@ class Evaluation:
         """The store's answers to new goals of stored leads: one composed query for each lead, or one for each goal."""
         wanted: dict[tuple, DataFrame] = {}
         start = time.time()
+        shared = self._shared(goals) if self.config.share_scans and self.config.compose else {}
         for lead, d in goals.items():
             s, p = self.shape[lead], self.tree[lead].pattern
 
-            def answers(rows: DataFrame, small: bool, s=s, p=p, lead=lead) -> DataFrame:
+            values = self.known_values(s.given, d)
+
+            def answers(rows: DataFrame, small: bool, s=s, p=p, lead=lead, values=values) -> DataFrame:
                 frame = rows.select(*[F.col(c).alias(column(v)) for v, c in s.given.items()]) if s.given else rows.select(F.lit(0).alias("k0"))
-                got = self.access.extend(frame, set(p.given), p.atoms, small)
+                got = self.access.extend(frame, set(p.given), p.atoms, small, shared.get(p.pred) if not p.conjunctive else None, values)
                 key = [F.col(column(v)).alias(c) for v, c in s.given.items()] or [F.lit(0).alias("k0")]
                 return self.shaped(got.select(*key, *[F.col(column(v)).alias(c) for v, c in s.sought.items()]), self.found_schema(lead)).distinct()
 
             if self.config.compose:
-                self.access.accesses += 1
+                self.access.accesses += 0 if not p.conjunctive and p.pred in shared else 1
                 rows = answers(d.frame, d.count <= BROADCAST_ROWS)
             else:
                 self.access.accesses += d.count
@@ -469,6 +522,30 @@ class Evaluation:
             self.metrics.add(self.step, lead, lead, "facts_read", d.count)
         return done
 
+    def _shared(self, goals: dict[int, Delta]) -> dict[str, DataFrame]:
+        """For stored predicates that several leads ask: the facts that any of their goals wants, from one pass over the store."""
+        asking: dict[str, list[int]] = defaultdict(list)
+        for lead, d in goals.items():
+            p = self.tree[lead].pattern
+            if not p.conjunctive and p.given and d.count <= BROADCAST_ROWS:
+                asking[p.pred].append(lead)
+        asking = {pred: leads for pred, leads in asking.items() if len(leads) > 1}
+        frames = {}
+        for pred, leads in asking.items():
+            facts = self.access.catalog.facts(pred, self.access.types[pred])
+            wanted = facts
+            for lead in leads:
+                own = {c: f"a{next(i for i, t in enumerate(self.tree[lead].pattern.atoms[0].terms) if t == v)}" for v, c in self.shape[lead].given.items()}
+                rows = goals[lead].frame.distinct().select(*[F.col(c).alias(f"g{lead}_{a}") for c, a in own.items()], F.lit(True).alias(f"hit{lead}"))
+                on = [F.col(a) == F.col(f"g{lead}_{a}") for a in own.values()]
+                wanted = wanted.join(F.broadcast(rows), on, "left")
+            hit = F.lit(False)
+            for lead in leads:
+                hit = hit | F.coalesce(F.col(f"hit{lead}"), F.lit(False))
+            frames["facts", pred] = wanted.filter(hit).select(*facts.columns).distinct()
+            self.access.accesses += 1
+        return {pred: d.frame if d.count else self.access.catalog.facts(pred, self.access.types[pred]).limit(0) for (_, pred), d in self.settler.run([frames]).items()} if frames else {}
+
     def _commit(self, done: dict, opened: dict[int, Delta]) -> None:
         """Adds the deltas to the ledger and sends on what they allow."""
         tree = self.tree
@@ -480,11 +557,11 @@ class Evaluation:
                 fresh, had = done.get(("ticket", n.id)), self.tickets.get(n.id)
                 small_new = news is not None and news.count <= BROADCAST_ROWS
                 if fresh is not None and fresh.count and old_found is not None:
-                    self.pair(n, fresh.frame, old_found, fresh.count <= BROADCAST_ROWS, before.count <= BROADCAST_ROWS // 10)
+                    self.pair(n, fresh.frame, old_found, fresh.count <= BROADCAST_ROWS, before.count <= BROADCAST_ROWS // 10, fresh=fresh)
                 if news is not None and news.count:
                     for tickets, count in ((fresh.frame if fresh is not None and fresh.count else None, fresh.count if fresh else 0), (had.frame() if had is not None and had.count else None, had.count if had else 0)):
                         if tickets is not None:
-                            self.pair(n, tickets, news.frame, count <= BROADCAST_ROWS, small_new)
+                            self.pair(n, tickets, news.frame, count <= BROADCAST_ROWS, small_new, news=news)
             for n in tree.led_by(lead):
                 fresh = done.get(("ticket", n.id))
                 if fresh is not None and (not tree[lead].stored or self.config.keep_stored_tickets):
@@ -495,7 +572,7 @@ class Evaluation:
             if goals is not None and goals.count:
                 self.held(self.goals, lead, self.goal_schema(lead)).append(goals)
                 if not tree[lead].stored:
-                    self.open(tree[lead], goals.frame, goals.count)
+                    self.open(tree[lead], goals)
         if self.step % self.config.compact_every == 0:
             for book in (self.tickets, self.goals, self.found):
                 for h in book.values():
@@ -518,23 +595,31 @@ class Evaluation:
         if seeds is not None:
             self.asks[0].append(self.shaped(seeds, self.ticket_schema(0)))
         start = time.time()
-        while self.waiting():
+        while self.waiting() or self.pending:
             if self.step >= self.config.max_supersteps:
                 raise Overflow(f"not quiet after {self.step} supersteps")
             added = self.superstep()
             if not any(added.values()) and not any(r[0] == self.step and r[3] == "busy" for r in self.metrics.rows):
                 self.step -= 1  # all inboxes turned out empty: the evaluation was quiet before
+            if self.config.save_to and self.step % self.config.save_every == 0 and not self.pending:
+                self.save(f"{self.config.save_to.rstrip('/')}/step-{self.step:08d}")
             if not any(added.values()) and self.config.granularity in ("set",) and not self.config.max_concurrent:
                 # nothing new was made, so nothing was sent
                 self.asks.clear()
                 self.replies.clear()
             if self.config.stop_at_first and self.found.get(0) is not None and self.found[0].count:
                 break
+        if self.pool is not None:
+            self.pool.shutdown(wait=True, cancel_futures=True)
+            self.pool = None
+            self.pending.clear()
         self.metrics.add(self.step, -1, -1, "supersteps", self.step)
         self.metrics.add(self.step, -1, -1, "accesses", self.access.accesses)
         self.metrics.add(self.step, -1, -1, "concurrent_accesses", self.scheduler.high_water)
         self.metrics.add(self.step, -1, -1, "seconds", time.time() - start)
         self.metrics.add(self.step, -1, -1, "access_seconds", self.access_seconds)
+        self.metrics.add(self.step, -1, -1, "evaluation_seconds", time.time() - start - self.access_seconds)
+        self.metrics.add(self.step, -1, -1, "routed_meanwhile", self.routed_meanwhile)
         self.metrics.add(self.step, -1, -1, "jobs", self.settler.jobs)
 
     # results

@@ -24,6 +24,11 @@ def save_bucketed(df: DataFrame, table: str, keys: list[str], buckets: int, mode
     df.write.bucketBy(buckets, *keys).sortBy(*keys).mode(mode).saveAsTable(table)
 
 
+def save_sorted(df: DataFrame, path: str, keys: list[str], files: int) -> None:
+    """Parquet files that each hold one range of the keys: a scan that knows the wanted values skips the others."""
+    df.repartitionByRange(files, *keys).sortWithinPartitions(*keys).write.parquet(path)
+
+
 def join(left: DataFrame, right: DataFrame, on, how: str = "inner", strategy: str | None = None) -> DataFrame:
     """strategy: broadcast, merge, shuffle_hash, or None to leave it to the optimiser."""
     return left.join(right.hint(strategy) if strategy else right, on, how)

@@ -93,6 +93,21 @@ def w01_superstep_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(k, int(m.total(k))) for k in ("asks", "replies", "busy", "facts_read", "accesses", "supersteps")], "measure string, value bigint")
 
 
+_INBOXES = sorted((step, lead, kind, sum(1 for s, n, k, _ in TRACE_STEPS if (s, n, k) == (step, lead, kind))) for step, lead, kind in {t[:3] for t in TRACE_STEPS})
+
+
+@query("m_inbox_sizes", values(_INBOXES, "step", "lead", "kind", "rows_waiting"))
+def m_inbox_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Size of every inbox at every superstep of the worked example, from the superstep engine."""
+    m = Engine(spark, NESTED, trace_catalog(spark), EvalConfig(metrics="full")).solve("p('a', Y)").metrics
+    sizes: dict[tuple, int] = {}
+    for step, lead, _, measure, value in m.rows:
+        if measure in ("asks", "replies") and value:
+            key = (step, lead, "ask" if measure == "asks" else "reply")
+            sizes[key] = sizes.get(key, 0) + int(value)
+    return spark.createDataFrame([(*k, v) for k, v in sorted(sizes.items())], "step bigint, lead bigint, kind string, rows_waiting bigint")
+
+
 _W2, _W12 = WORKLOADS["w02_nested_path_bf"], WORKLOADS["w12_mutual_bbf"]
 
 
@@ -117,15 +132,20 @@ def w17_fragments(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 # variants: the same answers whatever the schedule
-_SMALL = WORKLOADS["w05_reach_fb"]
-for _g, _how in {"set": {}, "batch": {"batch": 64}, "tuple": {}, "sequential": {}}.items():
-    query(f"g_{_g}", _SMALL.oracle())(lambda spark, sf_dir, g=_g, how=_how: _SMALL.run(spark, sf_dir, granularity=g, inline_stored=False, **how))
+_SMALL, _W12F = WORKLOADS["w05_reach_fb"], WORKLOADS["w12_mutual_fff"]
+for _g, _work, _how in (("set", _W2, {}), ("batch", _W2, {"batch": 256}), ("tuple", _SMALL, {}), ("sequential", _W2, {})):  # one row a superstep: the few answers of w05
+    query(f"g_{_g}", _work.oracle())(lambda spark, sf_dir, g=_g, w=_work, how=_how: w.run(spark, sf_dir, granularity=g, inline_stored=False, **how))
 for _p in ("lead", "inbox", "channel", "fused"):
-    query(f"p_{_p}", WORKLOADS["w03_nested_path_cyclic"].oracle())(lambda spark, sf_dir, p=_p: WORKLOADS["w03_nested_path_cyclic"].run(spark, sf_dir, parallelism=p, inline_stored=False))
+    query(f"p_{_p}", _W2.oracle())(lambda spark, sf_dir, p=_p: _W2.run(spark, sf_dir, parallelism=p, inline_stored=False))
 for _o in ("as_written", "most_given", "by_statistics", "by_level", "grounded_first"):
-    query(f"o_{_o.removeprefix('by_') if _o != 'grounded_first' else 'grounded'}", _W12.oracle())(lambda spark, sf_dir, o=_o: _W12.run(spark, sf_dir, ordering=o))
-for _x, _how in {"memo": {"memo": True, "inline_stored": False}, "no_memo": {"memo": False, "inline_stored": False}, "composed": {"compose": True, "inline_stored": False}, "separate": {"compose": False, "inline_stored": False}, "conjunctive": {"conjunctive": True}, "scheduler": {"scheduler": "est_rows", "max_concurrent": 1, "inline_stored": False}, "inline": {"inline_stored": True}}.items():
-    query(f"x_{_x}", _SMALL.oracle())(lambda spark, sf_dir, how=_how: _SMALL.run(spark, sf_dir, **how))
+    query(f"o_{_o.removeprefix('by_') if _o != 'grounded_first' else 'grounded'}", _W12F.oracle())(lambda spark, sf_dir, o=_o: _W12F.run(spark, sf_dir, ordering=o))
+_ASIDE = {"inline_stored": False, "conjunctive": False}
+for _x, _work, _how in (
+    ("memo", _W2, {"memo": True, "inline_stored": False}), ("no_memo", _W2, {"memo": False, "inline_stored": False}), ("composed", _W2, {"compose": True, "inline_stored": False}), ("conjunctive", _W2, {"conjunctive": True}),
+    ("scheduler", _W2, {"scheduler": "est_rows", "max_concurrent": 1, "overlap": False, "inline_stored": False}), ("overlap", _W2, {"scheduler": "most_asks", "max_concurrent": 2, "inline_stored": False}),
+    ("shared_scans", _W12F, {"share_scans": True, **_ASIDE}), ("inline", _W2, {"inline_stored": True}), ("separate", _SMALL, {"compose": False, "inline_stored": False}),
+):
+    query(f"x_{_x}", _work.oracle())(lambda spark, sf_dir, w=_work, how=_how: w.run(spark, sf_dir, **how))
 
 
 @query("x_exists", "WITH RECURSIVE " + ctes("part_pair", "part_tree") + ",\n" + nested("part_pair", "part_tree", "x = 3 AND y IN (SELECT min(y) FROM part_pair WHERE x = 3)").replace("SELECT x, y FROM r", "SELECT count(*) > 0 AS found FROM r"))
@@ -134,7 +154,7 @@ def x_exists(spark: SparkSession, sf_dir: str) -> DataFrame:
     return WORKLOADS["w02_nested_path_bb"].solve(spark, sf_dir, stop_at_first=True).df.agg((F.count("*") > 0).alias("found"))
 
 
-# granularities message by message
+# granularities message by message: the interpreter keeps the facts in the driver and is for small tables and tests alone
 for _g in ("set", "tuple", "batch", "sequential"):
 
     def _by_message(spark: SparkSession, sf_dir: str, g=_g) -> DataFrame:
@@ -154,8 +174,10 @@ def _baseline(name: str, work: str, method: Callable, query_text: str | None = N
         catalog = w.catalog(spark, sf_dir)
         seeds = w.seed_rows(spark, sf_dir)
         try:
-            rows = [tuple(r) for r in seeds.collect()] if seeds is not None else None
-            return w.named(method(spark, rules or w.rules, catalog, query_text or w.query, rows, **how).df)
+            result = method(spark, rules or w.rules, catalog, query_text or w.query, seeds, **how)
+            if not result.extra.get("finished", True):
+                raise RuntimeError(f"{name} was cut off before its end")
+            return w.named(result.df)
         finally:
             catalog.release()
 
@@ -207,15 +229,15 @@ def b_refusals(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(out, "case_name string, refused bigint")
 
 
-@query("b07_guard_rows", values([(1,)], "equal"))
+@query("b07_guard_rows", f"WITH RECURSIVE {ctes('part_tree')}, r(x, y) AS (SELECT x, y FROM part_tree WHERE x = 3 UNION SELECT r.x, e.y FROM r JOIN part_tree e ON r.y = e.x), n AS (SELECT count(*) + 1 AS n FROM r) SELECT side, n::BIGINT AS held FROM n, (VALUES ('guards'), ('goals')) AS s(side)")
 def b07_guard_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The rewritten rules' guards hold exactly the engine's goals."""
+    """The rewritten rules' guards hold exactly the engine's goals: the seed and whatever it reaches."""
     w = WORKLOADS["w04_reach_bf"]
     catalog = w.catalog(spark, sf_dir)
     guards = sum(base.magic_rewrite(spark, w.rules, catalog, w.query).extra["guards"].values())
     goals = Engine(spark, w.rules, catalog, w.config()).solve(w.query).evaluation.goals[0].count
     catalog.release()
-    return spark.createDataFrame([(int(guards == goals),)], "equal bigint")
+    return spark.createDataFrame([("guards", int(guards)), ("goals", int(goals))], "side string, held bigint")
 
 
 # static facts of compiled trees
@@ -320,10 +342,10 @@ def m_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Restarting derives known answers again; remembered tickets meet each answer once."""
     w = WORKLOADS["w11_cycle_bf"]
     catalog = w.catalog(spark, sf_dir)
-    rows = [tuple(r) for r in w.seed_rows(spark, sf_dir).collect()]
-    restart = base.restart_subquery(spark, w.rules, catalog, w.query, rows, metrics=True)
+    seeds = w.seed_rows(spark, sf_dir)
+    restart = base.restart_subquery(spark, w.rules, catalog, w.query, seeds, metrics=True)
     run = _interpreter(spark, REACH, catalog, "a(X*, Y)")
-    run.run(rows[0])
+    run.run(tuple(seeds.first()))
     catalog.release()
     pairs_possible = sum(len(g.found) * len([t for t in g.tickets if run.tree[t.node].parent is not None]) for goals in run.memory.values() for g in goals.values())
     out = [("restart_repeats_more", restart.produced - restart.kept > run.duplicates), ("tickets_pair_once", run.pairs == pairs_possible)]
@@ -340,41 +362,95 @@ def m_predicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "workload string, guard_style bigint, continuation_style bigint")
 
 
-@query("m_branching", values([("chain_leads_busy_below_two", 1), ("branching_more_rows_per_step", 1)], "claim", "holds"))
-def m_branching(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A chain keeps about one worker busy; branching puts more rows into each superstep."""
-    def per_step(name: str) -> tuple[float, float]:
-        w = WORKLOADS[name]
-        seeds = w.query.split("(")[1].split(",")[0]
-        run = _interpreter(spark, REACH, w.catalog(spark, sf_dir, cache=False), "a(X*, Y)")
-        run.run((int(seeds),))
-        return run.busy / run.step, run.sent / run.step
+def _work_sql(name: str, edge: str, seed: int) -> str:
+    """Goals: the seed and what it reaches; answers: what any goal reaches; a goal sends three asks, an answer one reply."""
+    return f"""SELECT '{name}' AS workload, * FROM (WITH RECURSIVE {ctes(edge)}, r(x, y) AS (SELECT x, y FROM {edge} WHERE x = {seed} UNION SELECT r.x, e.y FROM r JOIN {edge} e ON r.y = e.x),
+      g AS (SELECT {seed} AS x UNION SELECT y FROM r), c(x, y) AS (SELECT x, y FROM {edge} WHERE x IN (SELECT x FROM g) UNION SELECT c.x, e.y FROM c JOIN {edge} e ON c.y = e.x)
+      SELECT (SELECT count(*) FROM g)::BIGINT AS goals, (SELECT count(*) FROM c)::BIGINT AS answers, ((SELECT count(*) FROM c) + 3 * (SELECT count(*) FROM g))::BIGINT AS messages) q"""
 
-    chain, wide = per_step("w07_order_chain"), per_step("w10_branch_k8")
-    return spark.createDataFrame([("chain_leads_busy_below_two", int(chain[0] < 2)), ("branching_more_rows_per_step", int(wide[1] > 5 * chain[1]))], "claim string, holds bigint")
 
+@query("m_branching", _work_sql("w07_order_chain", "order_next", 0) + " UNION ALL " + _work_sql("w10_branch_k32", "part_tree_k32", 1))
+def m_branching(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Messages of a chain grow with the square of its length, those of a branching relation with its rows."""
+    rows = []
+    for name in ("w07_order_chain", "w10_branch_k32"):
+        run = WORKLOADS[name].solve(spark, sf_dir, inline_stored=False, conjunctive=False, metrics="full")
+        held = run.evaluation
+        rows.append((name, held.goals[0].count, held.found[0].count, int(run.metrics.total("asks") + run.metrics.total("replies"))))
+    return spark.createDataFrame(rows, "workload string, goals bigint, answers bigint, messages bigint")
+
+
+@query("m_times")
+def m_times(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Time in the store against time in the evaluation, and the speed-up of whole supersteps over one lead at a time.
+
+    A chain (one child at most) and a branching relation; seconds are this machine's, so there is no SQL beside it."""
+    rows, alone = [], {}
+    for name in ("w07_order_chain", "w10_branch_k8"):
+        for mode, how in (("sequential", {"granularity": "sequential"}), ("set_fused", {}), ("set_by_lead", {"parallelism": "lead"}), ("set_inline", {"inline_stored": True})):
+            m = WORKLOADS[name].solve(spark, sf_dir, **({"inline_stored": False, "conjunctive": False} | how)).metrics
+            whole, store = m.total("seconds"), m.total("access_seconds")
+            alone.setdefault(name, whole)
+            rows.append((name, mode, int(m.total("supersteps")), int(m.total("accesses")), whole, store, whole - store, alone[name] / whole))
+    return spark.createDataFrame(rows, "workload string, mode string, supersteps bigint, accesses bigint, seconds double, access_seconds double, evaluation_seconds double, speed_up double")
+
+
+_RACE = {
+    "w02_nested_path_bf": ("seminaive", "magic", "supplementary", "connection_graph", "counting", "restart"),
+    "w04_reach_bf": ("seminaive", "naive", "magic", "supplementary", "connection_graph", "counting", "restart", "relevant_facts"),
+    "w11_cycle_bf": ("seminaive", "naive", "magic", "supplementary", "connection_graph", "restart", "relevant_facts"),
+    "w12_mutual_bbf": ("seminaive", "magic", "restart"),
+}
+_METHODS = {
+    "naive": base.lfp_then_select, "seminaive": base.lfp_seminaive, "magic": base.magic_rewrite, "supplementary": base.supplementary_rewrite, "connection_graph": base.connection_graph,
+    "counting": base.counting_rewrite, "restart": base.restart_subquery, "relevant_facts": base.relevant_fact_expansion,
+}
+
+
+def shootout(spark: SparkSession, sf_dir: str) -> list[tuple]:
+    """(workload, method, answers, rounds, rows kept, seconds) of every method on every workload it is meant for."""
+    import time
 
-@query("m_shootout")
-def m_shootout(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Answers, rounds and rows kept of several methods on one reachability query."""
-    w = WORKLOADS["w04_reach_bf"]
-    catalog = w.catalog(spark, sf_dir)
     rows = []
-    own = Engine(spark, w.rules, catalog, w.config()).solve(w.query)
-    rows.append(("engine", own.df.count(), own.evaluation.step, sum(h.count for h in own.evaluation.found.values())))
-    for name, method in (("seminaive", base.lfp_seminaive), ("magic", base.magic_rewrite), ("restart", base.restart_subquery), ("counting", base.counting_rewrite)):
-        r = method(spark, w.rules, catalog, w.query)
-        rows.append((name, r.df.count(), r.rounds, r.kept))
-    catalog.release()
-    return spark.createDataFrame(rows, "method string, answers bigint, rounds bigint, rows_kept bigint")
+    for name, methods in _RACE.items():
+        w = WORKLOADS[name]
+        for method in ("engine", *methods):
+            catalog, start = w.catalog(spark, sf_dir), time.time()
+            seeds = w.seed_rows(spark, sf_dir)
+            try:
+                if method == "engine":
+                    own = Engine(spark, w.rules, catalog, w.config()).solve(w.query, seeds)
+                    got = (own.df.count(), own.evaluation.step, sum(h.count for h in own.evaluation.found.values()))
+                else:
+                    r = _METHODS[method](spark, w.rules, catalog, w.query, seeds)
+                    got = (r.df.count(), r.rounds, r.kept)
+            finally:
+                catalog.release()
+            rows.append((name, method, *map(int, got), time.time() - start))
+    return rows
+
+
+def _race_sql() -> str:
+    """Every method's answers are counted by the workload's own SQL."""
+    parts = []
+    for name, methods in _RACE.items():
+        for method in ("engine", *methods):
+            parts.append(f"SELECT '{name}' AS workload, '{method}' AS method, (SELECT count(*) FROM ({WORKLOADS[name].oracle()}) q)::BIGINT AS answers")
+    return " UNION ALL ".join(parts)
+
+
+@query("m_shootout", _race_sql())
+def m_shootout(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All methods against each other on nested, right-linear, cyclic and mutual recursion: the same answers from each.  shootout() has their rounds, rows and seconds."""
+    return spark.createDataFrame([r[:3] for r in shootout(spark, sf_dir)], "workload string, method string, answers bigint")
 
 
-@query("w14_mutual_many_seeds", WORKLOADS["w12_mutual_fff"].oracle().rsplit("SELECT x, y, z FROM r", 1)[0] + "SELECT x, y, z FROM r WHERE k = 'a' AND x % 5 = 1 AND y IN (SELECT y FROM e3 UNION SELECT z FROM f3)")
+@query("w14_mutual_many_seeds", WORKLOADS["w12_mutual_fff"].oracle().rsplit("SELECT x, y, z FROM r", 1)[0] + "SELECT x, y, z FROM r WHERE k = 'a' AND (x, y) IN (SELECT (x, y) FROM e3 UNION SELECT (x, z) FROM (SELECT b.x AS x, f.z AS z FROM b3 b JOIN f3 f ON f.x = b.y))")
 def w14_mutual_many_seeds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Many seeds of the mutual recursion in one evaluation."""
-    parts = relation(spark, sf_dir, "e3").select("y").union(relation(spark, sf_dir, "f3").select(F.col("z").alias("y"))).distinct()
-    heads = relation(spark, sf_dir, "e3").select("x").union(relation(spark, sf_dir, "b3").select("x")).distinct().filter("x % 5 = 1")
-    seeds = heads.withColumn("k", F.lit(0)).join(parts.withColumn("k", F.lit(0)), "k").select("x", "y")
+    """Every head that a stored fact allows, as seeds of the mutual recursion in one evaluation."""
+    b, f = relation(spark, sf_dir, "b3"), relation(spark, sf_dir, "f3")
+    climbs = b.select("x", F.col("y").alias("k")).join(f.select(F.col("x").alias("k"), F.col("z").alias("y")), "k").select("x", "y")
+    seeds = relation(spark, sf_dir, "e3").select("x", "y").union(climbs).distinct()
     w = replace(_W12, seeds=None)
     catalog = w.catalog(spark, sf_dir)
     try:

@@ -28,18 +28,21 @@ def shared_dir(spark: SparkSession) -> str:
     return named
 
 
-def write_out(df: DataFrame) -> DataFrame:
-    """df as Parquet in the shared folder, read again: no lineage, known size, outlives executors."""
+def write_out(df: DataFrame, *by: str) -> DataFrame:
+    """df as Parquet in the shared folder, read again: no lineage, known size, outlives executors.
+
+    `by` names columns that get folders of their own; each task writes its own files, so nothing is moved for it.
+    """
     spark = df.sparkSession
     path = f"{shared_dir(spark).rstrip('/')}/ledger-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    (df.write.partitionBy(*by) if by else df.write).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
 def remove_out(df: DataFrame) -> None:
     """Deletes what write_out() wrote."""
     spark = df.sparkSession
-    for name in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
+    for name in {f.rsplit("/", 1)[0].split("/tag=")[0] for f in df.inputFiles()}:
         path = spark._jvm.org.apache.hadoop.fs.Path(name)
         path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
@@ -158,6 +161,7 @@ class Settler:
         if table.num_rows > self.local_rows:
             self.expect_small = False
             return None
+        self.expect_small = 2 * table.num_rows <= self.local_rows  # a growing one is written at once, not tried first
         return {k: self._local(table, i, frames[k].schema, layouts[i]) for i, k in enumerate(keys)}
 
     def settle(self, frames: dict) -> dict:
@@ -166,7 +170,7 @@ class Settler:
             return done
         keys, layouts, packed = self._packed(frames)
         self.jobs += 1
-        kept = write_out(packed.repartition("tag") if len(keys) > 1 else packed)
+        kept = write_out(packed, "tag") if len(keys) > 1 else write_out(packed)
         counts = {r["tag"]: r["count"] for r in kept.groupBy("tag").count().collect()}  # one row per ledger entry
         self.expect_small = sum(counts.values()) * 4 < self.local_rows
         return {k: Delta(self.spark, frames[k].schema, counts.get(i, 0), frame=self._unpack(kept, i, frames[k].schema, layouts[i])) for i, k in enumerate(keys)}

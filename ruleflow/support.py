@@ -101,10 +101,11 @@ for _n, _h, _q in (("semi", "left_semi", "IN"), ("anti", "left_anti", "NOT IN"))
 
 for _n, _h in (("left", "left"), ("full", "full")):
 
-    @query(f"s_join_{_n}", f"SELECT n_name, s_suppkey FROM nation {_h.upper()} JOIN (SELECT * FROM supplier WHERE s_suppkey < 20) s ON n_nationkey = s_nationkey")
+    @query(f"s_join_{_n}", f"SELECT n_name, s_suppkey, c_custkey FROM nation {_h.upper()} JOIN supplier ON n_nationkey = s_nationkey {_h.upper()} JOIN customer ON s_suppkey = c_custkey")
     def _outer(spark, sf_dir, h=_h):
-        n, s = t(spark, sf_dir, "nation"), t(spark, sf_dir, "supplier").filter("s_suppkey < 20")
-        return ops.join(n, s, n["n_nationkey"] == s["s_nationkey"], h).select("n_name", "s_suppkey")
+        n, s, c = t(spark, sf_dir, "nation"), t(spark, sf_dir, "supplier"), t(spark, sf_dir, "customer")
+        homes = ops.join(n, s, n["n_nationkey"] == s["s_nationkey"], h)
+        return ops.join(homes, c, s["s_suppkey"] == c["c_custkey"], h).select("n_name", "s_suppkey", "c_custkey")
 
 
 @query("s_join_cross", "SELECT r_name, n_name FROM region, nation")
@@ -191,9 +192,10 @@ simple("s_topk", "SELECT o_orderkey FROM orders ORDER BY o_totalprice DESC, o_or
 simple("s_sort_limit", "SELECT p_partkey, p_size FROM part ORDER BY p_size, p_partkey LIMIT 25", "part")(lambda p: p.select("p_partkey", "p_size").orderBy("p_size", "p_partkey").limit(25))
 for _n, _m, _q in (("union", lambda a, b: a.union(b).distinct(), "UNION"), ("union_all", lambda a, b: a.union(b), "UNION ALL"), ("intersect", lambda a, b: a.intersect(b), "INTERSECT"), ("except", lambda a, b: a.exceptAll(b).distinct(), "EXCEPT")):
 
-    @query(f"s_{_n}", f"SELECT s_nationkey AS n FROM supplier {_q} SELECT c_nationkey FROM customer WHERE c_custkey < 40")
+    @query(f"s_{_n}", f"SELECT l_partkey AS n FROM lineitem WHERE l_returnflag = 'R' AND l_quantity >= 49 {_q} SELECT l_partkey FROM lineitem WHERE l_returnflag = 'A' AND l_quantity >= 49")
     def _sets(spark, sf_dir, m=_m, q=_q):
-        a, b = t(spark, sf_dir, "supplier").select(F.col("s_nationkey").alias("n")), t(spark, sf_dir, "customer").filter("c_custkey < 40").select("c_nationkey")
+        li = t(spark, sf_dir, "lineitem")
+        a, b = li.filter("l_returnflag = 'R' and l_quantity >= 49").select(F.col("l_partkey").alias("n")), li.filter("l_returnflag = 'A' and l_quantity >= 49").select("l_partkey")
         return a.subtract(b) if q == "EXCEPT" else m(a, b)
 
 
@@ -225,22 +227,43 @@ simple("s_sliding", "SELECT time_bucket(INTERVAL 30 MINUTE, ts) - k * INTERVAL 3
 simple("s_session", "WITH m AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL 2 HOUR THEN 0 ELSE 1 END AS opens FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)), s AS (SELECT *, sum(opens) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS k FROM m) SELECT user_id, min(ts) AS start, count(*) AS n FROM s GROUP BY user_id, k", "events")(lambda e: ops.session_bounds(e, "user_id", "ts", "2 hours").select("user_id", F.col("session_window.start").alias("start"), F.col("count").alias("n")))
 
 
+# sinks and sources of files, as the engine's stored facts
+def _stored(form: str):
+    def run(spark, sf_dir):
+        from .store import shared_dir
+
+        links, path = relation(spark, sf_dir, "part_tree"), f"{shared_dir(spark).rstrip('/')}/facts-{uuid.uuid4().hex}"
+        if form == "sorted":
+            ops.save_sorted(links, path, ["x"], 8)
+            catalog = FactCatalog(spark).from_parquet("b", path)
+        else:
+            ops.write(links, path, form, mode="overwrite")
+            shape = {} if form == "orc" else {"schema": "x bigint, y bigint"}
+            catalog = FactCatalog(spark).from_files("b", path, form, **shape)
+        return Engine(spark, REACH, catalog, EvalConfig(inline_stored=True)).solve("a(3, Y)").df.toDF("x", "y")
+
+    return run
+
+
+for _f in ("csv", "json", "orc", "sorted"):
+    query(f"s_facts_{_f}", WORKLOADS["w04_reach_bf"].oracle())(_stored(_f))
+
+
 # streams
-@query("s_stream_standing", WORKLOADS["w08_event_chain"].oracle().replace("x = 0", "x = (SELECT max(x) FROM event_next)"))
+@query("s_stream_standing", WORKLOADS["w04_reach_bf"].oracle())
 def s_stream_standing(spark, sf_dir):
-    """A reachability query is kept while the relation arrives as a stream; the tickets make up for what comes late."""
-    links = relation(spark, sf_dir, "event_next")
-    seed = links.agg(F.max("x")).first()[0]
-    near = links.filter(F.col("x") >= seed - 1)
-    catalog = FactCatalog(spark).add("b", near.limit(0))
-    answer = Engine(spark, REACH, catalog, EvalConfig(conjunctive=False)).solve("a(X*, Y)", [(seed,)])
+    """A reachability query is kept while the whole relation arrives as a stream of several files, the far ends of its
+    paths before their beginnings: tickets make up for what comes late."""
     from .store import shared_dir
 
+    links = relation(spark, sf_dir, "part_tree")
+    catalog = FactCatalog(spark).add("b", links.limit(0))
+    answer = Engine(spark, REACH, catalog, EvalConfig(conjunctive=False)).solve("a(3, Y)")
     path = f"{shared_dir(spark).rstrip('/')}/arrive-{uuid.uuid4().hex}"
-    near.select("x", "y").write.parquet(path)
+    links.repartitionByRange(4, F.desc("y")).write.parquet(path)
     standing = streaming.StandingQuery(answer.evaluation, "b")
-    standing.start(spark.readStream.schema("x bigint, y bigint").parquet(path)).awaitTermination()
-    return standing.answers().toDF("x", "y").filter(F.col("x") == seed)
+    standing.start(spark.readStream.schema("x bigint, y bigint").option("maxFilesPerTrigger", 1).parquet(path)).awaitTermination()
+    return standing.answers().toDF("x", "y").filter("x = 3")
 
 
 query("s_stream_late")(lambda spark, sf_dir: streaming.run_to_table(streaming.late_counts(streaming.event_stream(spark, sf_dir), "1 hour", "2 hours"), f"late_{uuid.uuid4().hex}").select(F.col("window.start").alias("start"), "event_type", F.col("count").alias("n")))
