@@ -20,7 +20,7 @@ fingerprints have `LANES` x 64 bits, of which sets at that share differ in 15 %
 all but one in ten thousand of them.  No choice of blocks must stay equal at such a radius, so an upper node's pattern is a draw of bits,
 and there are so many patterns that a pair at the bound shares a node with a probability of `1 - MISSED` or more (measured in the tests; nearer pairs
 are surer).  Whatever the index finds is then verified on the whole sets.  Links to a node's centre are verified first, by joins that
-split; after that only fingerprints outside a node's largest component ask, in Gray order, against slabs of at most `SLAB` others.
+split, and in crowds those to the fingerprints nearest to their majority; after that only fingerprints outside a node's largest component ask, in Gray order, against slabs of at most `SLAB` others.
 
 Defined results: a null or empty text has fingerprint zero, which is linked like any other; fewer
 words than a shingle make one shingle; rows with equal ids are rows of their own; a null id never becomes a
@@ -317,11 +317,11 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", sh
 
 
 #: The measure of keep_resembling: words of a shingle, least share of the union; lanes of 64 bits of a set's fingerprint.
-WORDS, SHARE, LANES = 5, (4, 5), 4
+WORDS, SHARE, LANES = 5, (4, 5), 16
 #: Share of bits in which sets at the bound differ; share of pairs at the bound that no upper node may hold.
 APART, MISSED = 0.1515, 1e-3
-#: Lanes that pairs are compared by before their sets are.
-MORE_LANES = 16
+#: Lanes that pairs are compared by first; most go no further.
+FIRST = 4
 _LANES = [f"l{k}" for k in range(LANES)]
 
 
@@ -330,9 +330,11 @@ def _reach(bits: int) -> int:
     return round(bits * APART + 3.7 * sqrt(bits * APART * (1 - APART)))
 
 
-REACH, MORE_REACH = _reach(64 * LANES), _reach(64 * MORE_LANES)
+FIRST_REACH, REACH = _reach(64 * FIRST), _reach(64 * LANES)
 #: Fingerprints under one upper node that the number of masked bits aims at, and that a task holds of one node.
 WANTED, SLAB = 512, 1 << 16
+#: Connected fingerprints beyond which a crowd gets centres of its own, and how many.
+CROWD, CENTRES = 32, 32
 
 
 def shingle_set(text: str | None, size: int = WORDS) -> np.ndarray:
@@ -348,18 +350,18 @@ def shingle_set(text: str | None, size: int = WORDS) -> np.ndarray:
     return np.unique(np.array([digest(flat[a:b], SEED) for a, b in zip(starts, ends[size - 1 :].tolist(), strict=True)], np.uint64))
 
 
-_LANE_KEYS = np.array([0x9E3779B97F4A7C15 * lane & (1 << 64) - 1 for lane in range(MORE_LANES)], np.uint64)[:, None]
+_LANE_KEYS = np.array([0x9E3779B97F4A7C15 * lane & (1 << 64) - 1 for lane in range(LANES)], np.uint64)[:, None]
 
 
-def set_fingerprint(own: np.ndarray, lanes: int = LANES) -> np.ndarray:
+def set_fingerprint(own: np.ndarray) -> np.ndarray:
     """A number for each lane; a bit is set if it is set in over half of that lane's digests of the set."""
-    counts = np.zeros((lanes, 64), np.int64)
+    counts = np.zeros((LANES, 64), np.int64)
     for at in range(0, len(own), 1 << 15):
-        x = own[None, at : at + (1 << 15)] + _LANE_KEYS[:lanes]
+        x = own[None, at : at + (1 << 15)] + _LANE_KEYS
         x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
         x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
         x ^= x >> np.uint64(31)
-        counts += np.unpackbits(x.view(np.uint8), bitorder="little").reshape(lanes, -1, 64).sum(axis=1, dtype=np.uint16)
+        counts += np.unpackbits(x.view(np.uint8), bitorder="little").reshape(LANES, -1, 64).sum(axis=1, dtype=np.uint16)
     return np.packbits(2 * counts > len(own), axis=1, bitorder="little").view(np.uint64).ravel()
 
 
@@ -386,7 +388,7 @@ def _signed(m: int) -> int:
 
 def _under(prints: DataFrame, masks: list[list[int]], *more: str) -> DataFrame:
     """(node, id, size, l0 .. ) for every upper node of every fingerprint; a node's name is a digest of its pattern and masked bits."""
-    masked = lambda k, m: F.xxhash64(F.lit(k), *[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(_LANES, m, strict=True)])
+    masked = lambda k, m: F.xxhash64(F.lit(k), *[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(_LANES, m, strict=True) if x])
     nodes = F.array(*[masked(k, m) for k, m in enumerate(masks)])
     return prints.select("id", "size", *_LANES, *more, F.explode(nodes).alias("node"))
 
@@ -418,13 +420,49 @@ def _star_pairs(rows: DataFrame) -> DataFrame:
     return near.select(F.col("c.id").alias("a"), F.col("id").alias("b")).distinct()
 
 
+def _votes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(crowd, l0 ..) to (crowd, n, votes): how many of a batch's members have each bit set."""
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        crowds, at = np.unique(batch.column(0).to_numpy(), return_inverse=True)
+        bits = np.unpackbits(np.stack([batch.column(c).to_numpy() for c in _LANES], axis=1).view(np.uint8), axis=1, bitorder="little")
+        votes = np.zeros((len(crowds), 64 * LANES), np.int64)
+        np.add.at(votes, at, bits)
+        n = np.bincount(at, minlength=len(crowds))
+        yield pa.RecordBatch.from_arrays([pa.array(crowds), pa.array(n.astype(np.int64)), pa.array(list(votes), pa.list_(pa.int64()))], ["crowd", "n", "votes"])
+
+
+def _crowd_pairs(prints: DataFrame, found: DataFrame) -> DataFrame | None:
+    """(a, b): members of crowds (many fingerprints that pairs of `found` connect) beside those nearest to their crowd's majority.
+
+    Copies of one text that were changed here and there are nearer to that text than to each other, and it is nearest to what
+    most of them agree in.  One centre is taken from each of CENTRES digest cells; votes and minima combine before the shuffle.
+    """
+    roots = components(found).select(F.col("node").alias("own"), F.col("root").alias("crowd"))
+    large = roots.groupBy("crowd").count().filter(F.col("count") > CROWD).select("crowd")
+    inside = stash(prints.join(roots.join(large, "crowd"), F.col("id") == F.col("own")).select("crowd", "id", "size", *_LANES))
+    if inside.isEmpty():
+        return None
+    votes = inside.select("crowd", *_LANES).mapInArrow(_votes, "crowd bigint, n bigint, votes array<bigint>")
+    tally = votes.select("crowd", "n", F.posexplode("votes").alias("bit", "set")).groupBy("crowd", "bit").agg((F.sum("set") * 2 > F.sum("n")).alias("on"))
+    lane = lambda k: F.bit_or(F.when(F.col("on") & (F.floor(F.col("bit") / 64) == k), F.expr("shiftleft(1L, bit % 64)")).otherwise(F.lit(0).cast("bigint"))).alias(f"m{k}")
+    majority = _few(tally.groupBy("crowd").agg(*[lane(k) for k in range(LANES)]))
+    off = _apart([F.col(x) for x in _LANES], [F.col(f"m{k}") for k in range(LANES)])
+    cell = F.pmod(F.xxhash64("id"), F.lit(CENTRES))
+    centres = _few(inside.join(majority, "crowd").groupBy("crowd", cell.alias("cell")).agg(F.min(F.struct(off.alias("off"), "id", "size", *_LANES)).alias("c")).select("crowd", "c"))
+    apart = _apart([F.col(x) for x in _LANES], [F.col(f"c.{x}") for x in _LANES])
+    near = inside.join(centres, "crowd").filter((F.col("id") != F.col("c.id")) & _ratio_holds(F.col("size"), F.col("c.size")) & (apart <= REACH))
+    return near.select(F.least("c.id", "id").alias("a"), F.greatest("c.id", "id").alias("b")).distinct()
+
+
 class _Members:
     """The fingerprints of one slab of a node in Gray order, under nodes of FAN which hold the bits all their members share."""
 
     def __init__(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray, asks: np.ndarray) -> None:
         self.ids, self.sizes, self.labels, self.fps, self.asks = ids, sizes, labels, fps, asks
         cut = np.arange(0, len(ids), FAN)
-        every, some = np.bitwise_and.reduceat(fps, cut, axis=0), np.bitwise_or.reduceat(fps, cut, axis=0)
+        every, some = np.bitwise_and.reduceat(fps[:, :FIRST], cut, axis=0), np.bitwise_or.reduceat(fps[:, :FIRST], cut, axis=0)
         self.every, self.fixed = every, ~(every ^ some)
 
     def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -434,18 +472,20 @@ class _Members:
         for at in range(0, len(ids), step):
             part = slice(at, at + step)
             own = fps[part]
-            least = sum(np.bitwise_count((own[:, k, None] ^ self.every[None, :, k]) & self.fixed[None, :, k]).astype(np.uint16) for k in range(LANES))
-            i, node = np.nonzero(least <= REACH)
+            least = sum(np.bitwise_count((own[:, k, None] ^ self.every[None, :, k]) & self.fixed[None, :, k]).astype(np.uint16) for k in range(FIRST))
+            i, node = np.nonzero(least <= FIRST_REACH)
             if not len(i):
                 continue
             if len(i) * 4 > least.size * 3:  # hardly a node is dropped: all at once
-                apart = sum(np.bitwise_count(own[:, k, None] ^ self.fps[None, :, k]).astype(np.uint16) for k in range(LANES))
-                i, j = np.nonzero(apart <= REACH)
+                apart = sum(np.bitwise_count(own[:, k, None] ^ self.fps[None, :, k]).astype(np.uint16) for k in range(FIRST))
+                i, j = np.nonzero(apart <= FIRST_REACH)
             else:
                 i, j = np.repeat(i, FAN), (node[:, None] * FAN + np.arange(FAN)).ravel()
                 i, j = i[j < len(self.ids)], j[j < len(self.ids)]
-                ok = np.bitwise_count(own[i] ^ self.fps[j]).sum(axis=1, dtype=np.uint16) <= REACH
+                ok = np.bitwise_count(own[i, :FIRST] ^ self.fps[j, :FIRST]).sum(axis=1, dtype=np.uint16) <= FIRST_REACH
                 i, j = i[ok], j[ok]
+            ok = np.bitwise_count(own[i] ^ self.fps[j]).sum(axis=1, dtype=np.uint16) <= REACH
+            i, j = i[ok], j[ok]
             a, b = sizes[part][i], self.sizes[j]
             la, lb = labels[part][i], self.labels[j]
             ok = (p * np.maximum(a, b) <= q * np.minimum(a, b)) & (la != lb) & (~self.asks[j] | (ids[part][i] < self.ids[j]))
@@ -526,27 +566,13 @@ def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(members, pa.list_(pa.int64()))], ["id", "members"])
 
 
-def _wide(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(id, members) to (id, size, wide): more lanes, which tell apart what is near the bound."""
-    for batch in batches:
-        fps = [set_fingerprint(np.array(m.values, copy=False).view(np.uint64), MORE_LANES).view(np.int64) for m in batch.column(1)]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.list_(pa.int64()))], ["id", "wide"])
-
-
 def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """Those of (a, b) whose sets share enough; texts: (id, body).
-
-    Longer fingerprints drop most pairs that are only near first, so that few whole sets are moved."""
+    """Those of (a, b) whose sets share enough; texts: (id, body)."""
     p, q = SHARE
-    ids = lambda some: some.select(F.col("a").alias("id")).union(some.select("b")).distinct()
-    sets_of = lambda some: texts.join(ids(some), "id", "left_semi").mapInArrow(_sets, "id bigint, members array<bigint>")
-    wide = stash(sets_of(pairs).mapInArrow(_wide, "id bigint, wide array<bigint>"))
-    side = lambda c: wide.select(F.col("id").alias(c), F.col("wide").alias(f"wide_{c}"))
-    lanes = lambda c: [F.col(f"wide_{c}")[k] for k in range(MORE_LANES)]
-    near = stash(pairs.join(side("a"), "a").join(side("b"), "b").filter(_apart(lanes("a"), lanes("b")) <= MORE_REACH).select("a", "b").distinct())
-    sets = stash(sets_of(near).dropDuplicates(["id"]))
+    needed = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    sets = stash(texts.join(needed, "id", "left_semi").mapInArrow(_sets, "id bigint, members array<bigint>").dropDuplicates(["id"]))
     side = lambda c: sets.select(F.col("id").alias(c), F.col("members").alias(f"in_{c}"))
-    both = near.join(side("a"), "a").join(side("b"), "b")
+    both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("in_a", "in_b"))
     return stash(both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b"))
 
@@ -555,6 +581,8 @@ def resembling_links(prints: DataFrame, texts: DataFrame, wanted: int = WANTED,
     """(a, b): verified links that connect what is connected; None if there are none.  prints: (id, size, l0 ..), texts: (id, body)."""
     masks = drawn_masks(prints.count(), wanted)
     found = stash(_star_pairs(_under(prints, masks)))
+    if not found.isEmpty() and (crowd := _crowd_pairs(prints, found)) is not None:
+        found = stash(found.unionByName(crowd).distinct())
     star, labelled = None, prints.withColumn("label", F.col("id"))
     if not found.isEmpty():
         star = _verified(found, texts)

@@ -61,18 +61,22 @@ _WIDTH = 30
 
 
 def _drawn_letters() -> tuple[str, str]:
-    """(index, rows) of what is drawn beyond ASCII: each 128 characters have a row for upper case, lower case, other letters and digits.
+    """(index, rows) of what is drawn beyond ASCII: each 16 characters have a row for upper case, lower case, other letters and digits.
 
-    A row holds characters of that class from those 128, or where they have none, ASCII ones.  index has one character for each row asked for.
+    A row holds characters of that class and script (the first word of the name) from the 128 around, or where there are none,
+    ASCII ones.  index has one character for each row asked for.
     """
     rows: dict[str, int] = {}
     index = []
+    script = lambda c: unicodedata.name(c, "").split(" ")[0]
     for block in range(512):
         own = [chr(x) for x in range(128 * block, 128 * block + 128) if not 0xD800 <= x < 0xE000]
-        for classes, other in ((("Lu",), _LATIN.upper()), (("Ll",), _LATIN), (("Lo", "Lm", "Lt"), _LATIN), (("Nd",), "0123456789")):
-            letters = "".join(c for c in own if unicodedata.category(c) in classes) or other
-            row = (letters * _WIDTH)[:_WIDTH]
-            index.append(chr(0x4E00 + rows.setdefault(row, len(rows))))
+        kinds = {c: unicodedata.category(c) for c in own}
+        for part in range(8):
+            for classes, other in ((("Lu",), _LATIN.upper()), (("Ll",), _LATIN), (("Lo", "Lm", "Lt"), _LATIN), (("Nd",), "0123456789")):
+                first = next((c for c in own[16 * part : 16 * part + 16] if kinds[c] in classes), None)
+                letters = "".join(c for c in own if kinds[c] in classes and script(c) == script(first)) if first else other
+                index.append(chr(0x4E00 + rows.setdefault((letters * _WIDTH)[:_WIDTH], len(rows))))
     return "".join(index), "".join(rows)
 
 
@@ -142,7 +146,7 @@ def _like(text: Column, h: Column, skip: Column | int = 0, by_place: Column | bo
     def rare(c: Column, n: Column) -> Column:
         point = F.ascii(c)
         kind = F.when(c.rlike(r"^\p{Lu}$"), 0).when(c.rlike(r"^\p{Ll}$"), 1).when(c.rlike(r"^\p{L}$"), 2).when(c.rlike(r"^\p{Nd}$"), 3)
-        row = F.ascii(F.substring(F.lit(_INDEX), F.shiftright(point, 7) * 4 + kind + 1, F.lit(1))) - 0x4E00
+        row = F.ascii(F.substring(F.lit(_INDEX), F.shiftright(point, 4) * 4 + kind + 1, F.lit(1))) - 0x4E00
         own = F.substring(F.lit(_ROWS), row * _WIDTH + n % _WIDTH + 1, F.lit(1))
         return F.when((point < 65536) & kind.isNotNull(), own).otherwise(drawn(_LATIN, n))
 

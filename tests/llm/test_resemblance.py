@@ -97,7 +97,7 @@ def test_members_are_dropped_only_beyond_reach():
     """Pairs from the pruned search, in either of its two ways, are those of a plain comparison."""
     r = np.random.default_rng(2)
     centres = r.integers(0, 1 << 63, (6, simhash.LANES), dtype=np.uint64) * np.uint64(2)
-    for spread in (20, 500):
+    for spread in (60, 2000):
         fps = centres[r.integers(0, 6, 300)].copy()
         for _ in range(spread):
             fps[np.arange(300), r.integers(0, simhash.LANES, 300)] ^= np.uint64(1) << r.integers(0, 64, 300).astype(np.uint64)
@@ -105,5 +105,5 @@ def test_members_are_dropped_only_beyond_reach():
         ids, sizes, labels, fps = r.permutation(300)[order], r.integers(80, 110, 300), r.integers(0, 40, 300), fps[order]
         asks = labels != 3
         got = {tuple(sorted(p)) for a, b in simhash._Members(ids, sizes, labels, fps, asks).near(ids[asks], sizes[asks], labels[asks], fps[asks]) for p in zip(a.tolist(), b.tolist(), strict=True)}
-        want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(300) for j in range(i) if labels[i] != labels[j] and 4 * max(sizes[i], sizes[j]) <= 5 * min(sizes[i], sizes[j]) and np.bitwise_count(fps[i] ^ fps[j]).sum() <= simhash.REACH}
-        assert got == want and (spread == 500 or len(got) > 100)
+        want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(300) for j in range(i) if labels[i] != labels[j] and 4 * max(sizes[i], sizes[j]) <= 5 * min(sizes[i], sizes[j]) and np.bitwise_count(fps[i] ^ fps[j]).sum() <= simhash.REACH and np.bitwise_count(fps[i, : simhash.FIRST] ^ fps[j, : simhash.FIRST]).sum() <= simhash.FIRST_REACH}
+        assert got == want and (spread == 2000 or len(got) > 100)
