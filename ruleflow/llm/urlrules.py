@@ -18,7 +18,7 @@ left out, a null path is empty; repeated addresses are judged alike; other colum
 
 from __future__ import annotations
 
-from bisect import bisect_left, bisect_right
+from bisect import bisect_left, bisect_right, insort
 from collections.abc import Iterator
 
 import pyarrow as pa
@@ -47,7 +47,7 @@ class Sweep:
     """The open rules of one range, outermost first."""
 
     def __init__(self) -> None:
-        self.stack: list[tuple[str, dict[str, tuple[tuple, str, str]]]] = []
+        self.stack: list[tuple[str, dict[str, tuple[tuple, str, str]], list[int]]] = []  # host key, rules by path, lengths of paths
 
     def close(self, key: str) -> None:
         while self.stack and not key.startswith(self.stack[-1][0]):
@@ -56,17 +56,19 @@ class Sweep:
     def open(self, key: str, host: str, path: str, action: str) -> None:
         self.close(key)
         if not self.stack or self.stack[-1][0] != key:
-            self.stack.append((key, {}))
+            self.stack.append((key, {}, []))
         rank = (len(host) + len(path), len(host), action == "block")
-        own = self.stack[-1][1]
+        _, own, lengths = self.stack[-1]
         if path not in own or own[path][0] < rank:
             own[path] = (rank, host + path, action)
+        if len(path) not in lengths:
+            insort(lengths, len(path), key=lambda n: -n)
 
     def judge(self, key: str, path: str) -> tuple[str | None, str | None]:
         self.close(key)
         best = None
-        for _, paths in self.stack:
-            for cut in sorted({len(p) for p in paths}, reverse=True):
+        for _, paths, lengths in self.stack:
+            for cut in lengths:
                 hit = paths.get(path[:cut]) if cut <= len(path) else None
                 if hit:
                     best = hit if best is None or hit[0] > best[0] else best
@@ -109,7 +111,7 @@ def judge_urls(pages: DataFrame, rules: DataFrame, *, id_col: str = "page_id", u
     listed = rules.select(F.translate("host", _UPPER, _LOWER).alias("host"), F.coalesce("path", F.lit("")).alias("path"), F.col("action")).filter("host <> '' and action is not null").distinct()
     listed = listed.withColumn("hkey", host_key(F.col("host")))
     events = addresses.mapInArrow(deal, layout).unionByName(listed.mapInArrow(spread, layout))
-    events = events.repartition(ranges, "slice").sortWithinPartitions("slice", "hkey", "kind", "path")
+    events = events.repartitionById(ranges, F.col("slice")).sortWithinPartitions("slice", "hkey", "kind", "path")
 
     def sweep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, state = None, Sweep()
