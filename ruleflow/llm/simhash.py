@@ -387,10 +387,10 @@ def _signed(m: int) -> int:
 
 
 def _under(prints: DataFrame, masks: list[list[int]], *more: str) -> DataFrame:
-    """(node, id, size, l0 .. ) for every upper node of every fingerprint; a node's name is a digest of its pattern and masked bits."""
+    """(pattern, node, id, size, l0 .. ) for every upper node of every fingerprint; a node's name is a digest of its pattern and masked bits."""
     masked = lambda k, m: F.xxhash64(F.lit(k), *[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(_LANES, m, strict=True) if x])
     nodes = F.array(*[masked(k, m) for k, m in enumerate(masks)])
-    return prints.select("id", "size", *_LANES, *more, F.explode(nodes).alias("node"))
+    return prints.select("id", "size", *_LANES, *more, F.posexplode(nodes).alias("pattern", "node"))
 
 
 def _ratio_holds(a: F.Column, b: F.Column) -> F.Column:
@@ -465,8 +465,9 @@ class _Members:
         every, some = np.bitwise_and.reduceat(fps[:, :FIRST], cut, axis=0), np.bitwise_or.reduceat(fps[:, :FIRST], cut, axis=0)
         self.every, self.fixed = every, ~(every ^ some)
 
-    def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
-        """Ids of pairs within reach with different labels, each once: a member that asks too is met by smaller ids only."""
+    def near(self, ids: np.ndarray, sizes: np.ndarray, labels: np.ndarray, fps: np.ndarray, earlier: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        """Ids of pairs within reach with different labels, each once: a member that asks too is met by smaller ids only, and
+        a pair that shares a node of an earlier pattern (masks `earlier`) is left to that."""
         p, q = SHARE
         step = max(1, (1 << 20) // len(self.ids))
         for at in range(0, len(ids), step):
@@ -489,16 +490,23 @@ class _Members:
             a, b = sizes[part][i], self.sizes[j]
             la, lb = labels[part][i], self.labels[j]
             ok = (p * np.maximum(a, b) <= q * np.minimum(a, b)) & (la != lb) & (~self.asks[j] | (ids[part][i] < self.ids[j]))
+            i, j = i[ok], j[ok]
+            bits = own[i] ^ self.fps[j]
+            ok = np.ones(len(i), bool)
+            for mask in earlier:
+                ok &= ((bits & mask) != 0).any(axis=1)
             if ok.any():
                 yield ids[part][i[ok]], self.ids[j[ok]]
 
 
 #: What a row is in its slab: a member of the node's largest component, a member that asks, a member of another slab that asks.
 QUIET, ASKING, GUEST = 0, 1, 2
+#: Bits of a place beyond its kind that hold the slab; the pattern is above them.
+PATTERN_BITS = 32
 
 
-def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Rows sorted by (node, place, gray) to pairs (a, b); place is slab * 4 + what the row is, so members come before guests."""
+def _across(batches: Iterator[pa.RecordBatch], masks: np.ndarray) -> Iterator[pa.RecordBatch]:
+    """Rows sorted by (node, place, gray) to pairs (a, b); place is pattern, slab and what the row is, so members come before guests."""
     now, held, members = None, [], None
 
     def closed() -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -508,7 +516,7 @@ def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             ids, sizes, labels, fps, asks = (np.concatenate(x) for x in zip(*held, strict=True))
             order = np.argsort(gray_rank(fps[:, 0]), kind="stable")
             members, held = _Members(*(x[order] for x in (ids, sizes, labels, fps, asks))), []
-            yield from members.near(ids[asks], sizes[asks], labels[asks], fps[asks])
+            yield from members.near(ids[asks], sizes[asks], labels[asks], fps[asks], masks[: now[1] >> PATTERN_BITS])
 
     def packed(found: list[tuple[np.ndarray, np.ndarray]]) -> Iterator[pa.RecordBatch]:
         if found:
@@ -533,7 +541,7 @@ def _across(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
                 continue
             found += closed()
             if members is not None:
-                found += members.near(ids[part], sizes[part], labels[part], fps[part])
+                found += members.near(ids[part], sizes[part], labels[part], fps[part], masks[: now[1] >> PATTERN_BITS])
         yield from packed(found)
     yield from packed(list(closed()))
 
@@ -549,12 +557,14 @@ def _across_pairs(labelled: DataFrame, masks: list[list[int]], slab: int, large:
     mixed = stats.join(most, "node", "left").select("node", F.coalesce("most.label", "centre").alias("centre"), F.ceil(F.col("n") / slab).cast("int").alias("slabs"))
     rows = rows.join(_few(mixed), "node")
     home = F.pmod(F.xxhash64("id"), F.col("slabs")).cast("int")
+    base = F.col("pattern").cast("bigint") * F.lit(4 << PATTERN_BITS)
     asks = F.col("label") != F.col("centre")
     others = F.filter(F.sequence(F.lit(0), F.col("slabs") - 1), lambda k: k != home)
-    places = F.concat(F.array(home * 4 + F.when(asks, ASKING).otherwise(QUIET)), F.when(asks & (F.col("slabs") > 1), F.transform(others, lambda k: k * 4 + GUEST)).otherwise(F.array().cast("array<int>")))
+    places = F.concat(F.array(base + home * 4 + F.when(asks, ASKING).otherwise(QUIET)), F.when(asks & (F.col("slabs") > 1), F.transform(others, lambda k: base + k * 4 + GUEST)).otherwise(F.array().cast("array<bigint>")))
     placed = rows.select("node", F.explode(places).alias("place"), "id", "size", "label", *_LANES)
     placed = placed.repartition("node", F.shiftright("place", 2)).withColumn("gray", _gray(F.col("l0"))).sortWithinPartitions("node", "place", "gray").drop("gray")
-    return placed.mapInArrow(_across, "a bigint, b bigint").distinct()
+    masked = np.array(masks, np.uint64).reshape(-1, LANES)
+    return placed.mapInArrow(lambda batches: _across(batches, masked), "a bigint, b bigint").distinct()
 
 
 def _sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

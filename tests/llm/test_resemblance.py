@@ -104,6 +104,6 @@ def test_members_are_dropped_only_beyond_reach():
         order = np.argsort(simhash.gray_rank(fps[:, 0]), kind="stable")
         ids, sizes, labels, fps = r.permutation(300)[order], r.integers(80, 110, 300), r.integers(0, 40, 300), fps[order]
         asks = labels != 3
-        got = {tuple(sorted(p)) for a, b in simhash._Members(ids, sizes, labels, fps, asks).near(ids[asks], sizes[asks], labels[asks], fps[asks]) for p in zip(a.tolist(), b.tolist(), strict=True)}
+        got = {tuple(sorted(p)) for a, b in simhash._Members(ids, sizes, labels, fps, asks).near(ids[asks], sizes[asks], labels[asks], fps[asks], np.empty((0, simhash.LANES), np.uint64)) for p in zip(a.tolist(), b.tolist(), strict=True)}
         want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(300) for j in range(i) if labels[i] != labels[j] and 4 * max(sizes[i], sizes[j]) <= 5 * min(sizes[i], sizes[j]) and np.bitwise_count(fps[i] ^ fps[j]).sum() <= simhash.REACH and np.bitwise_count(fps[i, : simhash.FIRST] ^ fps[j, : simhash.FIRST]).sum() <= simhash.FIRST_REACH}
         assert got == want and (spread == 2000 or len(got) > 100)
