@@ -40,7 +40,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import LongType, StructType
 
-from .settle import components, settle, spare, stash
+from .settle import components, drop_stash, release, settle, spare, stash
 
 SHINGLE, RADIUS, SEED = 4, 4, 42
 #: Upper nodes up to this size are compared pair by pair; FAN children make a node below larger ones.
@@ -333,6 +333,8 @@ def _reach(bits: int) -> int:
 FIRST_REACH, REACH = _reach(64 * FIRST), _reach(64 * LANES)
 #: Fingerprints under one upper node that the number of masked bits aims at, and that a task holds of one node.
 WANTED, SLAB = 512, 1 << 16
+#: Patterns that one round deals out at most: each fingerprint has a row of 160 bytes for each of them on disk at once.
+ROUND = 16
 #: Connected fingerprints beyond which a crowd gets centres of its own, and how many.
 CROWD, CENTRES = 32, 32
 
@@ -382,15 +384,40 @@ def drawn_masks(n: int, wanted: int = WANTED, seed: int = 3) -> list[list[int]]:
     return out[:patterns]
 
 
+def rounds(masks: list[list[int]]) -> list[range]:
+    """The patterns, dealt into rounds of which each leaves few enough rows and, while one pattern does, few enough nodes."""
+    held = sum(x.bit_count() for x in masks[0])
+    step = max(1, min(ROUND, FEW >> held))
+    return [range(at, min(at + step, len(masks))) for at in range(0, len(masks), step)]
+
+
 def _signed(m: int) -> int:
     return m - (1 << 64) if m >> 63 else m
 
 
-def _under(prints: DataFrame, masks: list[list[int]], *more: str) -> DataFrame:
-    """(pattern, node, id, size, l0 .. ) for every upper node of every fingerprint; a node's name is a digest of its pattern and masked bits."""
+def _under(prints: DataFrame, masks: list[list[int]], own: range, *more: str) -> DataFrame:
+    """(pattern, node, id, size, l0 .. ) for the upper nodes of every fingerprint in its `own` patterns; a node's name is a digest of its pattern and masked bits."""
     masked = lambda k, m: F.xxhash64(F.lit(k), *[F.col(c).bitwiseAND(F.lit(_signed(x)).cast("bigint")) for c, x in zip(_LANES, m, strict=True) if x])
-    nodes = F.array(*[masked(k, m) for k, m in enumerate(masks)])
-    return prints.select("id", "size", *_LANES, *more, F.posexplode(nodes).alias("pattern", "node"))
+    nodes = F.array(*[masked(k, masks[k]) for k in own])
+    placed = prints.select("id", "size", *_LANES, *more, F.posexplode(nodes).alias("nth", "node"))
+    return placed.select("id", "size", *_LANES, *more, (F.col("nth") + own.start).alias("pattern"), "node")
+
+
+def _by_rounds(masks: list[list[int]], pairs) -> DataFrame:
+    """The distinct (a, b) of pairs(patterns), found round by round; what a round shuffled is released before the next."""
+    found = []
+    for own in rounds(masks):
+        found.append(stash(pairs(own)))
+        release(found[-1].sparkSession)
+    if len(found) == 1:
+        return found[0]
+    whole = found[0]
+    for part in found[1:]:
+        whole = whole.unionByName(part)
+    whole = stash(whole.distinct())
+    for part in found:
+        drop_stash(part)
+    return whole
 
 
 def _ratio_holds(a: F.Column, b: F.Column) -> F.Column:
@@ -411,10 +438,13 @@ def _few(df: DataFrame) -> DataFrame:
     return F.broadcast(df) if df.count() <= FEW else df
 
 
-def _star_pairs(rows: DataFrame) -> DataFrame:
-    """(a, b): each fingerprint beside its node's centre, the one with the least id, if near.  Sums combine before the shuffle and a join can split."""
-    first = F.min(F.struct("id", "size", *_LANES)).alias("c")
-    centres = _few(rows.groupBy("node").agg(first, F.count("*").alias("n")).filter("n > 1").select("node", "c"))
+def _star_pairs(prints: DataFrame, masks: list[list[int]], own: range) -> DataFrame:
+    """(a, b): each fingerprint beside its node's centre, the one with the least id, if near.
+
+    Only ids are grouped (sums combine before the shuffle); the centres' lanes are fetched afterwards, and the join with them can split."""
+    rows = _under(prints, masks, own)
+    least = rows.groupBy("node").agg(F.min("id").alias("id"), F.count("*").alias("n")).filter("n > 1").select("node", "id")
+    centres = _few(prints.join(_few(least), "id").select("node", F.struct("id", "size", *_LANES).alias("c")))
     apart = _apart([F.col(x) for x in _LANES], [F.col(f"c.{x}") for x in _LANES])
     near = rows.join(centres, "node").filter((F.col("id") != F.col("c.id")) & _ratio_holds(F.col("size"), F.col("c.size")) & (apart <= REACH))
     return near.select(F.col("c.id").alias("a"), F.col("id").alias("b")).distinct()
@@ -546,9 +576,9 @@ def _across(batches: Iterator[pa.RecordBatch], masks: np.ndarray) -> Iterator[pa
     yield from packed(list(closed()))
 
 
-def _across_pairs(labelled: DataFrame, masks: list[list[int]], slab: int, large: int = 8 * WANTED) -> DataFrame:
-    """(a, b): near fingerprints with different labels that share an upper node."""
-    rows = _under(labelled, masks, "label")
+def _across_pairs(labelled: DataFrame, masks: list[list[int]], own: range, slab: int, large: int = 8 * WANTED) -> DataFrame:
+    """(a, b): near fingerprints with different labels that share an upper node of `own` patterns, and none of an earlier pattern."""
+    rows = _under(labelled, masks, own, "label")
     stats = rows.groupBy("node").agg(F.count("*").alias("n"), F.min("label").alias("low"), F.max("label").alias("high")).filter("low <> high").select("node", "n", F.col("low").alias("centre"))
     stats = _few(stats)
     # the largest component of a node does not ask; in small nodes any will do
@@ -584,13 +614,16 @@ def _verified(pairs: DataFrame, texts: DataFrame) -> DataFrame:
     side = lambda c: sets.select(F.col("id").alias(c), F.col("members").alias(f"in_{c}"))
     both = pairs.join(side("a"), "a").join(side("b"), "b")
     shared = F.size(F.array_intersect("in_a", "in_b"))
-    return stash(both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b"))
+    links = stash(both.filter((p + q) * shared >= p * (F.size("in_a") + F.size("in_b"))).select("a", "b"))
+    drop_stash(sets)
+    release(links.sparkSession)
+    return links
 
 
 def resembling_links(prints: DataFrame, texts: DataFrame, wanted: int = WANTED, slab: int = SLAB) -> DataFrame | None:
     """(a, b): verified links that connect what is connected; None if there are none.  prints: (id, size, l0 ..), texts: (id, body)."""
     masks = drawn_masks(prints.count(), wanted)
-    found = stash(_star_pairs(_under(prints, masks)))
+    found = _by_rounds(masks, lambda own: _star_pairs(prints, masks, own))
     if not found.isEmpty() and (crowd := _crowd_pairs(prints, found)) is not None:
         found = stash(found.unionByName(crowd).distinct())
     star, labelled = None, prints.withColumn("label", F.col("id"))
@@ -598,7 +631,9 @@ def resembling_links(prints: DataFrame, texts: DataFrame, wanted: int = WANTED,
         star = _verified(found, texts)
         roots = components(star).select(F.col("node").alias("own"), "root")
         labelled = prints.join(roots, F.col("id") == F.col("own"), "left").withColumn("label", F.coalesce("root", "id")).drop("own", "root")
-    left = stash(_across_pairs(stash(labelled), masks, slab).join(found, ["a", "b"], "left_anti"))
+    labelled = stash(labelled)
+    left = _by_rounds(masks, lambda own: _across_pairs(labelled, masks, own, slab).join(found, ["a", "b"], "left_anti"))
+    drop_stash(labelled)
     if left.isEmpty():
         return star
     more = _verified(left, texts)

@@ -107,3 +107,20 @@ def test_members_are_dropped_only_beyond_reach():
         got = {tuple(sorted(p)) for a, b in simhash._Members(ids, sizes, labels, fps, asks).near(ids[asks], sizes[asks], labels[asks], fps[asks], np.empty((0, simhash.LANES), np.uint64)) for p in zip(a.tolist(), b.tolist(), strict=True)}
         want = {tuple(sorted((int(ids[i]), int(ids[j])))) for i in range(300) for j in range(i) if labels[i] != labels[j] and 4 * max(sizes[i], sizes[j]) <= 5 * min(sizes[i], sizes[j]) and np.bitwise_count(fps[i] ^ fps[j]).sum() <= simhash.REACH and np.bitwise_count(fps[i, : simhash.FIRST] ^ fps[j, : simhash.FIRST]).sum() <= simhash.FIRST_REACH}
         assert got == want and (spread == 2000 or len(got) > 100)
+
+
+def test_a_round_deals_few_patterns(spark, monkeypatch):
+    """Every pattern is dealt, a bounded number at once, and each round's rows are gone before the next: disk does not grow with the patterns."""
+    for n in (1 << 14, 1 << 22, 1 << 30):
+        masks = simhash.drawn_masks(n)
+        own = simhash.rounds(masks)
+        assert [k for part in own for k in part] == list(range(len(masks)))
+        held = sum(x.bit_count() for x in masks[0])
+        assert all(len(part) <= simhash.ROUND and (len(part) == 1 or len(part) << held <= simhash.FEW) for part in own)
+    dealt, under = [], simhash._under
+    monkeypatch.setattr(simhash, "_under", lambda prints, masks, own, *more: dealt.append(len(own)) or under(prints, masks, own, *more))
+    r = np.random.default_rng(4)
+    texts = [" ".join(f"w{x}" for x in r.integers(0, 10**6, 60)) for _ in range(60)]
+    df = spark.createDataFrame([(i, t + more, None, "s", len(t)) for i, (t, more) in enumerate((t, more) for t in texts for more in ("", " end"))], DOCS)
+    assert sorted(x.doc_id for x in simhash.keep_resembling(df, wanted=8).collect()) == list(range(0, 120, 2))
+    assert max(dealt) <= simhash.ROUND < sum(dealt)
