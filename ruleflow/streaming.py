@@ -41,6 +41,15 @@ def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFram
     return spark.table(name)
 
 
+def run_to_files(stream: DataFrame) -> DataFrame:
+    """The same for results of any size: what the stream appends goes to Parquet in the shared folder and never to the driver."""
+    spark = stream.sparkSession
+    at = f"{shared_dir(spark).rstrip('/')}/stream-{uuid.uuid4().hex}"
+    out = stream.writeStream.format("parquet").option("path", f"{at}/rows").option("checkpointLocation", f"{at}/progress")
+    out.outputMode("append").trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(f"{at}/rows")
+
+
 def late_counts(events: DataFrame, width: str, delay: str) -> DataFrame:
     """Tumbling counts per type; rows later than the watermark are left out."""
     return events.withWatermark("ts", delay).groupBy(F.window("ts", width), "event_type").count()
